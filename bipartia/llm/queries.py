@@ -13,15 +13,50 @@ def tokenizer(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def op2_hyperminhash_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bipartia.llm.neardup import near_duplicates
+
+    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from bipartia.llm.packing import pack
 
     return pack(spark.read.parquet(f"{sf_dir}/documents.parquet"), tokenizer())
 
 
+def op5_hashed_ratio_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bipartia.llm.quality_rules import quality_rules
+
+    return quality_rules(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def op7_systematic_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bipartia.llm.mixing import mixed_report
+
+    return mixed_report(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+def op9_differencing_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bipartia.llm.sharding import shards
+
+    return shards(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+_ALL = (
+    op2_hyperminhash_near_duplicates,
+    op3_best_fit_packing,
+    op5_hashed_ratio_quality_rules,
+    op7_systematic_mixing,
+    op9_differencing_shards,
+)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_best_fit_packing,)}
+    return {f.__name__: f for f in _ALL}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from bipartia.llm import mixing
+
+    return {"op7_systematic_mixing": mixing.ORACLE}
