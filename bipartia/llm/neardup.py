@@ -26,6 +26,7 @@ SIGMAS = 6.0
 CACHE_WORDS = 500_000
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
+_LENGTH = 0xD1B54A32D192ED03
 
 
 # --- shingles and sketches --------------------------------------------------------------------------------------------
@@ -63,7 +64,7 @@ def shingle_sets(texts: list[bytes | None], width: int = 5) -> list[np.ndarray]:
     h = np.fromiter((x for w in words for x in map(_words.__getitem__, w)), np.uint64, int(ends[-1]) if len(ends) else 0)
     odd = _ODD if width <= len(_ODD) else mixed(np.arange(1, width + 1, dtype=np.uint64)) | np.uint64(1)
     n = max(0, len(h) - width + 1)
-    rolled = np.full(n, np.uint64(width) * np.uint64(0xD1B54A32D192ED03), np.uint64)
+    rolled = np.full(n, width * _LENGTH % 2**64, np.uint64)
     for k in range(width):
         rolled += h[k : k + n] * odd[k]
     rolled = mixed(rolled)
@@ -73,7 +74,7 @@ def shingle_sets(texts: list[bytes | None], width: int = 5) -> list[np.ndarray]:
             out.append(np.unique(rolled[end - c : end - width + 1]))
         elif c:
             own = h[end - c : end]
-            out.append(mixed(np.atleast_1d((own * odd[:c]).sum(dtype=np.uint64) + np.uint64(c) * np.uint64(0xD1B54A32D192ED03))))
+            out.append(mixed(np.atleast_1d((own * odd[:c]).sum(dtype=np.uint64)) + np.array([c * _LENGTH % 2**64], np.uint64)))
         else:
             out.append(np.empty(0, np.uint64))
     return out
