@@ -102,10 +102,10 @@ levels AS (
   SELECT *, most / w AS ratio,
          (sum(s) OVER () - coalesce(sum(most) OVER (ORDER BY most / w, k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))
          / (sum(w) OVER () - coalesce(sum(w) OVER (ORDER BY most / w, k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) AS level,
-         row_number() OVER (ORDER BY most / w, k) AS at
+         row_number() OVER (ORDER BY most / w, k) AS pos
   FROM weighted),
 targets AS (
-  SELECT k, s, least(most, w * (SELECT level FROM levels WHERE level <= ratio ORDER BY at LIMIT 1)) AS target,
+  SELECT k, s, least(most, w * (SELECT level FROM levels WHERE level <= ratio ORDER BY pos LIMIT 1)) AS target,
          CAST(('0x' || substr(md5('mix' || k), 1, 5)) AS BIGINT) / 1048576.0::DOUBLE AS u
   FROM levels),
 ranked AS (

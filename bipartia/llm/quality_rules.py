@@ -83,7 +83,8 @@ def ratio_table(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", t
     good = F.broadcast(trusted_ids(labels, trusted_rows).select(F.col("doc_id").alias("__good")))
     rows = docs.select(F.col(id_col).alias("__id"), words_of(F.col(text_col).cast("string")).alias("__words"))
     rows = rows.join(good, F.col("__id") == F.col("__good"), "left").select("__good", grams("__words", buckets).alias("g"))
-    counted = rows.select(F.col("__good").isNotNull().cast("long").alias("t"), F.explode("g").alias("g")).groupBy("g").agg(F.count("*").alias("raw"), F.sum("t").alias("trusted"))
+    # explode() would add a filter on the arrays' sizes, pushed below the split, that makes the words anew for each gram
+    counted = rows.select(F.col("__good").isNotNull().cast("long").alias("t"), F.explode_outer("g").alias("g")).where("g is not null").groupBy("g").agg(F.count("*").alias("raw"), F.sum("t").alias("trusted"))
     found = counted.collect()
     raw_all, trusted_all = sum(r["raw"] for r in found), sum(r["trusted"] for r in found)
     base = math.log((raw_all + SMOOTHING * buckets) / (trusted_all + SMOOTHING * buckets)) if trusted_all else 0.0
