@@ -163,12 +163,50 @@ def full_sets(docs: DataFrame, width: int = 5) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, shingles array<long>")
 
 
+#: For each bucket, the order in which others lend it a register.
+_LENDERS = np.argsort(mixed(np.arange(BUCKETS * BUCKETS, dtype=np.uint64).reshape(BUCKETS, BUCKETS) + _ODD[3]), axis=1)
+
+
+def densified(regs: np.ndarray) -> np.ndarray:
+    """Sketches (rows) whose empty registers are lent by the first full bucket in an order of their own.
+
+    Registers of two sets then agree with a chance of their Jaccard similarity, however small the sets are.
+    """
+    out = regs.copy()
+    for row, own in zip(out, regs):
+        empty = np.flatnonzero(own == 0)
+        if 0 < len(empty) < BUCKETS:
+            lent = own[_LENDERS[empty, :16]]
+            first = (lent != 0).argmax(axis=1)
+            got = lent[np.arange(len(empty)), first]
+            more = np.flatnonzero(got == 0)
+            if len(more):
+                lent = own[_LENDERS[empty[more]]]
+                got[more] = lent[np.arange(len(more)), (lent != 0).argmax(axis=1)]
+            row[empty] = got
+    return out
+
+
+def band_hashes(regs: np.ndarray) -> np.ndarray:
+    """64-bit keys of the bands of sketches (rows)."""
+    bands = densified(regs)[:, : BANDS * BAND].reshape(len(regs), BANDS, BAND).astype(np.uint64)
+    h = mixed(np.arange(BANDS, dtype=np.uint64) + _ODD[1])[None, :] + np.zeros((len(regs), 1), np.uint64)
+    for k in range(BAND):
+        h = mixed(h * _ODD[0] + bands[:, :, k])
+    return h
+
+
 def band_keys(classes: DataFrame) -> DataFrame:
-    """``key, rep, n``: a row for each band of a sketch with a register that isn't empty."""
-    wide = 2 * BAND
-    bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda k: F.struct(k.alias("band"), F.substring("regs", k * wide + 1, F.lit(wide)).alias("own")))
-    rows = classes.select("rep", "n", F.explode(bands).alias("x")).where(F.col("x.own") != F.lit(bytes(wide)))
-    return rows.select(F.xxhash64("x.band", "x.own").alias("key"), "rep", "n")
+    """``key, rep``: a row for each band of each sketch."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(0, b.num_rows, 1000):
+                p = b.slice(at, 1000)
+                keys = band_hashes(np.frombuffer(b"".join(p.column(1).to_pylist()), "<u2").reshape(p.num_rows, BUCKETS)).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(np.repeat(p.column(0).to_numpy(), BANDS))], names=["key", "rep"])
+
+    return classes.select("rep", "regs").mapInArrow(run, "key long, rep long")
 
 
 def estimated(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
@@ -188,57 +226,92 @@ def estimated(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     return sized.select("a", "b", "regs_a", "n_a", "regs_b", "n_b").mapInArrow(run, "a long, b long").distinct()
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, percent: int, width: int) -> DataFrame:
-    """The pairs whose full shingle sets reach the threshold; only texts of documents in pairs are read again."""
-    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    sets = cut(full_sets(docs.join(named, "doc_id", "left_semi"), width), "sets")
+def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose full shingle sets reach the threshold."""
     both = pairs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
     shared = both.withColumn("i", F.size(F.array_intersect("sa", "sb")).cast("long"))
     union = F.size("sa") + F.size("sb") - F.col("i")
     return shared.where(100 * F.col("i") >= percent * union).select("a", "b").distinct()
 
 
-def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """Candidate pairs of band groups that still hold several components.
+def group_links(rows: list[dict], percent: int) -> list[tuple[int, int]]:
+    """Links that join components inside one block of a group, confirmed on full sets.
+
+    Pairs of different components come in order of their estimates, the likeliest first. A pair whose components were
+    joined by an earlier link is passed over, as it can't change a component.
+    """
+    rep, root, n = (np.array([r[c] for r in rows], np.int64) for c in ("rep", "root", "n"))
+    regs = np.frombuffer(b"".join(r["regs"] for r in rows), "<u2").reshape(len(rows), BUCKETS)
+    outside = np.array([r["outside"] for r in rows], bool)
+    every = np.flatnonzero(~outside)
+    found: list[tuple[float, int, int]] = []
+    for i in np.flatnonzero(outside):
+        other = every[root[every] != root[i]]
+        if len(other):
+            own, n_own = np.broadcast_to(regs[i], (len(other), BUCKETS)), np.full(len(other), n[i])
+            ok = plausible(own, regs[other], n_own, n[other], percent)
+            if ok.any():
+                near, _ = estimate(own[ok], regs[other[ok]], n_own[ok], n[other[ok]])
+                found += zip((-near).tolist(), [int(i)] * int(ok.sum()), other[ok].tolist())
+    up: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        while x in up:
+            x = up[x]
+        return x
+
+    sets: dict[int, np.ndarray] = {}
+    links = []
+    for _, i, j in sorted(found):
+        a, b = top(int(root[i])), top(int(root[j]))
+        if a != b:
+            x, y = (sets.setdefault(k, np.array(rows[k]["shingles"], np.int64)) for k in (i, j))
+            shared = len(np.intersect1d(x, y, assume_unique=True))
+            if 100 * shared >= percent * (len(x) + len(y) - shared):
+                up[max(a, b)] = min(a, b)
+                links.append((int(min(rep[i], rep[j])), int(max(rep[i], rep[j]))))
+    return links
+
+
+def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links inside band groups that still hold several components.
 
     In such a group every member outside its hub's component meets every member of another component, in blocks of
-    bounded size: ``key`` and the numbers of two blocks name a task's group. Sketches are compared inside the group,
-    and only pairs that may reach the threshold leave it.
+    bounded size: ``key`` and the numbers of two blocks name a task's group. Only links leave it, and of those no more
+    than join components.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            left, right = [], []
-            for rows in b.column(0).to_pylist():
-                rep = np.array([r["rep"] for r in rows], np.int64)
-                root = np.array([r["root"] for r in rows], np.int64)
-                n = np.array([r["n"] for r in rows], np.int64)
-                odd = np.array([r["outside"] for r in rows], bool)
-                regs = np.frombuffer(b"".join(r["regs"] for r in rows), "<u2").reshape(len(rows), BUCKETS)
-                every = np.flatnonzero(~odd)
-                for i in np.flatnonzero(odd):
-                    other = every[root[every] != root[i]]
-                    if len(other):
-                        ok = other[plausible(np.broadcast_to(regs[i], (len(other), BUCKETS)), regs[other], np.full(len(other), n[i]), n[other], percent)]
-                        left += np.minimum(rep[i], rep[ok]).tolist()
-                        right += np.maximum(rep[i], rep[ok]).tolist()
-            yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
+            for rows in b.column(0):
+                links = group_links(rows.as_py(), percent)
+                yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], names=["a", "b"])
 
     named = members.join(roots.toDF("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
     hub_roots = roots.toDF("hub", "hub_root")
     named = cut(named.join(hub_roots, "hub", "left").withColumn("outside", F.col("root") != F.coalesce("hub_root", "hub")).drop("hub_root"), "members")
-    counted = named.groupBy("key").agg(F.count("*").alias("all"), F.sum(F.col("outside").cast("long")).alias("odd"))
-    counted = counted.where("odd > 0 and all > 2")
+    counted = named.groupBy("key").agg(F.count("*").alias("all"), F.sum(F.col("outside").cast("long")).alias("odd")).where("odd > 0")
     blocks = counted.select("key", F.ceil(F.col("all") / BLOCK).cast("int").alias("na"), F.ceil(F.col("odd") / BLOCK).cast("int").alias("no"))
-    rows = named.join(blocks, "key").withColumn("h", F.xxhash64("rep"))
+    rows = cut(named.join(blocks, "key").withColumn("h", F.xxhash64("rep")), "mixed")
     own = lambda c: F.pmod("h", F.col(c)).cast("int")
-    every = rows.select("key", "rep", "root", "n", F.lit(False).alias("outside"), own("na").alias("ab"), F.explode(F.sequence(F.lit(0), F.col("no") - 1)).alias("ob"))
-    odd = rows.where("outside").select("key", "rep", "root", "n", "outside", F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), own("no").alias("ob"))
-    dealt = every.unionByName(odd).join(classes.select("rep", "regs"), "rep")
-    grouped = dealt.groupBy("key", "ab", "ob").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "regs")).alias("rows"))
+    every = rows.select("key", "rep", "root", F.lit(False).alias("outside"), own("na").alias("ab"), F.explode(F.sequence(F.lit(0), F.col("no") - 1)).alias("ob"))
+    odd = rows.where("outside").select("key", "rep", "root", "outside", F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), own("no").alias("ob"))
+    dealt = every.unionByName(odd).join(classes.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "shingles"), "rep")
+    grouped = dealt.groupBy("key", "ab", "ob").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "regs", "shingles")).alias("rows"))
     return grouped.select("rows").mapInArrow(run, "a long, b long").distinct()
 
 
+def central_hubs(members: DataFrame) -> DataFrame:
+    """``key, rep, hub``: each group's hub is the member with the most company over all its groups, ties to smaller ids.
+
+    Near copies of one original differ from each other more than from it; it has the most company.
+    """
+    company = members.groupBy("rep").agg(F.sum("size").alias("company"))
+    known = members.select("key", "rep").join(company, "rep")
+    hubs = known.groupBy("key").agg(F.max(F.struct("company", (-F.col("rep")).alias("m"))).alias("best"))
+    return members.select("key", "rep").join(hubs.select("key", (-F.col("best.m")).alias("hub")), "key")
+
+
 def near_duplicates(docs: DataFrame, *, percent: int = 75, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every document.
 
@@ -246,8 +319,8 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75, width: int = 5, id_co
     smallest id that links reach. One document of each component is kept, the smallest.
 
     Documents of one set form a class, which its smallest id stands for. In each band group every class is compared
-    with the group's smallest class; groups that hold several components after that are compared in full, so no pair
-    that shares a band is left out. A pair at exactly 0.75 shares none of its 51 bands with a chance of about 1e-6.
+    with the group's hub; groups that hold several components after that are compared in full, so no pair that shares
+    a band is left out. A pair at exactly 0.75 shares none of its 51 bands with a chance of about 1e-6.
 
     Null or empty texts have no shingles and no links. A row with a null id is never linked: its component is null
     and it is kept. Rows that share an id are one document for linking and one row each in the result. An empty table
@@ -260,16 +333,19 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75, width: int = 5, id_co
     classes = linkable.groupBy("n", "lo", "hi").agg(F.min("doc_id").alias("rep"), F.min_by("regs", "doc_id").alias("regs"))
     classes = cut(classes, "classes")
     keys = band_keys(classes)
-    groups = cut(keys.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("hub"), F.max("rep").alias("last")).where("size > 1"), "groups")
-    members = cut(keys.join(groups.where("size > 2").select("key", "hub"), "key"), "members")
-    stars = groups.where("size = 2").select(F.col("hub").alias("a"), F.col("last").alias("b"))
-    stars = stars.unionByName(members.select(F.col("hub").alias("a"), F.col("rep").alias("b"))).where("a < b").distinct()
-    links = cut(confirmed(cut(estimated(stars, classes, percent), "pairs"), docs, percent, width), "links")
+    groups = cut(keys.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("a"), F.max("rep").alias("b")).where("size > 1"), "groups")
+    members = cut(keys.join(groups.where("size > 2").select("key", "size"), "key"), "members")
+    members = cut(central_hubs(members), "members")
+    stars = members.where("rep <> hub").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b"))
+    stars = groups.where("size = 2").select("a", "b").unionByName(stars).distinct()
+    pairs = cut(estimated(stars, classes, percent), "pairs")
+    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).unionByName(members.select(F.col("rep").alias("doc_id"))).distinct()
+    sets = cut(full_sets(docs.join(named, "doc_id", "left_semi"), width), "sets")
+    links = cut(confirmed(pairs, sets, percent), "links")
     roots = cut(components(links), "roots")
-    more = cut(mixed_groups(members, roots, classes, percent), "pairs")
-    more = more.join(links, ["a", "b"], "left_anti")
+    more = cut(mixed_groups(members, roots, classes, sets, percent), "links")
     if not more.isEmpty():
-        roots = components(links.unionByName(confirmed(cut(more, "pairs"), docs, percent, width)))
+        roots = components(links.unionByName(more))
     named = classes.select("n", "lo", "hi", "rep").join(roots.toDF("rep", "root"), "rep", "left")
     named = named.select("n", "lo", "hi", F.coalesce("root", "rep").alias("component_id"))
     out = sketched.select("doc_id", "n", "lo", "hi").join(named, ["n", "lo", "hi"], "left")
