@@ -232,6 +232,30 @@ def identify(docs: DataFrame, model: tuple[list[str], list[str], np.ndarray], *,
     return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
+def keep_identified(docs: DataFrame, model: tuple[list[str], list[str], np.ndarray], *, min_score: float = MIN_SCORE, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, all columns, whose language was found with a posterior of at least ``min_score``.
+
+    Batches are filtered as they pass, so nothing is shuffled. Texts that are null or have no letter go.
+    """
+    spark = docs.sparkSession
+    ship_package(spark)
+    shared = spark.sparkContext.broadcast(model)
+    at_text = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        langs, pieces, table = shared.value
+        scorer = Scorer(pieces, table) if langs else None
+        for b in batches:
+            for at in range(0, b.num_rows if scorer else 0, 500):
+                part = b.slice(at, 500)
+                got = scorer.texts(part.column(at_text).to_pylist())
+                logp = got[:, :-1] - got[:, :-1].max(axis=1, keepdims=True)
+                best = 1 / np.exp(logp).sum(axis=1)
+                yield part.filter(pa.array((got[:, -1] > 0) & (best >= min_score)))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(id_col: str = "doc_id") -> Column:
     """Every fifth document by the CRC of its id as text; a null id is not held out."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))

@@ -43,10 +43,13 @@ def repeat_words(words: str) -> dict[str, Column]:
     }
 
 
-def base_measures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, __words, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed``."""
+BASE = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
+
+
+def base_measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """Adds ``__words`` and the columns of ``BASE``, which must not be there, to every row."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    rows = docs.select(F.col(id_col).alias("doc_id"), text.alias("__text")).withColumn("__words", words_of(F.col("__text")))
+    rows = docs.withColumn("__text", text).withColumn("__words", words_of(F.col("__text")))
     lines = F.filter(F.split("__text", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     rows = rows.withColumns({
         "n_words": F.size("__words").cast("long"),
@@ -103,13 +106,27 @@ def scored(measured: DataFrame, table: list[float], words: str = "__words") -> D
     return rows.withColumn("score", F.when(F.size("__g") > 0, F.round(total / F.size("__g"), 6)).otherwise(F.lit(0.0))).drop("__g")
 
 
+def judged(docs: DataFrame, table: list[float], text_col: str = "text", min_score: float = MIN_SCORE) -> DataFrame:
+    rows = scored(base_measures(docs, text_col), table).drop("__words")
+    return rows.withColumn("kept", ~F.col("base_failed") & (F.col("score") >= min_score))
+
+
 def quality_rules(docs: DataFrame, labels: DataFrame, *, min_score: float = MIN_SCORE, id_col: str = "doc_id", text_col: str = "text", trusted_rows: int = TRUSTED_ROWS) -> DataFrame:
-    """Base measures, the length-normalised ratio ``score`` and the verdict ``kept`` of every document.
+    """``doc_id``, the base measures, the length-normalised ratio ``score`` and the verdict ``kept`` of every document.
 
     A document is kept if no base rule failed and its mean log ratio is at least ``min_score``. Null and empty texts
     have no words and fail. Rows with null or repeated ids are judged one by one. Without trusted documents every
     ratio is 0 and the base rules alone decide. An empty table gives an empty result. Other columns are ignored.
     """
     table = ratio_table(docs, labels, id_col=id_col, text_col=text_col, trusted_rows=trusted_rows)
-    rows = scored(base_measures(docs, id_col, text_col), table).drop("__words")
-    return rows.withColumn("kept", ~F.col("base_failed") & (F.col("score") >= min_score))
+    narrow = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("__from"))
+    return judged(narrow, table, "__from", min_score).drop("__from")
+
+
+def keep_good(docs: DataFrame, labels: DataFrame, *, min_score: float = MIN_SCORE, id_col: str = "doc_id", text_col: str = "text", trusted_rows: int = TRUSTED_ROWS) -> DataFrame:
+    """The rows of ``docs`` that :func:`quality_rules` keeps, all columns, without a shuffle of texts."""
+    table = ratio_table(docs, labels, id_col=id_col, text_col=text_col, trusted_rows=trusted_rows)
+    boxed = docs.select(F.struct(*docs.columns).alias("__row"), F.col(text_col).alias("__from"))
+    # the filter must not be pushed below the measures, which it would repeat in each of its terms; this column stops it
+    rows = judged(boxed, table, "__from", min_score).withColumn("__at", F.monotonically_increasing_id())
+    return rows.where("kept and __at >= 0").select("__row.*")
