@@ -12,7 +12,7 @@ SPACES = " \t\n\x0b\x0c\r"
 SYMBOLS = r"[#*$%&|<>]"
 BUCKETS = 1 << 14
 TRUSTED_ROWS = 20_000
-MIN_SCORE = -0.25
+MIN_SCORE = -0.15
 SMOOTHING = 1.0
 
 
