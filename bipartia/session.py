@@ -57,6 +57,13 @@ def cut(df: DataFrame, label: str = "t") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def frame_of(**columns: list):
+    """A pandas frame whose columns hold Python values as they are, lists and empty columns included."""
+    import pandas as pd
+
+    return pd.DataFrame({k: pd.Series(v, dtype=object) for k, v in columns.items()})
+
+
 def drop_scratch(spark: SparkSession) -> None:
     """Delete the tables that :func:`cut` wrote for this application; results read from them must be stored before."""
     path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")
