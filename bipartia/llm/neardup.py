@@ -234,6 +234,35 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return shared.where(100 * F.col("i") >= percent * union).select("a", "b").distinct()
 
 
+def small_sketches(classes: DataFrame) -> DataFrame:
+    """``rep, n, mini``: the low byte of every fourth register, 0 where it is empty; 64 bytes a class."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            regs = np.frombuffer(b"".join(b.column(2).to_pylist()), "<u2").reshape(b.num_rows, BUCKETS)[:, ::4]
+            mini = np.where(regs == 0, 0, np.maximum(regs & 0xFF, 1)).astype(np.uint8)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([m.tobytes() for m in mini], pa.binary())], names=["rep", "n", "mini"])
+
+    return classes.select("rep", "n", "regs").mapInArrow(run, "rep long, n long, mini binary")
+
+
+def promising(rows: list[dict], percent: int) -> list[int]:
+    """Members of a block that may link to one of another component, by small sketches and sizes alone."""
+    root, n = (np.array([r[c] for r in rows], np.int64) for c in ("root", "n"))
+    mini = np.frombuffer(b"".join(r["mini"] for r in rows), np.uint8).reshape(len(rows), -1)
+    outside = np.array([r["outside"] for r in rows], bool)
+    every, hit, j = np.flatnonzero(~outside), np.zeros(len(rows), bool), percent / 100
+    for i in np.flatnonzero(outside):
+        other = every[(root[every] != root[i]) & (100 * np.minimum(n[every], n[i]) >= percent * np.maximum(n[every], n[i]))]
+        if len(other):
+            used = ((mini[other] | mini[i]) != 0).sum(axis=1)
+            same = ((mini[other] == mini[i]) & (mini[other] != 0)).sum(axis=1)
+            ok = same >= used * j - SIGMAS * np.sqrt(used * j * (1 - j))
+            hit[other[ok]] = True
+            hit[i] |= bool(ok.any())
+    return np.flatnonzero(hit).tolist()
+
+
 def group_links(rows: list[dict], percent: int) -> list[tuple[int, int]]:
     """Links that join components inside one block of a group, confirmed on full sets.
 
@@ -277,8 +306,9 @@ def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets:
     """Links inside band groups that still hold several components.
 
     In such a group every member outside its hub's component meets every member of another component, in blocks of
-    bounded size: ``key`` and the numbers of two blocks name a task's group. Only links leave it, and of those no more
-    than join components.
+    bounded size: ``key`` and the numbers of two blocks name a task's group. Small sketches first leave out members that
+    can't link to another component, so full sets move for the others alone. Only links leave a group, and of those no
+    more than join components.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -287,6 +317,15 @@ def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets:
                 links = group_links(rows.as_py(), percent)
                 yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], names=["a", "b"])
 
+    def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for block, rows in zip(b.column(0).to_pylist(), b.column(1)):
+                own = rows.as_py()
+                out += [(block, own[k]["rep"], own[k]["root"], own[k]["outside"]) for k in promising(own, percent)]
+            cols = zip((pa.int64(), pa.int64(), pa.int64(), pa.bool_()), zip(*out) if out else ((),) * 4)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for k, c in cols], names=["block", "rep", "root", "outside"])
+
     named = members.join(roots.toDF("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
     hub_roots = roots.toDF("hub", "hub_root")
     named = cut(named.join(hub_roots, "hub", "left").withColumn("outside", F.col("root") != F.coalesce("hub_root", "hub")).drop("hub_root"), "members")
@@ -296,8 +335,12 @@ def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets:
     own = lambda c: F.pmod("h", F.col(c)).cast("int")
     every = rows.select("key", "rep", "root", F.lit(False).alias("outside"), own("na").alias("ab"), F.explode(F.sequence(F.lit(0), F.col("no") - 1)).alias("ob"))
     odd = rows.where("outside").select("key", "rep", "root", "outside", F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), own("no").alias("ob"))
-    dealt = every.unionByName(odd).join(classes.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "shingles"), "rep")
-    grouped = dealt.groupBy("key", "ab", "ob").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "regs", "shingles")).alias("rows"))
+    dealt = every.unionByName(odd).withColumn("block", F.xxhash64("key", "ab", "ob"))
+    small = dealt.select("block", "rep", "root", "outside").join(small_sketches(classes), "rep")
+    small = small.groupBy("block").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "mini")).alias("rows"))
+    left = cut(small.mapInArrow(sift, "block long, rep long, root long, outside boolean"), "sifted")
+    full = left.join(classes.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "shingles"), "rep")
+    grouped = full.groupBy("block").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "regs", "shingles")).alias("rows"))
     return grouped.select("rows").mapInArrow(run, "a long, b long").distinct()
 
 
