@@ -71,6 +71,8 @@ class Segments:
 
 def by_length(words: list[str]) -> Iterator[tuple[np.ndarray, list[str]]]:
     """Word positions in groups of equal length, of bounded size."""
+    if not words:
+        return
     sizes = np.array([len(w) for w in words], np.int64)
     order = np.argsort(sizes, kind="stable")
     cuts = np.flatnonzero(np.diff(sizes[order])) + 1
