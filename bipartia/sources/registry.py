@@ -89,8 +89,8 @@ def knn_graph(spark: SparkSession, sf_dir: str, k: int = 10) -> BipartiteGraph:
 
     rows = spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
     blocks = max(1, -(-rows.count() // 4096))
-    a = rows.withColumn("i", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    b = rows.withColumn("j", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("long"))
+    a = rows.withColumn("i", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    b = rows.withColumn("j", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
 
     def best(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
         if not len(x) or not len(y):
@@ -104,7 +104,7 @@ def knn_graph(spark: SparkSession, sf_dir: str, k: int = 10) -> BipartiteGraph:
 
     from pyspark.sql import Window
 
-    near = a.withColumn("j", F.col("j").cast("long")).groupBy("i", "j").cogroup(b.groupBy("i", "j")).applyInPandas(best, "u long, v long, s double").where("s > -2")
+    near = a.groupBy("i", "j").cogroup(b.groupBy("i", "j")).applyInPandas(best, "u long, v long, s double").where("s > -2")
     order = Window.partitionBy("u").orderBy(F.desc("s"), "v")
     kept = near.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k).select("u", "v")
     return BipartiteGraph(kept.unionByName(rows.select(F.col("vec_id").alias("u"), F.col("vec_id").alias("v"))).distinct())

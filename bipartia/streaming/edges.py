@@ -15,6 +15,7 @@ from bipartia.session import shared_dir
 def edge_stream(spark: SparkSession, path: str, u: str = "user_id", v: str = "event_type", ts: str = "ts", files: int = 8) -> DataFrame:
     """``ts, u, v`` as a stream over Parquet files."""
     schema = spark.read.parquet(path).schema
+    path = f"{path[:-1]}[{path[-1]}]"  # a pattern, as a stream's plain path must be a folder
     rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
     return rows.select(F.col(ts).cast("timestamp").alias("ts"), F.expr(u).alias("u"), F.expr(v).alias("v")).where("u is not null and v is not null and ts is not null")
 
