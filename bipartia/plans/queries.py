@@ -18,8 +18,10 @@ COUNT = "DECIMAL(38,0)"
 
 def choose_sql(n: str, k: int) -> str:
     """C(n, k) in SQL, in 128-bit integers; 0 if n < k."""
-    product = " * ".join([f"CAST({n} AS HUGEINT)", *(f"greatest({n} - {i}, 0)" for i in range(1, k))])
-    return f"(({product}) // {math.factorial(k)})"
+    out = f"CAST({n} AS HUGEINT)"
+    for i in range(1, k):  # every quotient is a binomial, so the division is exact
+        out = f"({out} * greatest({n} - {i}, 0) // {i + 1})"
+    return out
 
 
 def tuples_sql(p: int, of: str = "u", by: str = "v") -> str:
