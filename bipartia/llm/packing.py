@@ -15,6 +15,7 @@ from bisect import bisect_left
 from collections import defaultdict
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -191,33 +192,109 @@ def best_fit(counts: dict[int, int], size: int) -> Bins:
     return bins
 
 
-def exchange(source: tuple[int, ...], free: int, target: tuple[int, ...]) -> tuple[tuple[int, ...], tuple[int, ...]] | None:
-    """What the source gives and what it gets back so that the target, with ``free`` room, gains the most.
+def offers(pattern: tuple[int, ...]) -> dict[int, tuple[int, ...]]:
+    """Sums of no, one or two pieces of a bin, and pieces that make each sum."""
+    own = sorted(set(pattern), reverse=True)
+    out: dict[int, tuple[int, ...]] = {0: ()} | {a: (a,) for a in own}
+    for i, a in enumerate(own):
+        for b in own[i if pattern.count(a) > 1 else i + 1 :]:
+            out.setdefault(a + b, (a, b))
+    return out
+
+
+class Targets:
+    """Bins found by their free room and by what they can give back; patterns keep their multiplicities."""
+
+    def __init__(self, bins: Bins):
+        self.size = bins.size
+        self.n: dict[tuple[int, ...], int] = {}
+        self.holders: dict[tuple[int, int], dict[tuple[int, ...], tuple[int, ...]]] = defaultdict(dict)  # by (free, sum)
+        self.slot: dict[int, int] = {}  # row of a free room in ``least``
+        self.least = np.empty((16, self.size + 2), np.int32)  # the least sum of at least x that a bin of that room gives
+        self.frees: list[int] = []  # sorted rooms of ``slot``
+        self.changed: list[int] = []  # the clock when such a room last gained a choice
+        self.clock = 0
+        self.total = 0
+        for pattern, n in bins.rows():
+            self.add(pattern, n)
 
-    A move (one for none), one for one, two for one or one for two. None if nothing gains.
-    """
-    best, found = 0, None
-    giving = sorted(set(source), reverse=True)
-    pairs = [(a, b) for i, a in enumerate(source) for b in source[i + 1 :]] if len(source) <= 64 else []
-    back = sorted(set(target))
-    for a in giving:
-        if best < a <= free:
-            best, found = a, ((a,), ())
-        k = bisect_left(back, a - free)
-        if k < len(back) and best < a - back[k]:
-            best, found = a - back[k], ((a,), (back[k],))
-    for a, b in set(pairs):
-        k = bisect_left(back, a + b - free)
-        if k < len(back) and best < a + b - back[k]:
-            best, found = a + b - back[k], ((a, b), (back[k],))
-    if len(target) <= 64:
-        for a in giving:
-            for i, x in enumerate(target):
-                k = bisect_left(back, a - free - x)
-                for y in back[k : k + 1]:
-                    if (x != y or target.count(x) > 1) and best < a - x - y <= free and i < len(target):
-                        best, found = a - x - y, ((a,), (x, y))
-    return found
+    def add(self, pattern: tuple[int, ...], n: int) -> None:
+        had = self.n.get(pattern, 0)
+        self.n[pattern] = had + n
+        self.total += n
+        if not had:
+            self.show(pattern)
+        if had < 2 <= had + n:  # from two bins on, a pattern is its own target
+            self.mark(self.size - sum(pattern))
+
+    def take(self, pattern: tuple[int, ...], n: int) -> None:
+        self.total -= n
+        self.n[pattern] -= n
+        if not self.n[pattern]:
+            del self.n[pattern]
+            self.hide(pattern)
+
+    def mark(self, free: int) -> None:
+        self.clock += 1
+        self.changed[bisect_left(self.frees, free)] = self.clock
+
+    def show(self, pattern: tuple[int, ...], new: bool = True) -> None:
+        free = self.size - sum(pattern)
+        k = self.slot.get(free)
+        if k is None:
+            k = self.slot[free] = len(self.slot)
+            if k == len(self.least):
+                self.least = np.concatenate([self.least, np.empty_like(self.least)])
+            self.least[k] = self.size + 1
+            at = bisect_left(self.frees, free)
+            self.frees.insert(at, free)
+            self.changed.insert(at, 0)
+        row, fresh = self.least[k], False
+        for s, own in offers(pattern).items():
+            held = self.holders[free, s]
+            if not held:
+                fresh = True
+                np.minimum(row[: s + 1], s, out=row[: s + 1])
+            held[pattern] = own
+        if new and fresh:
+            self.mark(free)
+
+    def hide(self, pattern: tuple[int, ...]) -> None:
+        free = self.size - sum(pattern)
+        row = self.least[self.slot[free]]
+        for s in offers(pattern):
+            held = self.holders[free, s]
+            del held[pattern]
+            if not held:
+                del self.holders[free, s]
+                head = row[: s + 1]
+                head[head == s] = row[s + 1]
+
+    def exchange(self, source: tuple[int, ...], since: int = -1) -> tuple[tuple[int, ...], tuple[int, ...], tuple[int, ...]] | None:
+        """The target, what it gets from the source and what it gives back, so that a bin at least as full gains the most.
+
+        Up to two pieces go for up to two. Of rooms that changed after ``since`` only. None if nothing gains.
+        """
+        top = self.size - sum(source)
+        frees = [(f, self.slot[f]) for f, c in zip(self.frees, self.changed) if 0 < f <= top and c > since]
+        if not frees:
+            return None
+        own = offers(source)
+        sums = np.fromiter(own, np.int32)
+        room, rows = np.array(frees, np.int32).T
+        alone = self.n[source] == 1 and frees[-1][0] == top
+        if alone:
+            self.hide(source)
+        back = self.least[rows[:, None], np.maximum(sums[None, :] - room[:, None], 0)]
+        gain = sums[None, :] - back
+        i, j = divmod(int(gain.argmax()), len(sums))
+        found = None
+        if gain[i, j] > 0:
+            target, gets = next(iter(self.holders[int(room[i]), int(back[i, j])].items()))
+            found = target, own[int(sums[j])], gets
+        if alone:
+            self.show(source, new=False)
+        return found
 
 
 def without(pattern: tuple[int, ...], gone: tuple[int, ...], more: tuple[int, ...]) -> tuple[int, ...]:
@@ -227,48 +304,44 @@ def without(pattern: tuple[int, ...], gone: tuple[int, ...], more: tuple[int, ..
     return tuple(sorted(rest + list(more), reverse=True))
 
 
-def local_search(bins: Bins, lower: int, max_steps: int = 20_000) -> int:
-    """Empty the least filled bin into underfull bins, again and again, until the lower bound or no gain is left.
+def local_search(bins: Bins, lower: int) -> tuple[Bins, int]:
+    """Empty the less filled bins into fuller ones until the lower bound or until no exchange of two bins gains.
 
-    Each step raises the sum of squared fills, since the fuller bin gains what the emptier one loses. Returns the
-    number of steps. ``max_steps`` bounds the driver's time only; a packing is complete after any number of steps.
+    An exchange is made in as many bins as the rarer of both patterns has, so the steps grow far slower than the rows.
+    Each raises the sum of squared fills, since the fuller bin gains what the emptier one loses, so the search ends.
+    A source without an exchange is passed over until a target gains a choice. Returns the bins and the steps.
     """
-    steps = 0
-    stuck: set[tuple[int, ...]] = set()
-    while bins.count() > lower and steps < max_steps:
-        source = next((p for f in reversed(bins.frees) if f for p in sorted(bins.by_free[f]) if p not in stuck), None)
-        if source is None:
-            break
-        free_source = bins.size - sum(source)
-        bins.take(free_source, source, 1)
-        start, moved = source, False
-        while source and steps < max_steps:
-            gain, step = 0, None
-            fill = sum(source)
-            for free in [f for f in bins.frees if 0 < f and bins.size - f >= fill][:200]:
-                if free <= gain:
+    targets, steps, moved = Targets(bins), 0, True
+    tried: dict[tuple[int, ...], int] = {}
+    while moved and targets.total > lower:
+        moved = False
+        for start in sorted(targets.n, key=lambda p: (sum(p), p)):
+            todo = [start]
+            while todo and targets.total > lower:
+                source = todo[-1]
+                n = targets.n.get(source, 0)
+                now = targets.clock
+                found = targets.exchange(source, tried.get(source, -1)) if n else None
+                if found is None:
+                    todo.pop()
+                    if n:
+                        tried[source] = now
                     continue
-                for target in list(bins.by_free[free])[:20]:
-                    found = exchange(source, free, target)
-                    if found and sum(found[0]) - sum(found[1]) > gain:
-                        gain, step = sum(found[0]) - sum(found[1]), (free, target, found)
-            if step is None:
-                break
-            free, target, (gives, gets) = step
-            bins.take(free, target, 1)
-            bins.add(without(target, gets, gives), 1)
-            source = without(source, gives, gets)
-            steps += 1
-            moved = True
-        if source:
-            bins.add(source, 1)
-            if not moved:
-                stuck.add(start)
-            elif source in stuck:
-                break
-            else:
-                stuck.add(source)
-    return steps
+                target, gives, gets = found
+                n = n // 2 if target == source else min(n, targets.n[target])
+                left = without(source, gives, gets)
+                targets.take(source, n)
+                targets.take(target, n)
+                targets.add(without(target, gets, gives), n)
+                if left:
+                    targets.add(left, n)
+                    todo.append(left)
+                steps += 1
+                moved = True
+    out = Bins(bins.size)
+    for pattern, n in targets.n.items():
+        out.add(pattern, n)
+    return out, steps
 
 
 def plan_bins(counts: dict[int, int], size: int) -> tuple[list[tuple[int, int, int, int, int, int]], dict[str, int]]:
@@ -278,7 +351,7 @@ def plan_bins(counts: dict[int, int], size: int) -> tuple[list[tuple[int, int, i
     lower = -(-sum(k * n for k, n in rest.items()) // size)
     bins = best_fit(rest, size)
     first = bins.count()
-    steps = local_search(bins, lower)
+    bins, steps = local_search(bins, lower)
     bins.add((size,), full)
     used: dict[int, int] = defaultdict(int)
     out, base = [], 0

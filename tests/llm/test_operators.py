@@ -153,6 +153,38 @@ def test_local_search_empties_bins():
     assert sum(hi - lo for _, lo, hi, *_ in places) == sum(counts.values())
 
 
+def test_local_search_moves_all_bins_of_a_pattern():
+    r = random.Random(2)
+    counts = {}
+    for _ in range(500):
+        k = r.randint(150, 700)
+        counts[k] = counts.get(k, 0) + 999
+    places, told = packing.plan_bins(counts, 1024)
+    assert {k: sum(hi - lo for a, lo, hi, *_ in places if a == k) for k in counts} == counts
+    assert told["best_fit"] - told["sequences"] >= 999  # a bin in every copy of the 500 pieces
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_local_search_ends_without_a_gain(seed):
+    r = random.Random(seed)
+    counts = {}
+    for low, high, n in ((60, 130, 40), (1, 3, 90), (20, 50, 30)):
+        for _ in range(n):
+            k = r.randint(low, high)
+            counts[k] = counts.get(k, 0) + r.choice((1, 1, 3))
+    bins, _ = packing.local_search(packing.best_fit(counts, 200), 0)
+    held = {}
+    for p, n in bins.rows():
+        for k in p:
+            held[k] = held.get(k, 0) + n
+    assert held == counts and all(sum(p) <= 200 for p, _ in bins.rows())
+    choices = {p: {sum(c) for k in (0, 1, 2) for c in itertools.combinations(p, k)} for p, _ in bins.rows()}
+    for a, n in bins.rows():
+        for b, _ in bins.rows():
+            if sum(a) <= sum(b) and (a != b or n > 1):
+                assert not any(0 < x - y <= 200 - sum(b) for x in choices[a] for y in choices[b])
+
+
 def test_packing_of_odd_rows(spark):
     got = packing.pack(odd_docs(spark), tokenizer())
     assert got.where("piece = 0").count() == 7
