@@ -139,21 +139,25 @@ def aggregate_features(g: BipartiteGraph, chosen: DataFrame, features: DataFrame
     return via.unionByName(alone).groupBy("v").agg(F.sum("x").alias("x"))
 
 
-def pair_hierarchy(g: BipartiteGraph, max_rounds: int = 50) -> DataFrame:
-    """``sums``: the baseline that merges pairs of operands that most targets share, pair after pair.
+def pair_hierarchy(g: BipartiteGraph) -> DataFrame:
+    """``sums``: the baseline that merges pairs of operands that most targets share, pair after pair, to the end.
 
-    A round takes every pair that stands first at both its operands and is shared by two targets at least.
+    Order: more targets first, then fewer sources, then by hash. A round takes every pair that stands first at both its
+    operands. A merged operand has more sources than the two it is made of and no more targets, so its pairs come
+    later than theirs and rounds give what merging one pair at a time gives. They end when no two targets share a pair.
     """
-    e = cut(g.edges.select(F.col("u").cast("string").alias("u"), "v"), "pairs")
+    e = cut(g.edges.select(F.struct(F.lit(1).alias("k"), F.col("u").cast("string").alias("s")).alias("u"), "v"), "pairs")
     sums = 0
-    for _ in range(max_rounds):
+    while True:
         pairs = e.toDF("a", "v").join(e.toDF("b", "v"), "v").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n")).where("n >= 2")
-        pairs = cut(pairs.withColumn("key", F.struct((-F.col("n")).alias("m"), "a", "b")), "pairs")
+        mixed = F.md5(F.concat("a.s", F.lit("+"), "b.s"))  # ties between pairs that share an operand end in few rounds
+        pairs = cut(pairs.withColumn("key", F.struct((-F.col("n")).alias("m"), (F.col("a.k") + F.col("b.k")).alias("k"), mixed.alias("h"), "a", "b")), "pairs")
         if pairs.isEmpty():
             break
         ends = pairs.select("key", F.explode(F.array("a", "b")).alias("x")).groupBy("x").agg(F.min("key").alias("k"))
         won = pairs.join(ends.toDF("a", "ka"), "a").join(ends.toDF("b", "kb"), "b").where("key = ka and key = kb").select("a", "b")
-        won = cut(won.withColumn("c", F.concat(F.lit("("), "a", F.lit("+"), "b", F.lit(")"))), "pairs")
+        name = F.concat(F.lit("("), "a.s", F.lit("+"), "b.s", F.lit(")"))
+        won = cut(won.withColumn("c", F.struct((F.col("a.k") + F.col("b.k")).alias("k"), name.alias("s"))), "pairs")
         sums += won.count()
         both = won.join(e.toDF("a", "v"), "a").join(e.toDF("b", "v"), ["b", "v"]).select("a", "b", "c", "v")
         gone = both.select(F.explode(F.array("a", "b")).alias("u"), "v")

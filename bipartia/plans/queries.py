@@ -152,7 +152,7 @@ _add("outsiders", lambda s, d: apps.outsiders(load(s, d, "page_link"), 2, 2), f"
 _add("density_page_link_2_2", lambda s, d: apps.biclique_density(load(s, d, "page_link"), 2, 2), f"WITH e AS ({duck_edges('page_link')}) SELECT (SELECT n FROM ({count_sql('page_link', 2, 2)}))::DOUBLE / (count(DISTINCT u) + count(DISTINCT v)) AS density FROM e")
 _add("gnn_naive", lambda s, d: apps.naive_sums(knn_graph(s, d)))
 _add("gnn_bicliques", lambda s, d: apps.aggregation_sums(g := knn_graph(s, d), apps.greedy_disjoint(apps.merged_bicliques(g, 3, 3))))
-_add("gnn_pair_hierarchy", lambda s, d: apps.pair_hierarchy(knn_graph(s, d), 6))
+_add("gnn_pair_hierarchy", lambda s, d: apps.pair_hierarchy(knn_graph(s, d)))
 
 # --- surroundings -------------------------------------------------------------------------------------------------------
 

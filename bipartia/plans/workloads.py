@@ -88,7 +88,7 @@ def butterflies(spark: SparkSession, sf_dir: str, graphs=DEFAULTS) -> list[Row]:
 def aggregation(spark: SparkSession, sf_dir: str, k: int = 10, grid=((2, 2), (3, 3), (4, 4), (5, 5))) -> list[Row]:
     """Additions for neighbourhood sums."""
     g = knn_graph(spark, sf_dir, k)
-    out = [_run({"method": "naive"}, lambda: apps.naive_sums(g)), _run({"method": "pair_hierarchy"}, lambda: apps.pair_hierarchy(g, 8))]
+    out = [_run({"method": "naive"}, lambda: apps.naive_sums(g)), _run({"method": "pair_hierarchy"}, lambda: apps.pair_hierarchy(g))]
     return out + [_run({"method": "bicliques", "p": p, "q": q}, lambda p=p, q=q: apps.aggregation_sums(g, apps.greedy_disjoint(apps.merged_bicliques(g, p, q)))) for p, q in grid]
 
 

@@ -1,5 +1,6 @@
 """Methods against each other, brute force and worked examples."""
 
+import hashlib
 import itertools
 import math
 import random
@@ -111,6 +112,36 @@ def test_pruning_state_of_the_worked_example():
     assert set(uncertain.prune(dict(stars), 2, 0.3, uncertain.RULES)) == {0, 1, 2}
 
 
+def merged_one_by_one(edges):
+    """Additions when the pair of operands that most targets share is merged, one at a time, until none is shared."""
+    held, sums = {}, 0
+    for u, v in edges:
+        held.setdefault(v, set()).add((1, str(u)))
+    while True:
+        shared = {}
+        for own in held.values():
+            for pair in itertools.combinations(sorted(own), 2):
+                shared[pair] = shared.get(pair, 0) + 1
+        keys = ((-n, a[0] + b[0], hashlib.md5(f"{a[1]}+{b[1]}".encode()).hexdigest(), a, b) for (a, b), n in shared.items() if n > 1)
+        n, _, _, a, b = min(keys, default=(0, 0, "", None, None))
+        if not n:
+            return sums + sum(len(own) - 1 for own in held.values())
+        sums += 1
+        for own in held.values():
+            if {a, b} <= own:
+                own -= {a, b}
+                own.add((a[0] + b[0], f"({a[1]}+{b[1]})"))
+
+
+@pytest.mark.parametrize("edges", [
+    sorted({(random.Random(f"{k}{v}").randrange(14), v) for v in range(24) for k in range(9)}),
+    [(u, v) for v in (0, 1) for u in range(300, 420)],
+], ids=["random", "two targets of 120 sources"])
+def test_pair_hierarchy_is_that_of_single_merges(spark, edges):
+    got = apps.pair_hierarchy(BipartiteGraph(spark.createDataFrame(edges, "u int, v int"))).first()[0]
+    assert got == merged_one_by_one(edges)
+
+
 def test_aggregation_example(spark):
     edges = [(a, b) for b, xs in {"A": "ABC", "B": "ABCD", "C": "ABC", "D": "BD"}.items() for a in xs]
     g = BipartiteGraph(spark.createDataFrame(edges, "u string, v string"))
