@@ -180,14 +180,13 @@ _add("edge_profile_cube", profile, f"SELECT r_name, c_mktsegment, grouping(r_nam
 
 
 def stream_edges(s: SparkSession, d: str) -> DataFrame:
-    from bipartia.streaming.edges import drained, edge_stream, windowed_edges
+    from bipartia.streaming.edges import edge_stream, whole_windows, windowed_edges
 
-    # complete windows of the whole stream: the far watermark holds none back in update mode's last state
     day = windowed_edges(edge_stream(s, f"{d}/events.parquet"), "1 day")
-    return drained(day).groupBy("window_start").agg(F.count("*").alias("edges"), F.sum("n").alias("events"))
+    return whole_windows(day).groupBy("window_start").agg(F.count("*").alias("edges"), F.sum("n").alias("events"))
 
 
-_add("stream_window_edges", stream_edges)
+_add("stream_window_edges", stream_edges, "SELECT window_start, count(*) AS edges, CAST(sum(n) AS BIGINT) AS events FROM (SELECT date_trunc('day', ts)::TIMESTAMP AS window_start, user_id, event_type, count(*) AS n FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL AND ts IS NOT NULL GROUP BY ALL) GROUP BY window_start")
 
 
 def stream_counts(s: SparkSession, d: str) -> DataFrame:
@@ -196,7 +195,7 @@ def stream_counts(s: SparkSession, d: str) -> DataFrame:
     return windowed_biclique_count(edge_stream(s, f"{d}/events.parquet"), 2, 2)
 
 
-_add("stream_window_bicliques", stream_counts)
+_add("stream_window_bicliques", stream_counts, f"WITH e AS (SELECT DISTINCT time_bucket(INTERVAL '7 days', ts, TIMESTAMP '1970-01-01') AS w, user_id AS u, event_type AS v FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL AND ts IS NOT NULL), t AS (SELECT a.w, count(*) AS c FROM e a JOIN e b ON a.w = b.w AND a.u = b.u AND a.v < b.v GROUP BY a.w, a.v, b.v) SELECT x.w AS window_start, CAST(coalesce(sum({choose_sql('c', 2)}), 0) AS {COUNT}) AS n FROM (SELECT DISTINCT w FROM e) x LEFT JOIN t ON t.w = x.w GROUP BY x.w")
 
 
 def queries() -> dict[str, Query]:

@@ -31,19 +31,45 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
 
     An append-mode aggregate leaves windows that the watermark hasn't closed for a later run.
     """
+    return drained_at(stream, mode)[0]
+
+
+def drained_at(stream: DataFrame, mode: str = "append") -> tuple[DataFrame, str]:
+    """What :func:`drained` gives, and the folder of its sink ``out`` and checkpoint ``state``."""
     spark = stream.sparkSession
     at = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/stream-{uuid.uuid4().hex}"
     q = stream.writeStream.outputMode(mode).format("parquet").option("path", f"{at}/out").option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{at}/out")
+    return spark.read.schema(stream.schema).parquet(f"{at}/out"), at
+
+
+def open_windows(spark: SparkSession, state: str) -> DataFrame:
+    """``window_start, u, v, n`` of the windows of :func:`windowed_edges` that a drained stream left open in its state."""
+    left = spark.read.format("statestore").load(state)
+    w, u, v = (left.schema["key"].dataType.fieldNames()[k] for k in range(3))
+    n = left.schema["value"].dataType.fieldNames()[0]
+    return left.select(F.col("key")[w]["start"].alias("window_start"), F.col("key")[u].alias("u"), F.col("key")[v].alias("v"), F.col("value")[n].alias("n"))
+
+
+def whole_windows(edges: DataFrame) -> DataFrame:
+    """All windows of :func:`windowed_edges` over what is there now: those that closed, and the last from the state.
+
+    An event that comes later than the watermark allows is dropped, as in any run of the stream.
+    """
+    spark = edges.sparkSession
+    closed, at = drained_at(edges)
+    return closed.unionByName(open_windows(spark, f"{at}/state"))
 
 
 def windowed_biclique_count(stream: DataFrame, p: int, q: int, size: str = "7 days", late: str = "2 hours") -> DataFrame:
-    """``window_start, n``: (p, q)-bicliques of each closed window's edges; windows come in micro-batches."""
+    """``window_start, n``: (p, q)-bicliques of each window's edges.
+
+    Windows that close come in micro-batches; those still open when the input ends are counted from the state.
+    """
     spark = stream.sparkSession
     at = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/stream-{uuid.uuid4().hex}"
 
-    def count(batch: DataFrame, number: int) -> None:
+    def count(batch: DataFrame, number: int | str) -> None:
         # a batch holds the few windows that closed; each is one graph
         for r in batch.select("window_start").distinct().collect():
             g = BipartiteGraph(batch.where(F.col("window_start") == F.lit(r[0])).select("u", "v"))
@@ -53,4 +79,5 @@ def windowed_biclique_count(stream: DataFrame, p: int, q: int, size: str = "7 da
     edges = windowed_edges(stream, size, late)
     q_ = edges.writeStream.outputMode("append").foreachBatch(count).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
     q_.awaitTermination()
+    count(open_windows(spark, f"{at}/state"), "last")
     return spark.read.schema("window_start timestamp, n decimal(38,0)").option("recursiveFileLookup", "true").parquet(f"{at}/out")

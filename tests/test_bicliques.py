@@ -175,3 +175,17 @@ def test_degenerate_graphs(spark):
 def test_counts_beyond_64_bits(spark):
     g = graph(spark, [(u, v) for u in range(60) for v in range(4)])
     assert n(layer.layer_walk(g, 30, 2, layer="v")) == math.comb(60, 30) * 6
+
+
+@pytest.mark.parametrize("name", ["stream_window_edges", "stream_window_bicliques"])
+def test_streams_hold_no_window_back(spark, name):
+    import duckdb
+
+    from bipartia.plans.queries import oracle_sql, queries
+
+    data = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{data}/events.parquet'")
+    got = sorted(tuple(r) for r in queries()[name](spark, data).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss")).collect())
+    want = con.execute(f"SELECT * REPLACE (strftime(window_start, '%Y-%m-%d %H:%M:%S') AS window_start) FROM ({oracle_sql()[name]})").fetchall()
+    assert got == sorted(want) and got[-1][0] >= "2024-01-25"
