@@ -14,6 +14,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -54,10 +55,23 @@ def record_text(date: str = "2024-01-01T00:00:00Z") -> F.Column:
     return F.concat(head, F.octet_length(http).cast("string"), F.lit(crlf + crlf), http)
 
 
-def write_archives(pages: DataFrame, path: str, **how) -> None:
-    """Write a record per page below ``path``, in files of about ``FILE_BYTES``."""
-    rows = with_decisions(pages, **how)
-    rows.select(record_text().alias("value")).write.option("lineSep", "\r\n\r\n").text(path)
+def write_archives(pages: DataFrame, path: str, *, file_bytes: int = FILE_BYTES, **how) -> None:
+    """Write a record per page below ``path``. A file's last record is the one that reaches ``file_bytes``.
+
+    Each task deals its records to files by their running bytes, so no payload is shuffled.
+    """
+    ship_package(pages.sparkSession)
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at = 0
+        for b in batches:
+            own = pc.binary_length(b.column(0)).to_numpy(zero_copy_only=False).astype(np.int64) + 4
+            starts = at + np.cumsum(own) - own
+            at += int(own.sum())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(starts // file_bytes, pa.int64())], names=["value", "file"])
+
+    rows = with_decisions(pages, **how).select(record_text().alias("value"))
+    rows.mapInArrow(deal, "value string, file long").write.option("lineSep", "\r\n\r\n").partitionBy("file").text(path)
 
 
 def candidates_of(data: bytes, base: int = 0) -> list[tuple]:

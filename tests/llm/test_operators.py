@@ -345,3 +345,15 @@ def test_co_training_of_odd_rows(spark):
     labels = spark.createDataFrame([(4, 1, 0)], "doc_id long, quality int, toxic int")
     got = cotraining.classify(odd_docs(spark), labels).collect()
     assert len(got) == 7 and all(r["kept"] for r in got)
+
+
+def test_archives_are_split_by_bytes(spark, tmp_path):
+    rows = [(k, f"http://a/{k}", f"{k} " * (40 + 7 * k)) for k in range(300)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)
+    warc.write_archives(pages, f"{tmp_path}/w", file_bytes=20_000)
+    sizes = [f.stat().st_size for f in (tmp_path / "w").rglob("*.txt")]
+    longest = max(len(h) for _, _, h in rows) + 1000
+    assert len(sizes) > 10 and max(sizes) < 20_000 + longest
+    got = {r["page_id"]: r["payload_bytes"] for r in warc.read_archives(spark, f"{tmp_path}/w").collect()}
+    assert got == {k: len(h) for k, _, h in rows}
+    assert warc.round_trip(pages.limit(0)).count() == 0
