@@ -47,6 +47,11 @@ OWN = {
         "SELECT DISTINCT vec_id AS u, v FROM (SELECT vec_id, CAST(unnest(range(len(embedding))) AS INTEGER) AS v, unnest(embedding) AS x FROM embeddings) WHERE x > 0.1",
     ),
 }
+#: Measured values of edges, for weights by level.
+LEVELS = {
+    "vec_dim": "SELECT vec_id AS u, v, CAST(x AS DOUBLE) AS x FROM (SELECT vec_id, posexplode(embedding) AS (v, x) FROM embeddings) WHERE x > 0",
+    "user_hour": "SELECT user_id AS u, date_trunc('hour', ts) AS v, value AS x FROM events WHERE value > 0",
+}
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 GRAPHS = (*SHARED, *OWN)
 
@@ -66,14 +71,25 @@ def duck_sql(name: str) -> str:
 
 
 def load(spark: SparkSession, sf_dir: str, name: str, weights: str | None = None) -> BipartiteGraph:
-    """A graph of the registry. ``weights``: ``uniform``, or ``rating`` (largest quantity / 50; cust_part, supp_part)."""
+    """A graph of the registry.
+
+    ``weights``: ``uniform``, ``normal`` (0.6, 0.2), ``rating`` (largest quantity / 50; cust_part, supp_part), or
+    ``level`` (positive value / largest value; vec_dim, user_hour: edges are the positive values).
+    """
+    if weights == "level":
+        register(spark, sf_dir, ["embeddings", "events"])
+        rows = spark.sql(LEVELS[name])
+        rows = rows.crossJoin(F.broadcast(rows.agg(F.max("x").alias("top"))))
+        return BipartiteGraph.from_table(rows, "u", "v", F.col("x") / F.col("top"))
     sql = spark_sql(name)
     register(spark, sf_dir, [t for t in TABLES if t in sql.replace("(", " ").replace(")", " ").split()])
     if weights == "rating":
         sql = sql.replace("SELECT DISTINCT", "SELECT").replace(" AS v FROM", " AS v, l_quantity / 50 AS w FROM", 1)
         return BipartiteGraph.from_table(spark.sql(sql), "u", "v", "w")
     edges = spark.sql(sql)
-    return BipartiteGraph(edges if weights is None else edges.withColumn("pr", probability.uniform()))
+    if weights is None:
+        return BipartiteGraph(edges)
+    return BipartiteGraph(edges.withColumn("pr", probability.normal(0.6, 0.2) if weights == "normal" else probability.uniform()))
 
 
 def duck_edges(name: str, weights: str | None = None) -> str:

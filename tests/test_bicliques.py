@@ -189,3 +189,13 @@ def test_streams_hold_no_window_back(spark, name):
     got = sorted(tuple(r) for r in queries()[name](spark, data).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss")).collect())
     want = con.execute(f"SELECT * REPLACE (strftime(window_start, '%Y-%m-%d %H:%M:%S') AS window_start) FROM ({oracle_sql()[name]})").fetchall()
     assert got == sorted(want) and got[-1][0] >= "2024-01-25"
+
+
+@pytest.mark.parametrize("name, weights", [("vec_dim", "level"), ("user_hour", "level"), ("user_prop", "normal")])
+def test_weights_by_level_and_normal(spark, name, weights):
+    from bipartia.sources.registry import load
+
+    e = load(spark, "/root/testdata/sf0.001", name, weights).edges
+    least, top, mean, n, m = e.agg(F.min("pr"), F.max("pr"), F.mean("pr"), F.count("*"), F.count_distinct("u", "v")).first()
+    assert n == m > 0 and 0 < least < top <= 1
+    assert top == 1 if weights == "level" else abs(mean - 0.6) < 0.05
