@@ -6,6 +6,8 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -40,23 +42,46 @@ def shared_dir(spark: SparkSession) -> str:
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not named:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="bipartia-")
         sc.setCheckpointDir(named)
     return named.rstrip("/")
 
 
-def cut(df: DataFrame, label: str = "t") -> DataFrame:
-    """Write ``df`` to a Parquet table in the shared folder and read it back.
+def scratch_path(spark: SparkSession, label: str) -> str:
+    """A new path in this application's part of the shared folder."""
+    return f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/{label}-{uuid.uuid4().hex}"
+
+
+def cut(df: DataFrame, label: str = "t", folder: str | None = None) -> DataFrame:
+    """Write ``df`` to a Parquet table in the shared folder (below ``folder`` if given) and read it back.
 
     Cuts the lineage: a lost executor costs its running tasks only, and what was measured on a table (counts, prefix
     sums) holds for the rows that are read later, even where the plan above would give another order on a rerun.
     """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/{label}-{uuid.uuid4().hex}"
+    path = f"{folder}/{label}-{uuid.uuid4().hex}" if folder else scratch_path(spark, label)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def delete(spark: SparkSession, path: str) -> None:
+    """Delete a folder of any file system that Spark knows."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+@contextmanager
+def workspace(spark: SparkSession, label: str) -> Iterator[Callable[[DataFrame, str], DataFrame]]:
+    """A :func:`cut` whose tables are deleted when the block ends; what the block returns must be stored elsewhere."""
+    folder = scratch_path(spark, label)
+    try:
+        yield lambda df, name="t": cut(df, name, folder)
+    finally:
+        delete(spark, folder)
+
+
 def frame_of(**columns: list):
     """A pandas frame whose columns hold Python values as they are, lists and empty columns included."""
     import pandas as pd
@@ -66,8 +91,7 @@ def frame_of(**columns: list):
 
 def drop_scratch(spark: SparkSession) -> None:
     """Delete the tables that :func:`cut` wrote for this application; results read from them must be stored before."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")
-    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    delete(spark, f"{shared_dir(spark)}/{spark.sparkContext.applicationId}")
 
 
 def ship_package(spark: SparkSession) -> None:
