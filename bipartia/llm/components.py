@@ -2,19 +2,21 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bipartia.session import cut
+from bipartia.session import cut as stored
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, cut: Callable[[DataFrame, str], DataFrame] = stored) -> DataFrame:
     """``v, root``: the smallest vertex of each vertex's component, for every vertex of ``edges (a, b)``.
 
     Rounds of contraction: every vertex points to its smallest neighbour if that is smaller, the pointers are followed
     by doubling, edges are relabelled, and loops and repetitions dropped. At least half of a component's vertices go
     in each round, so rounds grow with the logarithm of the largest component. Nothing but counts reaches the driver.
-    Nulls are ignored; an empty edge list has no components.
+    Nulls are ignored; an empty edge list has no components. ``cut`` stores the tables of the rounds.
     """
     edges = edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a is not null and b is not null")
     edges = cut(edges.where("a <> b").distinct(), "edges")

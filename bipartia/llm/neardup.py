@@ -7,7 +7,7 @@ those that cannot reach the threshold; full shingle sets confirm the rest.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -15,13 +15,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bipartia.llm.components import components
-from bipartia.session import cut, ship_package
+from bipartia.llm.idfilter import among
+from bipartia.session import cut, ship_package, workspace
 
 BUCKETS, MANTISSA = 256, 10
 BAND = 5
 BANDS = BUCKETS // BAND
-#: Rows of one group that are compared with each other inside a task.
-BLOCK = 256
+#: Rows of one group that are compared with each other inside a task, and the shingles that they have, on average.
+BLOCK, BLOCK_SHINGLES = 1024, 1 << 20
+#: Sets of up to so many shingles are folded to 16 bits a shingle, larger ones to 32.
+NARROW = 4096
 SIGMAS = 6.0
 CACHE_WORDS = 500_000
 
@@ -219,7 +222,8 @@ def estimated(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
             keep = plausible(x, y, b.column(3).to_numpy(), b.column(5).to_numpy(), percent)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["a", "b"]).filter(pa.array(keep))
 
-    own = classes.select("rep", "regs", "n")
+    named = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
+    own = among(classes.select("rep", "regs", "n"), "rep", named)
     left = own.toDF("a", "regs_a", "n_a")
     right = own.toDF("b", "regs_b", "n_b")
     sized = pairs.join(left, "a").join(right, "b").where(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)")
@@ -263,6 +267,52 @@ def promising(rows: list[dict], percent: int) -> list[int]:
     return np.flatnonzero(hit).tolist()
 
 
+def folded(shingles: np.ndarray) -> bytes:
+    """The low bits of each shingle of a set: 16 in sets of up to ``NARROW`` shingles, else 32."""
+    return shingles.astype("<u2" if len(shingles) <= NARROW else "<u4").tobytes()
+
+
+def folded_sets(sets: DataFrame) -> DataFrame:
+    """``rep, m, folded`` of ``sets (doc_id, shingles)``: how many shingles a set has, and their low bits."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            own = [x.values.to_numpy().view(np.uint64) for x in b.column(1)]
+            cols = [b.column(0), pa.array([len(x) for x in own], pa.int64()), pa.array([folded(x) for x in own], pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, names=["rep", "m", "folded"])
+
+    return sets.select("doc_id", "shingles").mapInArrow(run, "rep long, m long, folded binary")
+
+
+def reaching(rows: list[dict], percent: int) -> list[int]:
+    """Members of a block that may link to one of another component, by an upper bound of their intersections.
+
+    The bound counts shingles of one set whose low bits occur in the other: never less than what both share, and more
+    by chance matches alone, so no link is lost and hardly a pair below the threshold passes.
+    """
+    root, n = (np.array([r[c] for r in rows], np.int64) for c in ("root", "m"))
+    narrow, outside = n <= NARROW, np.array([r["outside"] for r in rows], bool)
+    sets = [np.frombuffer(r["folded"], "<u2" if small else "<u4").astype(np.uint32) for r, small in zip(rows, narrow)]
+    hit = np.zeros(len(rows), bool)
+    for small in (True, False):
+        others = np.flatnonzero(~outside & (narrow == small))
+        if not len(others):
+            continue
+        flat = np.concatenate([sets[j] for j in others])
+        starts = np.cumsum([0] + [len(sets[j]) for j in others[:-1]])
+        for i in np.flatnonzero(outside):
+            fits = (root[others] != root[i]) & (100 * np.minimum(n[others], n[i]) >= percent * np.maximum(n[others], n[i]))
+            if fits.any():
+                mask = np.uint32((1 << (16 if small or narrow[i] else 22)) - 1)
+                seen = np.zeros(int(mask) + 1, bool)
+                seen[sets[i] & mask] = True
+                shared = np.add.reduceat(seen[flat & mask].astype(np.int64), starts)
+                ok = others[fits & (100 * shared >= percent * (n[others] + n[i] - shared))]
+                hit[ok] = True
+                hit[i] |= len(ok) > 0
+    return np.flatnonzero(hit).tolist()
+
+
 def group_links(rows: list[dict], percent: int) -> list[tuple[int, int]]:
     """Links that join components inside one block of a group, confirmed on full sets.
 
@@ -302,13 +352,29 @@ def group_links(rows: list[dict], percent: int) -> list[tuple[int, int]]:
     return links
 
 
-def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def sifted(blocks: DataFrame, keep: Callable[[list[dict], int], list[int]], percent: int) -> DataFrame:
+    """``block, rep, root, outside`` of the members that ``keep`` picks from ``blocks (block, rows)``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for block, rows in zip(b.column(0).to_pylist(), b.column(1)):
+                own = rows.as_py()
+                out += [(block, own[k]["rep"], own[k]["root"], own[k]["outside"]) for k in keep(own, percent)]
+            cols = zip((pa.int64(), pa.int64(), pa.int64(), pa.bool_()), zip(*out) if out else ((),) * 4)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for k, c in cols], names=["block", "rep", "root", "outside"])
+
+    return blocks.mapInArrow(run, "block long, rep long, root long, outside boolean")
+
+
+def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets: DataFrame, percent: int, cut: Callable[[DataFrame, str], DataFrame] = cut) -> DataFrame:
     """Links inside band groups that still hold several components.
 
-    In such a group every member outside its hub's component meets every member of another component, in blocks of
-    bounded size: ``key`` and the numbers of two blocks name a task's group. Small sketches first leave out members that
-    can't link to another component, so full sets move for the others alone. Only links leave a group, and of those no
-    more than join components.
+    Groups with the same members have the same pairs, and one of them stands for all. In a group every member outside
+    its hub's component meets every member of another component, in blocks of bounded size: ``key`` and the numbers of
+    two blocks name a task's group. Three steps move ever larger rows of ever fewer members: small sketches, folded
+    sets, and sketches with full sets, which alone confirm a link. Only links leave a group, and of those no more than
+    join components.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -317,31 +383,32 @@ def mixed_groups(members: DataFrame, roots: DataFrame, classes: DataFrame, sets:
                 links = group_links(rows.as_py(), percent)
                 yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in links], pa.int64()), pa.array([y for _, y in links], pa.int64())], names=["a", "b"])
 
-    def sift(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            out: list[tuple] = []
-            for block, rows in zip(b.column(0).to_pylist(), b.column(1)):
-                own = rows.as_py()
-                out += [(block, own[k]["rep"], own[k]["root"], own[k]["outside"]) for k in promising(own, percent)]
-            cols = zip((pa.int64(), pa.int64(), pa.int64(), pa.bool_()), zip(*out) if out else ((),) * 4)
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for k, c in cols], names=["block", "rep", "root", "outside"])
+    def grouped(rows: DataFrame, *more: str) -> DataFrame:
+        return rows.groupBy("block").agg(F.collect_list(F.struct("rep", "root", "outside", *more)).alias("rows"))
 
-    named = members.join(roots.toDF("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+    sizes = classes.groupBy("rep").agg(F.max("n").alias("n"))
+    named = members.join(roots.toDF("rep", "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep")).join(sizes, "rep")
     hub_roots = roots.toDF("hub", "hub_root")
-    named = cut(named.join(hub_roots, "hub", "left").withColumn("outside", F.col("root") != F.coalesce("hub_root", "hub")).drop("hub_root"), "members")
-    counted = named.groupBy("key").agg(F.count("*").alias("all"), F.sum(F.col("outside").cast("long")).alias("odd")).where("odd > 0")
-    blocks = counted.select("key", F.ceil(F.col("all") / BLOCK).cast("int").alias("na"), F.ceil(F.col("odd") / BLOCK).cast("int").alias("no"))
-    rows = cut(named.join(blocks, "key").withColumn("h", F.xxhash64("rep")), "mixed")
+    named = named.join(hub_roots, "hub", "left").withColumn("outside", F.col("root") != F.coalesce("hub_root", "hub"))
+    named = cut(named.select("key", "rep", "root", "n", "outside", F.xxhash64("rep").alias("h"), F.xxhash64("rep", "root").alias("g")), "members")
+    odd = F.col("outside").cast("long")
+    counted = named.groupBy("key").agg(
+        F.count("*").alias("all"), F.sum("n").alias("all_n"), F.sum(odd).alias("odd"), F.sum(odd * F.col("n")).alias("odd_n"),
+        F.bit_xor("h").alias("h"), F.bit_xor("g").alias("g"),
+    ).where("odd > 0")
+    first = counted.groupBy("all", "all_n", "odd", "odd_n", "h", "g").agg(F.min("key").alias("key"))
+    size = lambda c: F.ceil(F.greatest(F.col(c) / BLOCK, F.col(f"{c}_n") / BLOCK_SHINGLES)).cast("int")
+    blocks = first.select("key", size("all").alias("na"), size("odd").alias("no"))
+    rows = cut(named.drop("n", "g").join(blocks, "key"), "mixed")
     own = lambda c: F.pmod("h", F.col(c)).cast("int")
     every = rows.select("key", "rep", "root", F.lit(False).alias("outside"), own("na").alias("ab"), F.explode(F.sequence(F.lit(0), F.col("no") - 1)).alias("ob"))
     odd = rows.where("outside").select("key", "rep", "root", "outside", F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), own("no").alias("ob"))
-    dealt = every.unionByName(odd).withColumn("block", F.xxhash64("key", "ab", "ob"))
-    small = dealt.select("block", "rep", "root", "outside").join(small_sketches(classes), "rep")
-    small = small.groupBy("block").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "mini")).alias("rows"))
-    left = cut(small.mapInArrow(sift, "block long, rep long, root long, outside boolean"), "sifted")
-    full = left.join(classes.select("rep", "n", "regs"), "rep").join(sets.toDF("rep", "shingles"), "rep")
-    grouped = full.groupBy("block").agg(F.collect_list(F.struct("rep", "root", "n", "outside", "regs", "shingles")).alias("rows"))
-    return grouped.select("rows").mapInArrow(run, "a long, b long").distinct()
+    dealt = every.unionByName(odd).withColumn("block", F.xxhash64("key", "ab", "ob")).select("block", "rep", "root", "outside")
+    near = cut(among(classes.select("rep", "n", "regs"), "rep", rows.select("rep").distinct()), "near")
+    left = cut(sifted(grouped(dealt.join(small_sketches(near), "rep"), "n", "mini"), promising, percent), "sifted")
+    left = cut(sifted(grouped(left.join(folded_sets(sets), "rep"), "m", "folded"), reaching, percent), "sifted")
+    last = left.join(near, "rep").join(sets.toDF("rep", "shingles"), "rep")
+    return grouped(last, "n", "regs", "shingles").select("rows").mapInArrow(run, "a long, b long").distinct()
 
 
 def central_hubs(members: DataFrame) -> DataFrame:
@@ -355,6 +422,23 @@ def central_hubs(members: DataFrame) -> DataFrame:
     return members.select("key", "rep").join(hubs.select("key", (-F.col("best.m")).alias("hub")), "key")
 
 
+def class_roots(docs: DataFrame, classes: DataFrame, percent: int, width: int, cut: Callable[[DataFrame, str], DataFrame]) -> DataFrame:
+    """``v, root`` of the classes that links join to others. ``cut`` stores tables that may go when the result is stored."""
+    keys = band_keys(classes)
+    groups = cut(keys.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("a"), F.max("rep").alias("b")).where("size > 1"), "groups")
+    members = cut(keys.join(groups.where("size > 2").select("key", "size"), "key"), "members")
+    members = cut(central_hubs(members), "members")
+    stars = members.where("rep <> hub").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b"))
+    stars = cut(groups.where("size = 2").select("a", "b").unionByName(stars).distinct(), "stars")
+    pairs = cut(estimated(stars, classes, percent), "pairs")
+    named = cut(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).unionByName(members.select(F.col("rep").alias("doc_id"))).distinct(), "named")
+    sets = cut(full_sets(among(docs, "doc_id", named), width).join(named, "doc_id"), "sets")
+    links = cut(confirmed(pairs, sets, percent), "links")
+    roots = cut(components(links, cut), "roots")
+    more = cut(mixed_groups(members, roots, classes, sets, percent, cut), "links")
+    return roots if more.isEmpty() else cut(components(links.unionByName(more), cut), "roots")
+
+
 def near_duplicates(docs: DataFrame, *, percent: int = 75, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every document.
 
@@ -369,29 +453,18 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75, width: int = 5, id_co
     and it is kept. Rows that share an id are one document for linking and one row each in the result. An empty table
     gives an empty result. Other columns are ignored.
     """
-    ship_package(docs.sparkSession)
+    spark = docs.sparkSession
+    ship_package(spark)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").cast("binary").alias("text"))
-    sketched = cut(sketches(docs, width), "sketches")
-    linkable = sketched.where("n > 0 and doc_id is not null")
-    classes = linkable.groupBy("n", "lo", "hi").agg(F.min("doc_id").alias("rep"), F.min_by("regs", "doc_id").alias("regs"))
-    classes = cut(classes, "classes")
-    keys = band_keys(classes)
-    groups = cut(keys.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("a"), F.max("rep").alias("b")).where("size > 1"), "groups")
-    members = cut(keys.join(groups.where("size > 2").select("key", "size"), "key"), "members")
-    members = cut(central_hubs(members), "members")
-    stars = members.where("rep <> hub").select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b"))
-    stars = groups.where("size = 2").select("a", "b").unionByName(stars).distinct()
-    pairs = cut(estimated(stars, classes, percent), "pairs")
-    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).unionByName(members.select(F.col("rep").alias("doc_id"))).distinct()
-    sets = cut(full_sets(docs.join(named, "doc_id", "left_semi"), width), "sets")
-    links = cut(confirmed(pairs, sets, percent), "links")
-    roots = cut(components(links), "roots")
-    more = cut(mixed_groups(members, roots, classes, sets, percent), "links")
-    if not more.isEmpty():
-        roots = components(links.unionByName(more))
-    named = classes.select("n", "lo", "hi", "rep").join(roots.toDF("rep", "root"), "rep", "left")
-    named = named.select("n", "lo", "hi", F.coalesce("root", "rep").alias("component_id"))
-    out = sketched.select("doc_id", "n", "lo", "hi").join(named, ["n", "lo", "hi"], "left")
-    component = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    component = F.when(F.col("doc_id").isNotNull(), component)
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
+    with workspace(spark, "near") as keep:
+        sketched = keep(sketches(docs, width), "sketches")
+        linkable = sketched.where("n > 0 and doc_id is not null")
+        classes = keep(linkable.groupBy("n", "lo", "hi").agg(F.min("doc_id").alias("rep"), F.min_by("regs", "doc_id").alias("regs")), "classes")
+        roots = class_roots(docs, classes, percent, width, keep)
+        named = classes.select("n", "lo", "hi", "rep").join(roots.toDF("rep", "root"), "rep", "left")
+        named = named.select("n", "lo", "hi", F.coalesce("root", "rep").alias("component_id"))
+        out = sketched.select("doc_id", "n", "lo", "hi").join(named, ["n", "lo", "hi"], "left")
+        component = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
+        component = F.when(F.col("doc_id").isNotNull(), component)
+        out = out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
+        return cut(out, "near_duplicates")
