@@ -22,12 +22,13 @@ def main() -> None:
     from bipartia.plans.queries import queries
 
     known, took = queries(), {}
-    known["count_user_type_20_2"](spark, sf_dir).collect()  # starts workers and compiles
+    known["participation_u"](spark, sf_dir).collect()  # starts workers and compiles
     for name in HEADLINE:
         began = time.time()
         known[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
         took[name] = round(time.time() - began, 3)
-    print(json.dumps({"metric": "headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1]}))
+    told = {"metric": "headline queries", "value": round(sum(took.values()), 3), "unit": "sec"}
+    print(json.dumps(told | {"queries": took, "sf": sf_dir.rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":

@@ -64,14 +64,20 @@ class BipartiteGraph:
         return BipartiteGraph(self.edges.where(h % 100 < percent))
 
 
-def dictionary(keys: DataFrame) -> DataFrame:
-    """``id, key``: distinct keys numbered from 0 in order, by row numbers inside ranges and running range counts."""
+def numbered(rows: DataFrame, order: list[str], name: str) -> DataFrame:
+    """``rows`` with a number from 0 in the order of some columns, by row numbers inside ranges and running range counts."""
     from pyspark.sql import Window
 
     from bipartia.session import cut
 
-    d = cut(keys.distinct().repartitionByRange("key").withColumn("part", F.spark_partition_id()), "dict")
-    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    counts = d.groupBy("part").agg(F.count("*").alias("n")).withColumn("before", F.coalesce(F.sum("n").over(before), F.lit(0)))
-    rank = F.row_number().over(Window.partitionBy("part").orderBy("key"))
-    return d.withColumn("r", rank).join(F.broadcast(counts.select("part", "before")), "part").select((F.col("before") + F.col("r") - 1).alias("id"), "key")
+    d = cut(rows.repartitionByRange(*order).withColumn("__part", F.spark_partition_id()), "dict")
+    before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each range
+    counts = d.groupBy("__part").agg(F.count("*").alias("n")).select("__part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("__before"))
+    rank = F.row_number().over(Window.partitionBy("__part").orderBy(*order))
+    out = d.withColumn("__r", rank).join(F.broadcast(counts), "__part")
+    return out.withColumn(name, F.col("__before") + F.col("__r") - 1).drop("__part", "__r", "__before")
+
+
+def dictionary(keys: DataFrame) -> DataFrame:
+    """``id, key``: distinct keys numbered from 0 in order."""
+    return numbered(keys.distinct(), ["key"], "id").select("id", "key")

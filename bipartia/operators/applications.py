@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bipartia.functions.combinatorics import COUNT, binomial_table
+from bipartia.functions.combinatorics import COUNT, choose
 from bipartia.model import BipartiteGraph
 from bipartia.operators.baselines import wedge_butterfly
 from bipartia.operators.layer import cliques, layer_walk
@@ -19,7 +19,7 @@ def participation(g: BipartiteGraph, p: int, q: int, side: str = "u") -> DataFra
     own, other = (p, q) if side == "u" else (q, p)
     rows = cut(cliques(h, own, other).select("clique", F.size("shared").cast("long").alias("size")), "cliques")
     top = rows.agg(F.max("size")).first()[0] or other
-    each = rows.join(F.broadcast(binomial_table(g.edges.sparkSession, other, top)), "size")
+    each = rows.withColumn("c", choose(F.col("size"), other, top))
     return each.select(F.explode("clique").alias("id"), "c").groupBy("id").agg(F.sum("c").cast(COUNT).alias("n"))
 
 
@@ -27,8 +27,7 @@ def edge_participation(g: BipartiteGraph, p: int, q: int) -> DataFrame:
     """``u, v, n``: how many (p, q)-bicliques hold each edge."""
     rows = cut(cliques(reduce_graph(g.backbone(), p, q), p, q).withColumn("size", F.size("shared").cast("long")), "cliques")
     top = rows.agg(F.max("size")).first()[0] or q
-    table = binomial_table(g.edges.sparkSession, q - 1, max(top - 1, q - 1)).select((F.col("size") + 1).alias("size"), "c")
-    each = rows.join(F.broadcast(table), "size").select(F.explode("clique").alias("u"), "shared", "c")
+    each = rows.withColumn("c", choose(F.col("size") - 1, q - 1, top - 1)).select(F.explode("clique").alias("u"), "shared", "c")
     return each.select("u", F.explode("shared").alias("v"), "c").groupBy("u", "v").agg(F.sum("c").cast(COUNT).alias("n"))
 
 
@@ -64,7 +63,7 @@ def cohesive_groups(g: BipartiteGraph, p: int = 3, q: int = 3, side: str = "u")
     own, other = (p, q) if side == "u" else (q, p)
     rows = cut(cliques(h, own, other).select("clique", F.size("shared").cast("long").alias("size")), "cliques")
     top = rows.agg(F.max("size")).first()[0] or other
-    each = rows.join(F.broadcast(binomial_table(g.edges.sparkSession, other, top)), "size")
+    each = rows.withColumn("c", choose(F.col("size"), other, top))
     return each.select(F.explode("clique").alias("a"), "clique", "c").select("a", F.explode("clique").alias("b"), "c").where("a < b").groupBy("a", "b").agg(F.sum("c").cast(COUNT).alias("n"))
 
 

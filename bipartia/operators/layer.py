@@ -113,12 +113,12 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
     return _states(pairs.withColumn("ra", F.col("rb")), p, q, split, count)
 
 
-def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "root", limit: int | None = None, exact_cost: bool = False) -> DataFrame:
+def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "root", limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
     """Counts (``n``) or lists (``left, right`` sorted arrays) all (p, q)-bicliques.
 
     ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. ``split``: a task's
     group is a root of the two-hop graph, or an edge of it (``edge``) where roots are heavy. Listing with ``limit``
-    stops before subsets of common neighbours are made.
+    stops before subsets of common neighbours are made. ``wide`` counts in text, for counts beyond 38 digits.
     """
     if p < 1 or q < 1:
         raise ValueError("p and q are 1 at least")
@@ -131,7 +131,7 @@ def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer:
     own, other = (p, q) if anchor == "u" else (q, p)
     found = cliques(g.side(anchor), own, other, order=order, engine=engine, split=split, count=mode == "count")
     if mode == "count":
-        return binomial_sum(cut(found, "sizes"), other)
+        return binomial_sum(cut(found, "sizes"), other, wide=wide)
     found = found if limit is None else found.limit(limit)
     names = [f"__s{k}" for k in range(other)]
     out = subsets(found, "shared", other, names)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
@@ -29,26 +29,25 @@ def rank_vertices(g: BipartiteGraph, side: str = "u", by: str = "degree", *, tau
 def core_numbers(g: BipartiteGraph) -> DataFrame:
     """``side, id, core``: the largest k such that a subgraph with all degrees at least k has the vertex.
 
-    Peels for k = 1, 2, ...; the driver sees counts only. ``id`` keeps its type if both layers have the same, else text.
+    Every vertex starts at its degree and takes, round by round, the largest h such that h of its neighbours stand at h
+    or more, until nothing moves: that is the core number. A round is one join and one count of values on each layer,
+    whatever the depth of the cores. The driver sees whether a value moved. ``id`` keeps its type if both layers have
+    the same, else it is text.
     """
     same = dict(g.edges.dtypes)["u"] == dict(g.edges.dtypes)["v"]
-    e = cut(g.edges.select("u", "v"), "core")
-    out, k = None, 1
-    while not e.isEmpty():
-        while True:
-            low_u = e.groupBy("u").count().where(F.col("count") < k).select("u")
-            low_v = e.groupBy("v").count().where(F.col("count") < k).select("v")
-            kept = cut(e.join(low_u, "u", "left_anti").join(low_v, "v", "left_anti"), "core")
-            if kept.count() == e.count():
-                break
-            e = kept
-        ids = [e.select(F.lit(s).alias("side"), (F.col(s) if same else F.col(s).cast("string")).alias("id")).distinct() for s in ("u", "v")]
-        level = ids[0].unionByName(ids[1]).withColumn("core", F.lit(k))
-        out = level if out is None else out.unionByName(level)
-        k += 1
-    if out is None:
-        out = g.edges.select(F.lit("u").alias("side"), F.col("u").alias("id"), F.lit(0).alias("core")).limit(0)
-    return out.groupBy("side", "id").agg(F.max("core").alias("core"))
+    e = cut(g.edges.select(*(F.col(c) if same else F.col(c).cast("string") for c in ("u", "v"))).toDF("u", "v"), "core")
+    arcs = e.select(F.lit("u").alias("side"), F.col("u").alias("id"), F.lit("v").alias("to"), F.col("v").alias("near"))
+    arcs = arcs.unionByName(e.select(F.lit("v").alias("side"), F.col("v").alias("id"), F.lit("u").alias("to"), F.col("u").alias("near")))
+    now = cut(arcs.groupBy("side", "id").agg(F.count("*").alias("core")), "core")
+    above = Window.partitionBy("side", "id").orderBy(F.desc("near_core")).rowsBetween(Window.unboundedPreceding, 0)
+    while True:
+        near = now.select(F.col("side").alias("to"), F.col("id").alias("near"), F.col("core").alias("near_core"))
+        held = arcs.join(near, ["to", "near"]).groupBy("side", "id", "near_core").agg(F.count("*").alias("n"))
+        level = held.withColumn("h", F.least("near_core", F.sum("n").over(above))).groupBy("side", "id").agg(F.max("h").alias("h"))
+        moved = cut(now.join(level, ["side", "id"]).select("side", "id", F.least("core", "h").alias("core"), (F.col("h") < F.col("core")).alias("moved")), "core")
+        now = moved.drop("moved")
+        if moved.where("moved").isEmpty():
+            return now
 
 
 def orient(pairs: DataFrame, rank: DataFrame) -> DataFrame:

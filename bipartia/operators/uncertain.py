@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from bipartia.functions.combinatorics import COUNT
 from bipartia.model import BipartiteGraph
 from bipartia.operators.cost import choose_layer
+from bipartia.operators.layer import layer_walk
 from bipartia.operators.order import rank_vertices
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut, frame_of, ship_package
@@ -172,9 +173,15 @@ def prob_prune(g: BipartiteGraph, p: int, q: int, t: float, mode: str = "count",
 
 
 def prob_verify(g: BipartiteGraph, p: int, q: int, t: float, mode: str = "count", *, layer: str = "auto", reduce: bool = True) -> DataFrame:
-    """The baseline: weak edges go, the backbone is walked in full, probabilities are tested at the end."""
+    """The baseline: weak edges go, the backbone is listed in full, each biclique's product of edges is tested last."""
     _checked(g, t)
-    return _walk(g, p, q, t, mode, frozenset(), layer, reduce)
+    e = cut(g.edges.where(F.col("pr") >= t), "strong")
+    listed = layer_walk(BipartiteGraph(e), p, q, "list", layer=layer, reduce=reduce)
+    cells = listed.select("left", "right", F.posexplode("left").alias("i", "u")).select("left", "right", "i", "u", F.posexplode("right").alias("j", "v"))
+    known = cells.join(e, ["u", "v"]).groupBy("left", "right").agg(F.array_sort(F.collect_list(F.struct("i", "j", "pr"))).alias("cells"))  # p * q of them
+    prob = F.aggregate("cells", F.lit(1.0), lambda acc, c: acc * c["pr"])
+    likely = known.select("left", "right", prob.alias("prob")).where(F.col("prob") >= t)
+    return likely.agg(F.count("*").cast(COUNT).alias("n")) if mode == "count" else likely
 
 
 def expected_count(g: BipartiteGraph, p: int, q: int, *, layer: str = "auto") -> DataFrame:

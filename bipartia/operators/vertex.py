@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import COUNT, binomial_sum, subsets
-from bipartia.model import BipartiteGraph
+from bipartia.model import BipartiteGraph, numbered
 from bipartia.operators.order import core_numbers
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut
@@ -26,12 +26,12 @@ def _numbered(g: BipartiteGraph, order: str, seed: str) -> tuple[DataFrame, Data
         both = both.join(core, ["side", "id"], "left").withColumn("r", -F.coalesce("core", F.lit(0)))
     else:
         both = both.withColumn("r", -F.col("deg"))
-    both = cut(both.withColumn("k", F.row_number().over(Window.orderBy("r", "side", "id"))), "ranks")  # of vertices, not edges
+    both = cut(numbered(both, ["r", "side", "id"], "k"), "ranks")
     u, v = (both.where(F.col("side") == c).select(F.col("k").alias(n), "id") for c, n in (("u", "x"), ("v", "y")))
     known = e.select(F.col("u").cast("string").alias("su"), F.col("v").cast("string").alias("sv"))
-    numbered = known.join(u.toDF("x", "su"), "su").join(v.toDF("y", "sv"), "sv").select("x", "y")
+    ranked = known.join(u.toDF("x", "su"), "su").join(v.toDF("y", "sv"), "sv").select("x", "y")
     back = [e.select(c).distinct().withColumn("s", F.col(c).cast("string")).join(d.toDF(n, "s"), "s").select(n, c) for c, n, d in (("u", "x", u), ("v", "y", v))]
-    return numbered, back[0], back[1]
+    return ranked, back[0], back[1]
 
 
 def _neighbours(e: DataFrame, p: int, q: int, prune: frozenset[str]) -> DataFrame:
@@ -42,7 +42,7 @@ def _neighbours(e: DataFrame, p: int, q: int, prune: frozenset[str]) -> DataFram
         w = e.toDF(*(("k", "m") if one == "x" else ("m", "k"))).join(e.toDF(*(("o", "m") if one == "x" else ("m", "o"))), "m").where("k < o")
         near = w.groupBy("k", "o").agg(F.count("*").alias("n")).where(F.col("n") >= (tau if "two_hop" in prune else 1))
         along = near.groupBy("k").agg(F.sort_array(F.collect_list("o")).alias("along"))
-        parts.append(across.join(along, "k", "left").select("k", "across", F.coalesce("along", F.array().cast("array<int>")).alias("along")))
+        parts.append(across.join(along, "k", "left").select("k", "across", F.coalesce("along", F.array().cast("array<bigint>")).alias("along")))
     return parts[0].unionByName(parts[1])
 
 
@@ -62,7 +62,7 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
     e = cut(e, "edges")
     near = cut(_neighbours(e, p, q, prune), "near")
     is_left = e.select(F.col("x").alias("k")).distinct().withColumn("isl", F.lit(True))
-    empty = F.array().cast("array<int>")
+    empty = F.array().cast("array<bigint>")
     seeds = near.join(is_left, "k", "left").withColumn("isl", F.coalesce("isl", F.lit(False)))
     later = lambda c: F.filter(c, lambda z: z > F.col("k"))
     state = seeds.select(
