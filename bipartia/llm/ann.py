@@ -185,7 +185,8 @@ def nearest(vectors: DataFrame, queries: DataFrame, *, k: int = 5, id_col: str =
     best of their vectors. Fewer than ``k`` candidates are all returned. Without vectors the result is empty.
 
     The upper tree is fitted to at most ``SAMPLE_PER_LEAF`` rows a leaf. Every vector is indexed. Leaves that many
-    queries visit are searched by blocks of queries.
+    queries visit are searched by blocks of queries, and leaves of more than four times ``leaf_rows`` in parts by hash, so
+    no task's group grows with the table.
     """
     spark = vectors.sparkSession
     ship_package(spark)
@@ -232,15 +233,19 @@ def nearest(vectors: DataFrame, queries: DataFrame, *, k: int = 5, id_col: str =
     def searched(ask: DataFrame) -> DataFrame:
         counts = ask.groupBy("leaf").agg(F.ceil(F.count("*") / QUERY_BLOCK).cast("int").alias("blocks"))
         counts = cut(counts, "blocks")  # a row per leaf, at most MAX_LEAVES or so
-        dealt = routed.join(F.broadcast(counts), "leaf").select("leaf", "vec_id", "v", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
-        again = F.broadcast(counts.toDF("leaf", "n"))
-        asks = ask.join(again, "leaf").select("leaf", "vec_id", "v", "bound", F.pmod(F.xxhash64("vec_id"), F.col("n")).cast("int").alias("block"))
-        return dealt.groupBy("leaf", "block").cogroup(asks.groupBy("leaf", "block")).applyInPandas(in_leaf, shape)
+        held = F.broadcast(counts.join(parts, "leaf"))
+        dealt = routed.join(held, "leaf").withColumn("part", F.pmod(F.xxhash64("vec_id"), F.col("parts")).cast("int"))
+        dealt = dealt.select("leaf", "part", "vec_id", "v", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
+        asks = ask.join(held, "leaf").withColumn("block", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
+        asks = asks.select("leaf", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "vec_id", "v", "bound", "block")
+        keys = "leaf", "part", "block"
+        return dealt.groupBy(*keys).cogroup(asks.groupBy(*keys)).applyInPandas(in_leaf, shape)
 
     routed = cut(data.mapInPandas(route, "vec_id long, v array<double>, leaf int"), "routed")
+    parts = cut(routed.groupBy("leaf").agg(F.ceil(F.count("*") / (4 * leaf_rows)).cast("int").alias("parts")), "parts")
     home = cut(asked.mapInPandas(route, "vec_id long, v array<double>, leaf int").withColumn("bound", F.lit(float("-inf"))), "home")
     first = cut(searched(home), "found")
-    full = first.groupBy("query_id").agg(F.count("*").alias("n"), F.min("score").alias("s"))
+    full = first.groupBy("query_id").agg(F.count("*").alias("n"), F.try_element_at(F.sort_array(F.collect_list("score"), False), F.lit(k)).alias("s"))
     bounded = home.drop("bound").join(full, home["vec_id"] == full["query_id"], "left").select("vec_id", "v", "leaf", F.when(F.col("n") >= k, F.col("s")).otherwise(F.lit(float("-inf"))).alias("bound"))
     rest = cut(bounded.mapInPandas(open_leaves, "vec_id long, v array<double>, bound double, leaf int"), "open")
     every = first.unionByName(searched(rest)).groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))

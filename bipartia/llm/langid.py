@@ -15,7 +15,8 @@ from bipartia.session import ship_package
 #: Documents of one language that a model is fitted to, at most about so many, taken in order of a hash.
 SAMPLE_DOCS = 300
 ROUNDS = 3
-LONGEST = 8
+#: Words of more characters are fitted in logarithms, as their probabilities can underflow.
+LONG_WORD = 40
 START = "▁"
 CACHE_WORDS = 300_000
 UNKNOWN = "und"
@@ -25,12 +26,12 @@ _BASE = np.uint64(0x100000001B3)
 
 
 def vocabulary(path: str) -> list[str]:
-    """Lower-case pieces of letters of a public vocabulary file, at most ``LONGEST`` characters and a word start."""
+    """Lower-case pieces of letters of a public vocabulary file, with or without a word start."""
     import sentencepiece
 
     model = sentencepiece.SentencePieceProcessor(model_file=path)
     named = {model.id_to_piece(i) for i in range(model.get_piece_size())}
-    return sorted(p for p in named if len(p) <= LONGEST + 1 and p == p.lower() and (p == START or p.removeprefix(START).isalpha()))
+    return sorted(p for p in named if p == p.lower() and (p == START or p.removeprefix(START).isalpha()))
 
 
 class Segments:
@@ -93,9 +94,9 @@ def forward(found: dict[int, np.ndarray], table: np.ndarray, length: int) -> tup
         for size, ids in found.items():
             if size <= end:
                 s = s + sums[end - size] * table[ids[:, end - size]]
-        if length > 40:  # else it can't underflow
+        if length > LONG_WORD:
             total += np.log(s)
-            for k in range(max(0, end - LONGEST), end):
+            for k in range(max(0, end - max(found)), end):
                 sums[k] = sums[k] / s
             s = np.ones_like(s)
         sums.append(s)
@@ -108,10 +109,13 @@ def fit(words: list[str], counts: np.ndarray, pieces: list[str], rounds: int = R
     n, langs = seg.n, counts.shape[1]
     table = np.full((n + 2, langs), 1.0 / (n + 1))
     table[n] = 0.0
-    groups = [(part, seg.find(seg.codes(own)), len(own[0])) for part, own in by_length(words) if len(own[0]) <= 40]
+    groups = [(part, seg.find(seg.codes(own)), len(own[0])) for part, own in by_length(words)]
     for _ in range(rounds):
         expected = np.full((n + 2, langs), 0.05)
         for part, found, length in groups:
+            if length > LONG_WORD:
+                add_long(expected, found, table, length, counts[part])
+                continue
             sums, _ = forward(found, table, length)
             back: list[np.ndarray] = [np.ones_like(sums[0])] * (length + 1)
             for start in range(length - 1, -1, -1):
@@ -131,6 +135,28 @@ def fit(words: list[str], counts: np.ndarray, pieces: list[str], rounds: int = R
     return table
 
 
+def add_long(expected: np.ndarray, found: dict[int, np.ndarray], table: np.ndarray, length: int, counts: np.ndarray) -> None:
+    """Adds the expected pieces of long words of one length, by forward and backward sums in logarithms."""
+    with np.errstate(divide="ignore"):
+        logs = np.log(table)
+    n, langs = counts.shape
+    ahead, back = (np.full((length + 1, n, langs), -np.inf) for _ in range(2))
+    ahead[0] = back[length] = 0.0
+    for end in range(1, length + 1):
+        for size, ids in found.items():
+            if size <= end:
+                ahead[end] = np.logaddexp(ahead[end], ahead[end - size] + logs[ids[:, end - size]])
+    for start in range(length - 1, -1, -1):
+        for size, ids in found.items():
+            if start + size <= length:
+                back[start] = np.logaddexp(back[start], logs[ids[:, start]] + back[start + size])
+    for size, ids in found.items():
+        for start in range(length - size + 1):
+            gain = np.exp(ahead[start] + logs[ids[:, start]] + back[start + size] - ahead[length]) * counts
+            for k in range(langs):
+                expected[:, k] += np.bincount(ids[:, start], gain[:, k], len(expected))
+
+
 def letters(word: str) -> str:
     low = word.lower()
     return low if low.isalpha() else "".join(c for c in low if c.isalpha())

@@ -12,9 +12,6 @@ CAP = 3
 SALTS = 64
 WORDS = r"[^\x20\x09-\x0D]+"
 
-_OWN = ("__key", "__size", "__salt", "__before", "__rank", "__s", "__target", "__offset", "__copies")
-
-
 def word_count(text: Column) -> Column:
     """Words between ASCII white space; 0 for null."""
     return F.coalesce(F.regexp_count(text, F.lit(WORDS)), F.lit(0)).cast("long")
@@ -57,9 +54,6 @@ def with_copies(docs: DataFrame, *, weights: tuple[int, ...] = WEIGHTS, cap: int
     larger than a 64th of the rows of one size in one source. Equal rows may swap places. Null sources are one source,
     in last place; null texts count 0 words and get copies like others; an empty table stays empty.
     """
-    clash = set(_OWN) & set(docs.columns)
-    if clash:
-        raise ValueError(f"reserved column names: {sorted(clash)}")
     size = F.col(size_col) if size_col else word_count(F.col(text_col))
     key = F.when(F.col(source_col).isNull(), F.lit("1")).otherwise(F.concat(F.lit("0"), F.col(source_col)))
     rows = docs.withColumns({"__key": key, "__size": size, "__salt": F.coalesce(F.pmod(F.col(id_col), F.lit(SALTS)), F.lit(0)).cast("int")})
@@ -87,8 +81,13 @@ def mixed_report(docs: DataFrame, **how) -> DataFrame:
 
 def mix(docs: DataFrame, **how) -> DataFrame:
     """The mixture itself: the rows of ``docs``, each as often as it was drawn, with the columns of ``docs``."""
-    out = with_copies(docs, **how).where("__copies > 0")
-    return out.withColumn("__copies", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__copies")))).select(*docs.columns)
+    names = [f"{c}{k}" for k, c in enumerate(docs.columns)]  # no name of the operator's own is among these
+    named = {k: names[docs.columns.index(how.get(k, c))] for k, c in (("id_col", "doc_id"), ("source_col", "source"), ("text_col", "text"))}
+    if how.get("size_col"):
+        named["size_col"] = names[docs.columns.index(how["size_col"])]
+    out = with_copies(docs.toDF(*names), **how | named).where("__copies > 0")
+    drawn = out.withColumn("__copies", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__copies"))))
+    return drawn.select(*names).toDF(*docs.columns)
 
 
 ORACLE = r"""

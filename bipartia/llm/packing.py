@@ -57,11 +57,11 @@ class ChunkIds(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self.ids_of = lambda text: self.tokenizer.encode(text, add_special_tokens=False).ids
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         special = {t["content"] for t in spec.get("added_tokens", ())}
+        self.marks = re.compile("|".join(map(re.escape, sorted(special, key=len, reverse=True)))) if special else None
         if spec["model"]["type"] == "BPE" and (spec.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and not spec["pre_tokenizer"].get("add_prefix_space") and not spec.get("normalizer"):
             import tiktoken
 
@@ -69,7 +69,15 @@ class ChunkIds(dict):
             self.ids_of = tiktoken.Encoding("own", pat_str=BYTE_LEVEL_PATTERN, mergeable_ranks=byte_ranks(vocabulary), special_tokens={}).encode_ordinary
 
     def encode(self, text: str) -> bytes:
-        return array("I", self.ids_of(text)).tobytes() if sys.byteorder == "little" else b"".join(i.to_bytes(4, "little") for i in self.ids_of(text))
+        return self.packed(self.ids_of(text))
+
+    def encode_marked(self, text: str) -> bytes:
+        """A text that holds the string of an added token, which the tokenizer file gives that token's id."""
+        return self.packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
+
+    @staticmethod
+    def packed(ids: list[int]) -> bytes:
+        return array("I", ids).tobytes() if sys.byteorder == "little" else b"".join(i.to_bytes(4, "little") for i in ids)
 
     def __missing__(self, chunk: str) -> bytes:
         if len(self) >= CACHE_CHUNKS:
@@ -86,13 +94,16 @@ def token_bytes(text: str | None, path: str) -> bytes:
 
     The vocabulary's pre-tokenizer never joins a non-space character with a following space, and a space before a
     non-space character always starts a token, so texts are cut before single spaces and each chunk is encoded once.
-    Where white space stands next to white space in another way, the text is encoded as a whole.
+    Where white space stands next to white space in another way, or the text holds an added token's string, which
+    becomes that token's id as the tokenizer file has it, the text is encoded as a whole.
     """
     if not text:
         return b""
     cache = _caches.get(path)
     if cache is None:
         cache = _caches[path] = ChunkIds(path)
+    if cache.marks and cache.marks.search(text):
+        return cache.encode_marked(text)
     if not splits_at_spaces(text):
         return cache.encode(text)
     head, *rest = text.split(" ")

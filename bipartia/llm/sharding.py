@@ -73,18 +73,13 @@ def shards(docs: DataFrame, *, parts: int = SHARDS, id_col: str = "doc_id", text
     rows = rows.join(named, "g", "left").withColumn("unit", F.coalesce("own", F.pmod(F.xxhash64("g"), F.lit(CHUNKS)).cast("int")))
     salt = F.when(F.col("own").isNotNull(), F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))).otherwise(0).cast("int")
     rows = rows.select("doc_id", "size", "text_crc32", "unit", salt.alias("salt"))
-    counts = rows.groupBy("unit", "salt").agg(F.count("*").alias("n"), F.sum("size").alias("bytes")).collect()
-    weight: dict[int, int] = {}
-    for r in counts:
-        weight[r["unit"]] = weight.get(r["unit"], 0) + r["bytes"]
+    counts = cut(rows.groupBy("unit", "salt").agg(F.count("*").alias("n"), F.sum("size").alias("bytes")), "units")
+    weight = {r["unit"]: r["bytes"] for r in counts.groupBy("unit").agg(F.sum("bytes").alias("bytes")).collect()}
     units = sorted(weight, key=lambda u: (-weight[u], u))
-    shard = dict(zip(units, differencing([weight[u] for u in units], parts)))
-    used, places = [0] * parts, []
-    for r in sorted(counts, key=lambda r: (r["unit"], r["salt"])):
-        s = shard[r["unit"]]
-        places.append((r["unit"], r["salt"], s, used[s]))
-        used[s] += r["n"]
-    at = F.broadcast(spark.createDataFrame(places, "unit int, salt int, shard int, before long"))
+    shard = differencing([weight[u] for u in units], parts)
+    placed = F.broadcast(spark.createDataFrame(list(zip(units, shard)), "unit int, shard int"))
+    running = Window.partitionBy("shard").orderBy("unit", "salt").rowsBetween(Window.unboundedPreceding, -1)  # of units, not rows
+    at = counts.join(placed, "unit").select("unit", "salt", "shard", F.coalesce(F.sum("n").over(running), F.lit(0)).alias("before"))
     order = Window.partitionBy("unit", "salt").orderBy("doc_id")
     out = rows.withColumn("r", F.row_number().over(order)).join(at, ["unit", "salt"])
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", (F.col("before") + F.col("r") - 1).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))

@@ -26,7 +26,7 @@ LEAST_BYTES = 100
 #: Aimed-at bytes of an archive before compression of any kind; an archive is one task's unit of reading.
 FILE_BYTES = 24 << 20
 
-CANDIDATES = "path string, offset long, next long, record_type string, page_id long, refers_to long, payload_bytes long, payload_digest string"
+CANDIDATES = "path string, offset long, next long, record_type string, page_id long, refers_to long, payload_bytes long, payload_digest string, named_digest string"
 
 
 def with_decisions(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", least: int = LEAST_BYTES) -> DataFrame:
@@ -75,7 +75,7 @@ def write_archives(pages: DataFrame, path: str, *, file_bytes: int = FILE_BYTES,
 
 
 def candidates_of(data: bytes, base: int = 0) -> list[tuple]:
-    """(offset, successor, type, page, referred page, payload bytes, payload digest) of every look-alike of a record.
+    """(offset, successor, type, page, referred page, payload bytes, payload digest, header's digest) of every look-alike.
 
     The successor of a place whose headers don't parse, or whose record would pass the end, is -1.
     """
@@ -90,12 +90,14 @@ def candidates_of(data: bytes, base: int = 0) -> list[tuple]:
         length = head.get(b"content-length", b"")
         stop = end + 4 + int(length) if length.isdigit() and len(length) < 16 else -1
         if stop < 0 or data[stop : stop + 4] != b"\r\n\r\n":
-            out.append((at, -1, None, None, None, None, None))
+            out.append((at, -1, None, None, None, None, None, None))
             continue
         block = data[end + 4 : stop]
         payload = block.partition(b"\r\n\r\n")[2] if head.get(b"content-type", b"").startswith(b"application/http") else block
         page, refers = (re.fullmatch(rb"<urn:page:(-?\d+)>", head.get(k, b"")) for k in (b"warc-record-id", b"warc-refers-to"))
-        out.append((at, stop + 4, head.get(b"warc-type", b"").decode("utf-8", "replace"), page and int(page[1]), refers and int(refers[1]), len(payload), hashlib.sha256(payload).hexdigest()))
+        named = head.get(b"warc-payload-digest", b"").removeprefix(b"sha256:").decode("utf-8", "replace")
+        kind = head.get(b"warc-type", b"").decode("utf-8", "replace")
+        out.append((at, stop + 4, kind, page and int(page[1]), refers and int(refers[1]), len(payload), hashlib.sha256(payload).hexdigest(), named))
     return out
 
 
@@ -151,7 +153,7 @@ def read_archives(spark, path: str) -> DataFrame:
 def round_trip(pages: DataFrame, path: str | None = None) -> DataFrame:
     """Write all pages, read the archives back: ``page_id, payload_bytes, payload_digest, record_type, refers_to``.
 
-    A revisit's payload is that of the response it refers to. Null html is empty. Of records with equal payloads of at
+    A revisit's payload is that of the response whose page and digest its headers name. Null html is empty. Of records with equal payloads of at
     least 100 bytes the one with the smallest page id is the response; rows that repeat that id are responses too.
     A page with a null id is always a response. An empty table gives an empty result; other columns are ignored.
     """
@@ -161,10 +163,10 @@ def round_trip(pages: DataFrame, path: str | None = None) -> DataFrame:
     path = path or f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/warc-{uuid.uuid4().hex}"
     write_archives(pages, path)
     got = read_archives(spark, path)
-    full = got.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to")).agg(F.max("payload_bytes").alias("b"), F.max_by("payload_digest", "payload_bytes").alias("g"))
-    again = got.where("record_type = 'revisit'").select("page_id", "refers_to").join(full, "refers_to")
+    full = got.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to"), F.col("payload_digest").alias("named_digest")).agg(F.max("payload_bytes").alias("b"))
+    again = got.where("record_type = 'revisit'").select("page_id", "refers_to", "named_digest").join(full, ["refers_to", "named_digest"], "left")
     first = got.where("record_type = 'response'").select("page_id", "payload_bytes", "payload_digest", "record_type", F.lit(None).cast("long").alias("refers_to"))
-    return first.unionByName(again.select("page_id", F.col("b").alias("payload_bytes"), F.col("g").alias("payload_digest"), F.lit("revisit").alias("record_type"), "refers_to"))
+    return first.unionByName(again.select("page_id", F.col("b").alias("payload_bytes"), F.when(F.col("b").isNotNull(), F.col("named_digest")).alias("payload_digest"), F.lit("revisit").alias("record_type"), "refers_to"))
 
 
 ORACLE = r"""

@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from bipartia.llm import ann, chat, components, cotraining, langid, mixing, neardup, packing, quality_rules, sharding, warc
+from bipartia.llm.idfilter import among
 from bipartia.llm.queries import tokenizer
 
 DATA = "/root/testdata/sf0.001"
@@ -50,6 +51,20 @@ def test_forward_sums_all_segmentations():
     assert np.allclose(np.exp(logp[0]), total(word))
 
 
+def test_long_words_are_fitted_as_short_ones_are():
+    pieces, words = ["▁", "a", "b", "ab", "▁a", "ba", "abababababab"], ["▁abba", "▁" + "ab" * 15, "▁b"]
+    counts = np.array([[3.0, 1.0], [2.0, 2.0], [1.0, 4.0]])
+    usual = langid.fit(words, counts, pieces)
+    longest, langid.LONG_WORD = langid.LONG_WORD, 2
+    try:
+        logs = langid.fit(words, counts, pieces)
+    finally:
+        langid.LONG_WORD = longest
+    assert np.allclose(usual, logs)
+    assert np.isfinite(langid.fit([*words, "▁" + "ab" * 3000], np.vstack([counts, [1.0, 1.0]]), pieces)).all()
+    assert max(map(len, langid.vocabulary(tokenizer("piece_bpe_32k.model")))) > 9
+
+
 def test_language_of_odd_rows(spark, docs):
     model = langid.train(docs, F.lit(True), tokenizer("piece_bpe_32k.model"))
     got = langid.identify(odd_docs(spark, [(9, "x" * 3000, "en", "a", 1)]), model).collect()
@@ -115,6 +130,38 @@ def test_components_of_a_long_chain(spark):
     assert got == {k: 0 for k in range(301)} | {500: 500, 501: 500}
 
 
+def test_id_filter_loses_no_id(spark):
+    rows = spark.createDataFrame([(k if k % 7 else None, str(k)) for k in range(-3000, 3000)], "k long, __bucket string")
+    ids = spark.createDataFrame([(k,) for k in [None, *range(-3000, 3000, 5)]], "id long")
+    got = among(rows, "k", ids)
+    found = {r["k"] for r in got.collect()}
+    want = {k for k in range(-3000, 3000, 5) if k % 7}
+    assert got.columns == rows.columns and want <= found and len(found) < len(want) + 200
+    assert among(rows, "k", ids.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("size", (40, 5000))
+def test_folded_sets_pass_every_link(size):
+    r = np.random.default_rng(size)
+    base = r.integers(0, 2**63, size).astype(np.uint64)
+    rows, sets = [], []
+    for k in range(24):
+        own = base.copy()
+        gone = r.choice(size, size * k // 60, replace=False)
+        own[gone] = r.integers(0, 2**63, len(gone)).astype(np.uint64)
+        own = np.unique(own)
+        sets.append(own)
+        rows.append({"rep": k, "root": k, "m": len(own), "outside": k % 2 == 1, "folded": neardup.folded(own)})
+    want = set()
+    for i in range(1, 24, 2):
+        for j in range(0, 24, 2):
+            shared = len(np.intersect1d(sets[i], sets[j]))
+            if 100 * shared >= 75 * (len(sets[i]) + len(sets[j]) - shared):
+                want |= {i, j}
+    got = set(neardup.reaching(rows, 75))
+    assert want <= got and len(got) <= len(want) + 2
+
+
 # --- packing --------------------------------------------------------------------------------------------------------------
 
 
@@ -122,8 +169,7 @@ def test_tokens_are_those_of_the_tokenizer_file(docs):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(tokenizer())
-    t.encode_special_tokens = True
-    texts = ["a  b", "a   b", " a", "  a ", "a\n b", "a \n b", "a\n \nb", "a\n ", "<|endoftext|> it's", " x  y", ""] + [r["text"] for r in docs.limit(40).collect()]
+    texts = ["a  b", "a   b", " a", "  a ", "a\n b", "a \n b", "a\n \nb", "a\n ", "<|endoftext|> it's", "a <|endoftext|>", "<|endoftext|><|endoftext|>b", " x  y", ""] + [r["text"] for r in docs.limit(40).collect()]
     for x in texts:
         assert np.frombuffer(packing.token_bytes(x, tokenizer()), "<u4").tolist() == t.encode(x, add_special_tokens=False).ids
 
@@ -269,6 +315,17 @@ def test_neighbours_recall_and_ties(spark):
     assert ann.nearest(table.limit(0), asked).count() == 0
 
 
+def test_hot_leaves_are_searched_in_parts(spark):
+    rng = np.random.default_rng(5)
+    x = np.concatenate([np.ones((900, 8)) + 1e-3 * rng.standard_normal((900, 8)), rng.standard_normal((100, 8))])
+    table = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>").withColumn("leaf", F.lit("x"))
+    got = {}
+    for r in ann.nearest(table, table.where("vec_id % 100 = 0"), leaf_rows=40).collect():
+        got.setdefault(r["query_id"], []).append(r["vec_id"])
+    hit = sum(len(set(got[q]) & set(sorted((k for k in range(1000) if k != q), key=lambda k: (-ann.cosines(x[q], x[k]), k))[:5])) for q in range(0, 1000, 100))
+    assert hit >= 45
+
+
 # --- mixing, shards ---------------------------------------------------------------------------------------------------------
 
 
@@ -313,6 +370,19 @@ def test_shards(spark, docs):
     assert sharding.shards(table.limit(0)).count() == 0
 
 
+def test_shards_of_a_table_are_balanced(spark):
+    r = random.Random(3)
+    rows = [(k, f"{k} " * r.randrange(1, 60)) for k in range(600)] + [(1000 + k, "same text") for k in range(150)]
+    got = sharding.shards(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    sums, slots = {}, {}
+    for x in got:
+        sums[x["shard"]] = sums.get(x["shard"], 0) + x["size"]
+        slots.setdefault(x["shard"], []).append(x["slot"])
+    assert len(got) == 750 and max(sums.values()) - min(sums.values()) <= 64
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert len({x["shard"] for x in got if x["doc_id"] >= 1000}) == 1
+
+
 # --- archives ---------------------------------------------------------------------------------------------------------------
 
 
@@ -331,6 +401,15 @@ def test_chain_rejects_look_alikes(spark):
     assert sorted(map(tuple, got), key=str) == sorted(want, key=str)
 
 
+def test_revisits_take_the_payload_that_they_name(spark):
+    a, b = "a" * 150, "b" * 200
+    rows = [(1, "u", a), (1, "u", b), (2, "u", a), (3, "u", b), (4, "u", "c" * 150)]
+    got = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    digest = lambda x: hashlib.sha256(x.encode()).hexdigest()
+    want = [(1, 150, digest(a), "response", None), (1, 200, digest(b), "response", None), (2, 150, digest(a), "revisit", 1), (3, 200, digest(b), "revisit", 1), (4, 150, digest("c" * 150), "response", None)]
+    assert sorted(map(tuple, got), key=str) == sorted(want, key=str)
+
+
 # --- co-training ------------------------------------------------------------------------------------------------------------
 
 
