@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bipartia.model import BipartiteGraph
+from bipartia.model import BipartiteGraph, dictionary
 from bipartia.operators.twohop import two_hop_degree
 
 
@@ -31,6 +31,26 @@ def exact_two_hop_degree(g: BipartiteGraph, side: str = "u", tau: int = 1) -> Da
     return d.agg(F.count("*").alias("n"), F.coalesce(F.sum("d2"), F.lit(0)).alias("d"), F.coalesce(F.sum(F.col("d2") * F.col("d2")), F.lit(0)).alias("s")).select(F.lit(side).alias("layer"), "n", "d", (F.col("n") * F.col("s") - F.col("d") * F.col("d")).alias("variance"))
 
 
+def estimate_with_replacement(g: BipartiteGraph, side: str = "u", tau: int = 1, r: int = 100, delta: float = 0.1, seed: str = "") -> DataFrame:
+    """``layer, n, r, d_hat, low, high``: the mean of ``r`` independent draws n * d, and Chebyshev's interval at 1 - ``delta``.
+
+    A draw takes the vertex whose number is the draw's hash modulo n, so draws repeat vertices and are alike on every
+    run. The interval takes the draws' own variance over ``r``.
+    """
+    ids = dictionary(g.side(side).edges.select(F.col("u").alias("key"))).select(F.col("id").alias("at"), F.col("key").alias("id"))
+    n = ids.count()
+    h = F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(seed), F.col("k").cast("string"))), 1, 15), 16, 10).cast("long")
+    drawn = g.edges.sparkSession.range(r).toDF("k").withColumn("at", h % max(n, 1)).join(ids, "at")
+    d = two_hop_degree(g, side, tau, drawn.select("id"))
+    y = drawn.join(d, "id").select((F.col("d2") * n).cast("double").alias("y"))
+    told = y.agg(F.coalesce(F.avg("y"), F.lit(0.0)).alias("d_hat"), F.coalesce(F.var_samp("y"), F.lit(0.0)).alias("s"))
+    half = F.sqrt(F.col("s") / (r * delta))
+    return told.select(
+        F.lit(side).alias("layer"), F.lit(n).cast("long").alias("n"), F.lit(r).cast("long").alias("r"), F.round("d_hat", 6).alias("d_hat"),
+        F.round(F.greatest(F.lit(0.0), F.col("d_hat") - half), 6).alias("low"), F.round(F.col("d_hat") + half, 6).alias("high"),
+    )
+
+
 def runs_needed(n: int, d: int, squares: int, epsilon: float, delta: float, form: str = "exact") -> int:
     """Draws whose mean is within ``epsilon`` of D, relatively, with a chance of 1 - ``delta`` (Chebyshev).
 

@@ -8,11 +8,12 @@ from bipartia.model import BipartiteGraph
 from bipartia.session import cut
 
 
-def ab_core(g: BipartiteGraph, alpha: int, beta: int, max_rounds: int | None = None) -> tuple[BipartiteGraph, int]:
+def ab_core(g: BipartiteGraph, alpha: int, beta: int, max_rounds: int | None = None, least_gain: float = 0.0) -> tuple[BipartiteGraph, int]:
     """The largest subgraph with left degrees of ``alpha`` and right degrees of ``beta`` at least, and the rounds taken.
 
-    Each round drops edges at vertices below their bound and is stored, so lineage doesn't grow. After ``max_rounds``
-    the graph may be larger than the core, which loses no biclique.
+    Each round drops edges at vertices below their bound and is stored, so lineage doesn't grow. After ``max_rounds``,
+    or a round that drops less than ``least_gain`` of the edges, the graph may be larger than the core, which loses no
+    biclique.
     """
     if alpha < 1 or beta < 1:
         raise ValueError("degree bounds are 1 at least")
@@ -27,10 +28,16 @@ def ab_core(g: BipartiteGraph, alpha: int, beta: int, max_rounds: int | None = N
         left = kept.count()
         if left == n:
             break
+        small = n - left < least_gain * n
         e, n, rounds = kept, left, rounds + 1
+        if small:
+            break
     return BipartiteGraph(e), rounds
 
 
-def reduce_graph(g: BipartiteGraph, p: int, q: int) -> BipartiteGraph:
-    """What (p, q)-bicliques can use: left vertices with q neighbours, right ones with p."""
-    return ab_core(g, q, p)[0]
+def reduce_graph(g: BipartiteGraph, p: int, q: int, least_gain: float = 0.05) -> BipartiteGraph:
+    """What (p, q)-bicliques can use: left vertices with q neighbours, right ones with p.
+
+    Rounds end when one drops less than a share of the edges; what is left holds the core, so no biclique is lost.
+    """
+    return ab_core(g, q, p, least_gain=least_gain)[0]

@@ -89,12 +89,24 @@ _add("adjacency_u", lambda s, d: load(s, d, "user_type").adjacency("u").select("
 _pairs = "SELECT a.{o} AS a, b.{o} AS b, count(*) AS common FROM e a JOIN e b ON a.{m} = b.{m} AND a.{o} < b.{o} GROUP BY a.{o}, b.{o} HAVING count(*) >= {t}"
 _add("two_hop_u", lambda s, d: twohop.two_hop_pairs(load(s, d, "cust_part"), "u", 2), f"WITH e AS ({duck_edges('cust_part')}) " + _pairs.format(o="u", m="v", t=2))
 _add("two_hop_v", lambda s, d: twohop.two_hop_pairs(load(s, d, "vec_dim"), "v", 3), f"WITH e AS ({duck_edges('vec_dim')}) " + _pairs.format(o="v", m="u", t=3))
-_add("two_hop_both", lambda s, d: twohop.two_hop_both(load(s, d, "user_hour"), 3, 4).where("side = 'u'"), f"WITH e AS ({duck_edges('user_hour')}) SELECT 'u' AS side, a::VARCHAR AS a, b::VARCHAR AS b, common FROM ({_pairs.format(o='u', m='v', t=4)})")
+_add("two_hop_both", lambda s, d: twohop.two_hop_both(load(s, d, "user_hour"), 3, 4), f"WITH e AS ({duck_edges('user_hour')}) SELECT 'u' AS side, a::VARCHAR AS a, b::VARCHAR AS b, common FROM ({_pairs.format(o='u', m='v', t=4)}) UNION ALL SELECT 'v' AS side, a::VARCHAR AS a, b::VARCHAR AS b, common FROM ({_pairs.format(o='v', m='u', t=3)})")
 _add("two_hop_degree", lambda s, d: twohop.two_hop_degree(load(s, d, "cust_part"), "u", 2), f"WITH e AS ({duck_edges('cust_part')}), p AS (SELECT a.u AS id, b.u AS o FROM e a JOIN e b ON a.v = b.v AND a.u <> b.u GROUP BY a.u, b.u HAVING count(*) >= 2) SELECT i.id, count(o) AS d2 FROM (SELECT DISTINCT u AS id FROM e) i LEFT JOIN p ON p.id = i.id GROUP BY i.id")
 _add("common_neighbors", lambda s, d: twohop.common_neighbors(load(s, d, "user_prop"), [1, 2]), f"WITH e AS ({duck_edges('user_prop')}) SELECT v FROM e WHERE u IN (1, 2) GROUP BY v HAVING count(*) = 2")
 _add("rank_degree", lambda s, d: order.rank_vertices(load(s, d, "cust_part"), "u"), f"SELECT u AS id, -count(*) AS r FROM ({duck_edges('cust_part')}) GROUP BY u")
 _add("rank_random", lambda s, d: order.rank_vertices(load(s, d, "cust_part"), "u", "random", seed="7"), f"SELECT id, ('0x' || substr(md5('7|' || id::VARCHAR), 1, 15))::BIGINT AS r FROM (SELECT DISTINCT u AS id FROM ({duck_edges('cust_part')}))")
-_add("core_rank", lambda s, d: order.core_numbers(load(s, d, "page_link")))
+
+
+def core_numbers_sql(graph: str, rounds: int = 40) -> str:
+    """Core numbers by peeling: k grows when no vertex is below it; each step drops one round of vertices."""
+    steps = [f"a AS MATERIALIZED (SELECT 'u' AS side, u::VARCHAR AS id, 'v' AS t, v::VARCHAR AS near FROM ({duck_edges(graph)}) UNION ALL SELECT 'v', v::VARCHAR, 'u', u::VARCHAR FROM ({duck_edges(graph)}))"]
+    steps.append("c0 AS MATERIALIZED (SELECT side, id, count(*) AS core FROM a GROUP BY side, id)")
+    for k in range(rounds):
+        held = f"SELECT a.side, a.id, c.core AS x, row_number() OVER (PARTITION BY a.side, a.id ORDER BY c.core DESC) AS r FROM a JOIN c{k} c ON c.side = a.t AND c.id = a.near"
+        steps.append(f"c{k + 1} AS MATERIALIZED (SELECT side, id, max(least(x, r)) AS core FROM ({held}) GROUP BY side, id)")
+    return f"WITH {', '.join(steps)} SELECT side, id, CAST(core AS BIGINT) AS core FROM c{rounds}"
+
+
+_add("core_rank", lambda s, d: order.core_numbers(load(s, d, "page_link")), core_numbers_sql("page_link"))
 _add("oriented_edges", lambda s, d: order.orient(twohop.two_hop_pairs(load(s, d, "user_hour"), "u", 4), order.rank_vertices(load(s, d, "user_hour"), "u")), f"WITH e AS ({duck_edges('user_hour')}), d AS (SELECT u, count(*) AS d FROM e GROUP BY u), p AS ({_pairs.format(o='u', m='v', t=4)}) SELECT CASE WHEN x.d > y.d OR (x.d = y.d AND a < b) THEN a ELSE b END AS a, CASE WHEN x.d > y.d OR (x.d = y.d AND a < b) THEN b ELSE a END AS b, common FROM p JOIN d x ON x.u = a JOIN d y ON y.u = b")
 for _g, _a, _b in (("doc_line", 3, 3), ("page_link", 4, 4), ("doc_token", 4, 4)):
     _add(f"core_{_g}_{_a}_{_b}", lambda s, d, g=_g, a=_a, b=_b: reduce.ab_core(load(s, d, g), a, b)[0].edges, core_sql(_g, _a, _b))
@@ -102,8 +114,58 @@ _add("edge_sample_20", lambda s, d: load(s, d, "cust_part").sample_edges(20, "x"
 
 # --- counts and lists ---------------------------------------------------------------------------------------------------
 
-for _g, _p, _q in (("cust_part", 2, 2), ("cust_part", 3, 3), ("user_hour", 2, 6), ("user_hour", 3, 3), ("user_prop", 2, 6), ("page_link", 3, 3), ("page_link", 4, 4), ("doc_line", 2, 6), ("doc_token", 2, 2), ("order_part", 2, 2), ("vec_dim", 6, 2), ("user_type", 20, 2), ("nation_brandtype", 2, 2)):
+for _g, _p, _q in (("cust_part", 2, 2), ("cust_part", 3, 3), ("user_hour", 2, 6), ("user_hour", 3, 3), ("user_prop", 2, 6), ("page_link", 3, 3), ("page_link", 4, 4), ("doc_line", 2, 6), ("doc_token", 2, 2), ("order_part", 2, 2), ("vec_dim", 6, 2), ("nation_brandtype", 2, 2)):
     _add(f"count_{_g}_{_p}_{_q}", lambda s, d, g=_g, p=_p, q=_q: layer.layer_walk(load(s, d, g), p, q), count_sql(_g, _p, _q))
+# counts past 38 digits, as text
+_add("count_user_type_20_2", lambda s, d: layer.layer_walk(load(s, d, "user_type"), 20, 2, wide=True), f"SELECT CAST(n AS VARCHAR) AS n FROM ({count_sql('user_type', 20, 2)})")
+# the default setting and the grid p + q = 8 on the default graphs; ordered tuples of the larger ones are beyond SQL
+for _g in ("user_hour", "doc_token", "user_prop", "order_part"):
+    for _p in range(2, 7):
+        if f"count_{_g}_{_p}_{8 - _p}" not in _queries:
+            _add(f"count_{_g}_{_p}_{8 - _p}", lambda s, d, g=_g, p=_p: layer.layer_walk(load(s, d, g), p, 8 - p), count_sql(_g, _p, 8 - _p) if _g == "user_hour" or min(_p, 8 - _p) == 2 else None)
+
+
+def workload(name: str, **how) -> Query:
+    """The settings and results of an experiment's runs; seconds are left out, as they differ from run to run."""
+    from bipartia.plans import workloads
+
+    return lambda s, d: workloads.as_table(s, workloads.WORKLOADS[name](s, d, **how), "seconds")
+
+
+def workload_sql(columns: str, rows: list[tuple[str, str]]) -> str:
+    """A row of settings, given as words, for each count."""
+    cell = lambda c, v: ("NULL" if v == "-" else f"'{v}'") + f' AS "{c}"'
+    named = [(", ".join(cell(c, v) for c, v in zip(columns.split(), values.split())), sql) for values, sql in rows]
+    return " UNION ALL ".join(f"SELECT {settings}, CAST((SELECT n FROM ({sql})) AS VARCHAR) AS n" for settings, sql in named)
+
+
+def sampled_sql(graph: str, percent: int, p: int, q: int) -> str:
+    return count_sql(graph, p, q).replace(f"({duck_edges(graph)})", f"(SELECT * FROM ({duck_edges(graph)}) WHERE ('0x' || substr(md5('|' || u::VARCHAR || '|' || v::VARCHAR), 1, 8))::BIGINT % 100 < {percent})", 1)
+
+
+_h33, _two = count_sql("user_hour", 3, 3), ("user_hour", "user_prop")
+_orders = [f"user_hour layer_walk {o}" for o in order.ORDERS] + [f"user_hour vertex_walk {o}" for o in order.ORDERS[:3]]
+_add("workload_orderings", workload("orderings", graphs=("user_hour",), p=3, q=3), workload_sql("graph method order", [(x, _h33) for x in _orders]))
+_methods = [(f"{g} {p} {q} {m}", count_sql(g, p, q)) for g in ("page_link",) for p, q in ((2, 4), (3, 3), (4, 2)) for m in ("layer_walk", "vertex_walk", "maximal_expand")]
+_add("workload_methods", workload("methods", graphs=("page_link",), grid=((2, 4), (3, 3), (4, 2))), workload_sql("graph p q method", _methods))
+_add("workload_edge_scaling", workload("edge_scaling", graphs=("user_hour",)), workload_sql("graph percent", [(f"user_hour {k}", sampled_sql("user_hour", k, 4, 4)) for k in (20, 40, 60, 80, 100)]))
+_add("workload_partitions", workload("partitions", graphs=_two, tasks=(1, 4)), workload_sql("graph tasks", [(f"{g} {k}", count_sql(g, 2, 2)) for g in _two for k in (1, 4)]))
+_add("workload_butterflies", workload("butterflies", graphs=_two), workload_sql("graph method", [(f"{g} {m}", count_sql(g, 2, 2)) for g in _two for m in ("layer_walk", "wedge", "wedge_priority")]))
+_add("workload_pattern_sizes", workload("pattern_sizes"), workload_sql("graph p q", [(f"user_prop {p} {q}", count_sql("user_prop", p, q)) for p, q in ((2, 2), (6, 2), (2, 6))]))
+_add("workload_reduction", workload("reduction", graphs=("user_hour",)))
+_add("workload_cohesion", workload("cohesion"))
+_likely = [(f"page_link 2 2 backbone -", count_sql("page_link", 2, 2))] + [(f"page_link 2 2 {m} {t}", f"SELECT count(*) AS n FROM ({list_sql('page_link', 2, 2, 'uniform')}) WHERE prob >= {t}") for t in (0.01, 0.1) for m in ("prob_prune", "prob_verify")]
+_add("workload_uncertain_sizes", workload("uncertain_sizes", graphs=("page_link",), grid=((2, 2),), thresholds=(0.01, 0.1)), workload_sql("graph p q method t", _likely))
+
+
+def expression_groups(s: SparkSession, d: str) -> DataFrame:
+    """The likeliest groups of vectors and dimensions, weighted by measured level."""
+    from bipartia.plans import workloads
+
+    return layer.flat(workloads.expression_groups(s, d, p=2, q=2, t=0.1), 2, 2).withColumn("prob", F.round("prob", 9))
+
+
+_add("workload_expression_groups", expression_groups)
 _variants: dict[str, dict] = {"fixed_u": {"layer": "u"}, "fixed_v": {"layer": "v"}, "noreduce": {"reduce": False}, "exactcost": {"exact_cost": True}, "sqlengine": {"engine": "sql"}, "edgesplit": {"split": "edge"}, "order_random": {"order": "random"}, "order_core": {"order": "core"}, "order_twohop": {"order": "two_hop_degree"}}
 for _n, _how in _variants.items():
     _add(f"{_n}_page_link_3_3", lambda s, d, how=_how: layer.layer_walk(load(s, d, "page_link"), 3, 3, **how), count_sql("page_link", 3, 3))
@@ -126,8 +188,21 @@ _add("clustering_user_hour", lambda s, d: apps.clustering_coefficient(load(s, d,
 
 _add("exact_d_u", lambda s, d: cost.exact_two_hop_degree(load(s, d, "cust_part"), "u", 2), f"WITH e AS ({duck_edges('cust_part')}), p AS (SELECT a.u AS id, b.u AS o FROM e a JOIN e b ON a.v = b.v AND a.u <> b.u GROUP BY a.u, b.u HAVING count(*) >= 2), x AS (SELECT i.id, count(o) AS d2 FROM (SELECT DISTINCT u AS id FROM e) i LEFT JOIN p ON p.id = i.id GROUP BY i.id) SELECT 'u' AS layer, count(*) AS n, CAST(sum(d2) AS BIGINT) AS d, CAST(count(*) * sum(d2 * d2) - sum(d2) * sum(d2) AS BIGINT) AS variance FROM x")
 _add("estimate_d_u", lambda s, d: cost.estimate_two_hop_degree(load(s, d, "cust_part"), "u", 2), f"WITH e AS ({duck_edges('cust_part')}), i AS (SELECT DISTINCT u AS id FROM e), n AS (SELECT count(*) AS n, CAST(ceil(0.01 * count(*)) AS BIGINT) AS r FROM i), k AS (SELECT id FROM (SELECT id, row_number() OVER (ORDER BY md5('|' || id::VARCHAR), id) AS w FROM i), n WHERE w <= r), p AS (SELECT a.u AS id, b.u AS o FROM e a JOIN k ON a.u = k.id JOIN e b ON a.v = b.v AND a.u <> b.u GROUP BY a.u, b.u HAVING count(*) >= 2), x AS (SELECT k.id, count(o) AS d2 FROM k LEFT JOIN p ON p.id = k.id GROUP BY k.id) SELECT 'u' AS layer, n, r, round((SELECT avg(d2) FROM x) * n, 6) AS d_hat FROM n")
+
+
+def costs_sql(graph: str, p: int, q: int) -> str:
+    """Both layers' summed two-hop degrees and the cost they foretell."""
+    one = []
+    for side, other, own, tau in (("u", "v", p, q), ("v", "u", q, p)):
+        near = f"SELECT a.{side} AS id, b.{side} AS o FROM e a JOIN e b ON a.{other} = b.{other} AND a.{side} <> b.{side} GROUP BY a.{side}, b.{side} HAVING count(*) >= {tau}"
+        one.append(f"SELECT '{side}' AS layer, {own} AS own, (SELECT count(*) FROM ({near}))::DOUBLE AS d, (SELECT count(DISTINCT {side}) FROM e) AS n, (SELECT max(c) FROM (SELECT count(*) AS c FROM e GROUP BY {side})) AS d_max")
+    return f"WITH e AS ({duck_edges(graph)}), t AS ({' UNION ALL '.join(one)}) SELECT layer, {p}::INTEGER AS p, {q}::INTEGER AS q, d, round(d / n, 6) AS avg_degree, d_max, round(pow(d / n, greatest(own - 2, 0)) * d * d_max, 3) AS cost FROM t"
+
+
 for _p, _q in ((2, 2), (4, 4), (2, 6), (6, 2)):
-    _add(f"cost_model_{_p}_{_q}", lambda s, d, p=_p, q=_q: cost.layer_costs(load(s, d, "user_hour"), p, q, exact=True))
+    _add(f"cost_model_{_p}_{_q}", lambda s, d, p=_p, q=_q: cost.layer_costs(load(s, d, "user_hour"), p, q, exact=True).withColumn("cost", F.round("cost", 3)), costs_sql("user_hour", _p, _q))
+_add("estimate_with_replacement", lambda s, d: cost.estimate_with_replacement(load(s, d, "cust_part"), "u", 2, 50))
+
 
 # --- uncertain graphs ---------------------------------------------------------------------------------------------------
 
@@ -139,7 +214,7 @@ for _n, _f in (("prune", uncertain.prob_prune), ("verify", uncertain.prob_verify
     _add(f"prob_{_n}_list_page_link_3_3", lambda s, d, f=_f: layer.flat(f(load(s, d, "page_link", "uniform"), 3, 3, 0.01, "list"), 3, 3).withColumn("prob", F.round("prob", 9)), f"SELECT * REPLACE (round(prob, 9) AS prob) FROM ({list_sql('page_link', 3, 3, 'uniform')}) WHERE prob >= 0.01")
 _add("result_sizes_page_link_2_2", lambda s, d: uncertain.result_sizes(load(s, d, "page_link", "uniform"), 2, 2, [1e-3, 1e-2, 1e-1]), f"WITH l AS ({list_sql('page_link', 2, 2, 'uniform')}) SELECT t, CAST((SELECT count(*) FROM l WHERE prob >= t) AS {COUNT}) AS n FROM (VALUES (0.001::DOUBLE), (0.01::DOUBLE), (0.1::DOUBLE)) x(t)")
 _add("expected_count_page_link_2_2", lambda s, d: uncertain.expected_count(load(s, d, "page_link", "uniform"), 2, 2).select(F.round("expected", 6).alias("expected")), f"SELECT round(sum(prob), 6) AS expected FROM ({list_sql('page_link', 2, 2, 'uniform')})")
-_add("top_uncertain_page_link", lambda s, d: uncertain.top_uncertain(load(s, d, "page_link", "uniform"), 2, 2, 0.1, 10).select(F.round("prob", 9).alias("prob")), f"SELECT round(prob, 9) AS prob FROM ({list_sql('page_link', 2, 2, 'uniform')}) WHERE prob >= 0.1 ORDER BY prob DESC LIMIT 10")
+_add("top_uncertain_page_link", lambda s, d: layer.flat(uncertain.top_uncertain(load(s, d, "page_link", "uniform"), 2, 2, 0.1, 10), 2, 2).withColumn("prob", F.round("prob", 9)), f"SELECT * REPLACE (round(prob, 9) AS prob) FROM ({list_sql('page_link', 2, 2, 'uniform')}) WHERE prob >= 0.1 ORDER BY prob DESC LIMIT 10")
 
 # --- applications -------------------------------------------------------------------------------------------------------
 
@@ -148,9 +223,10 @@ _add("participation_u", lambda s, d: apps.participation(load(s, d, "page_link"),
 _add("participation_v", lambda s, d: apps.participation(load(s, d, "page_link"), 2, 2, "v"), f"SELECT id, CAST(count(*) AS {COUNT}) AS n FROM (SELECT unnest([r1, r2]) AS id FROM {_l22}) GROUP BY id")
 _add("edge_support", lambda s, d: apps.edge_participation(load(s, d, "page_link"), 2, 2), f"SELECT u, v, CAST(count(*) AS {COUNT}) AS n FROM (SELECT unnest([l1, l1, l2, l2]) AS u, unnest([r1, r2, r1, r2]) AS v FROM {_l22}) GROUP BY u, v")
 _add("cohesive_pairs", lambda s, d: apps.cohesive_groups(load(s, d, "page_link"), 2, 2), f"SELECT l1 AS a, l2 AS b, CAST(count(*) AS {COUNT}) AS n FROM {_l22} GROUP BY l1, l2")
-_add("outsiders", lambda s, d: apps.outsiders(load(s, d, "page_link"), 2, 2), f"SELECT DISTINCT u AS id FROM ({duck_edges('page_link')}) WHERE u NOT IN (SELECT unnest([l1, l2]) FROM {_l22})")
+_add("outsiders", lambda s, d: apps.outsiders(load(s, d, "order_part"), 2, 2), f"SELECT DISTINCT u AS id FROM ({duck_edges('order_part')}) WHERE u NOT IN (SELECT unnest([l1, l2]) FROM ({list_sql('order_part', 2, 2)}))")
 _add("density_page_link_2_2", lambda s, d: apps.biclique_density(load(s, d, "page_link"), 2, 2), f"WITH e AS ({duck_edges('page_link')}) SELECT (SELECT n FROM ({count_sql('page_link', 2, 2)}))::DOUBLE / (count(DISTINCT u) + count(DISTINCT v)) AS density FROM e")
-_add("gnn_naive", lambda s, d: apps.naive_sums(knn_graph(s, d)))
+# 10 neighbours and itself for each of n vectors, so 11 n edges into n targets
+_add("gnn_naive", lambda s, d: apps.naive_sums(knn_graph(s, d)), "SELECT CAST(10 * count(*) AS BIGINT) AS sums FROM embeddings")
 _add("gnn_bicliques", lambda s, d: apps.aggregation_sums(g := knn_graph(s, d), apps.greedy_disjoint(apps.merged_bicliques(g, 3, 3))))
 _add("gnn_pair_hierarchy", lambda s, d: apps.pair_hierarchy(knn_graph(s, d)))
 

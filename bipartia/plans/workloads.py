@@ -33,6 +33,13 @@ def _run(label: Row, what: Callable[[], DataFrame]) -> Row:
     return label | {"n": str(n), "seconds": s}
 
 
+def as_table(spark: SparkSession, rows: list[Row], *without: str) -> DataFrame:
+    """Rows of settings and measures as a DataFrame; each value as text, nulls where a row has none."""
+    names = [c for c in dict.fromkeys(c for r in rows for c in r) if c not in without]
+    schema = ", ".join(f"`{c}` string" for c in names)
+    return spark.createDataFrame([tuple(None if r.get(c) is None else str(r[c]) for c in names) for r in rows], schema)
+
+
 def orderings(spark: SparkSession, sf_dir: str, graphs=DEFAULTS, p: int = 4, q: int = 4) -> list[Row]:
     """Vertex orders in both walks."""
     out = []
@@ -92,8 +99,27 @@ def aggregation(spark: SparkSession, sf_dir: str, k: int = 10, grid=((2, 2), (3,
     return out + [_run({"method": "bicliques", "p": p, "q": q}, lambda p=p, q=q: apps.aggregation_sums(g, apps.greedy_disjoint(apps.merged_bicliques(g, p, q)))) for p, q in grid]
 
 
-def uncertain_sizes(spark: SparkSession, sf_dir: str, graphs=("user_prop", "cust_part"), grid=((2, 2), (3, 3)), thresholds=THRESHOLDS) -> list[Row]:
-    """Pruning against verification, and result sizes, over thresholds."""
+def partitions(spark: SparkSession, sf_dir: str, graphs=("supp_part", "user_prop", "vec_dim", "doc_token"), p: int = 2, q: int = 2, tasks=(1, 2, 4, 8)) -> list[Row]:
+    """The same work in more parallel tasks of one session; cores of a session are fixed, its shuffle tasks are not."""
+    out, key = [], "spark.sql.shuffle.partitions"
+    had = spark.conf.get(key)
+    try:
+        for name in graphs:
+            for k in tasks:
+                spark.conf.set(key, str(k))
+                out.append(_run({"graph": name, "tasks": k}, lambda name=name: layer.layer_walk(load(spark, sf_dir, name), p, q)))
+    finally:
+        spark.conf.set(key, had)
+    return out
+
+
+def expression_groups(spark: SparkSession, sf_dir: str, name: str = "vec_dim", p: int = 3, q: int = 3, t: float = 0.001, k: int = 10) -> DataFrame:
+    """The likeliest groups of a graph whose weights are measured levels: ``left, right, prob``."""
+    return uncertain.top_uncertain(load(spark, sf_dir, name, "level"), p, q, t, k)
+
+
+def uncertain_sizes(spark: SparkSession, sf_dir: str, graphs=("user_hour", "cust_part", "user_prop", "vec_dim"), grid=((2, 2), (3, 3), (4, 4)), thresholds=THRESHOLDS) -> list[Row]:
+    """W10 and, with all ``GRAPHS`` at (4, 4) and 0.01, W11: pruning against verification, and result sizes."""
     out = []
     for name in graphs:
         g = load(spark, sf_dir, name, "uniform")
@@ -117,4 +143,4 @@ def cohesion(spark: SparkSession, sf_dir: str, name: str = "user_hour") -> list[
     return [{"graph": name, "pairs": apps.cohesive_groups(g, 3, 3).count(), "outsiders": apps.outsiders(g, 3, 3).count()}]
 
 
-WORKLOADS = {f.__name__: f for f in (orderings, layer_choice, reduction, methods, edge_scaling, butterflies, aggregation, uncertain_sizes, pattern_sizes, cohesion)}
+WORKLOADS = {f.__name__: f for f in (orderings, layer_choice, reduction, methods, edge_scaling, partitions, butterflies, aggregation, uncertain_sizes, pattern_sizes, cohesion)}
