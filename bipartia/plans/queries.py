@@ -143,16 +143,16 @@ def sampled_sql(graph: str, percent: int, p: int, q: int) -> str:
     return count_sql(graph, p, q).replace(f"({duck_edges(graph)})", f"(SELECT * FROM ({duck_edges(graph)}) WHERE ('0x' || substr(md5('|' || u::VARCHAR || '|' || v::VARCHAR), 1, 8))::BIGINT % 100 < {percent})", 1)
 
 
-_h33, _two = count_sql("user_hour", 3, 3), ("user_hour", "user_prop")
-_orders = [f"user_hour layer_walk {o}" for o in order.ORDERS] + [f"user_hour vertex_walk {o}" for o in order.ORDERS[:3]]
-_add("workload_orderings", workload("orderings", graphs=("user_hour",), p=3, q=3), workload_sql("graph method order", [(x, _h33) for x in _orders]))
+_l33, _two = count_sql("page_link", 3, 3), ("user_hour", "user_prop")
+_orders = [f"page_link layer_walk {o}" for o in order.ORDERS] + [f"page_link vertex_walk {o}" for o in order.ORDERS[:3]]
+_add("workload_orderings", workload("orderings", graphs=("page_link",), p=3, q=3), workload_sql("graph method order", [(x, _l33) for x in _orders]))
 _methods = [(f"{g} {p} {q} {m}", count_sql(g, p, q)) for g in ("page_link",) for p, q in ((2, 4), (3, 3), (4, 2)) for m in ("layer_walk", "vertex_walk", "maximal_expand")]
 _add("workload_methods", workload("methods", graphs=("page_link",), grid=((2, 4), (3, 3), (4, 2))), workload_sql("graph p q method", _methods))
 _add("workload_edge_scaling", workload("edge_scaling", graphs=("user_hour",)), workload_sql("graph percent", [(f"user_hour {k}", sampled_sql("user_hour", k, 4, 4)) for k in (20, 40, 60, 80, 100)]))
 _add("workload_partitions", workload("partitions", graphs=_two, tasks=(1, 4)), workload_sql("graph tasks", [(f"{g} {k}", count_sql(g, 2, 2)) for g in _two for k in (1, 4)]))
 _add("workload_butterflies", workload("butterflies", graphs=_two), workload_sql("graph method", [(f"{g} {m}", count_sql(g, 2, 2)) for g in _two for m in ("layer_walk", "wedge", "wedge_priority")]))
 _add("workload_pattern_sizes", workload("pattern_sizes"), workload_sql("graph p q", [(f"user_prop {p} {q}", count_sql("user_prop", p, q)) for p, q in ((2, 2), (6, 2), (2, 6))]))
-_add("workload_reduction", workload("reduction", graphs=("user_hour",)))
+_add("workload_reduction", workload("reduction", graphs=("page_link",), p=3, q=3))
 _add("workload_cohesion", workload("cohesion"))
 _likely = [(f"page_link 2 2 backbone -", count_sql("page_link", 2, 2))] + [(f"page_link 2 2 {m} {t}", f"SELECT count(*) AS n FROM ({list_sql('page_link', 2, 2, 'uniform')}) WHERE prob >= {t}") for t in (0.01, 0.1) for m in ("prob_prune", "prob_verify")]
 _add("workload_uncertain_sizes", workload("uncertain_sizes", graphs=("page_link",), grid=((2, 2),), thresholds=(0.01, 0.1)), workload_sql("graph p q method t", _likely))
