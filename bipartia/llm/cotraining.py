@@ -6,17 +6,19 @@ import math
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bipartia.session import ship_package
+from bipartia.session import cut, ship_package, workspace
 
-#: Bounds of what is fitted to: labelled documents, and unlabelled ones that get pseudo-labels.
-LABELLED_ROWS, POOL_ROWS = 3000, 3000
-ROUNDS, EXCHANGED = 4, 0.05
+#: Bounds of what is fitted to: labelled documents, and those that a view labels for the other one in a round.
+LABELLED_ROWS, TAUGHT_ROWS = 3000, 300
+#: Rounds, the share of all unlabelled documents that a view is sure of, and the rank error of its quantiles.
+ROUNDS, EXCHANGED, QUANTILE_ERROR = 4, 0.05, 1e-3
 KEEP = 0.5
 WORD_DIMS, SHAPE_DIMS = 1 << 14, 1 << 10
 META_DIMS = 1 << 12
@@ -46,13 +48,12 @@ _words = WordFeatures()
 
 
 def text_features(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Columns and values of the content view: log counts at unit length."""
+    """Columns of the content view and how often each occurs."""
     if not words:
-        return np.zeros(0, np.int32), np.zeros(0, np.float32)
-    flat = np.fromiter((x for w in words for x in _words[w]), np.int32, 2 * len(words))
+        return np.zeros(0, np.int16), np.zeros(0, np.uint32)
+    flat = np.fromiter((x for w in words for x in _words[w]), np.int16, 2 * len(words))
     cols, counts = np.unique(flat, return_counts=True)
-    values = np.log1p(counts)
-    return cols, (values / math.sqrt(float((values * values).sum()))).astype(np.float32)
+    return cols, counts.astype(np.uint32)
 
 
 def meta_features(lang: str | None, source: str | None, text: str, words: list[str]) -> np.ndarray:
@@ -70,33 +71,36 @@ def meta_features(lang: str | None, source: str | None, text: str, words: list[s
         f"words a line {round(2 * math.log1p(len(words) / lines))}", f"distinct {share(len(set(words)), len(words))}",
         f"upper {share(upper, len(words))}", f"marks {share(marks, len(words))}", f"word length {round(n / (len(words) + 1))}",
     )
-    return np.array([stable_hash(x, META_DIMS) for x in named], np.int32)
+    return np.array([stable_hash(x, META_DIMS) for x in named], np.int16)
 
 
-def features(texts: list[str | None], langs: list[str | None], sources: list[str | None]) -> tuple[Sparse, Sparse]:
-    views: tuple[list, list] = ([], [])
-    for text, lang, source in zip(texts, langs, sources):
-        words = (text or "").split()
-        views[0].append(text_features(words))
-        own = meta_features(lang, source, text or "", words)
-        views[1].append((own, np.full(len(own), 1 / 3, np.float32)))
-    return tuple(stacked(v) for v in views)  # type: ignore[return-value]
+def unpacked(cols: list[bytes], counts: list[bytes], meta: list[bytes]) -> tuple[Sparse, Sparse]:
+    """Both views of stored rows: log counts at unit length, and the metadata's columns at equal weight."""
+    ends = np.cumsum([len(c) // 2 for c in cols], dtype=np.int64)
+    values = np.log1p(np.frombuffer(b"".join(counts), np.uint32))
+    squares = np.concatenate([[0.0], np.cumsum(values * values)])
+    starts = np.concatenate([[0], ends[:-1]]) if len(ends) else ends
+    norms = np.sqrt(squares[ends] - squares[starts])
+    values = (values / np.repeat(norms, ends - starts)).astype(np.float32)
+    own = np.frombuffer(b"".join(meta), np.int16)
+    return (ends, np.frombuffer(b"".join(cols), np.int16), values), (np.cumsum([len(m) // 2 for m in meta], dtype=np.int64), own, np.full(len(own), 1 / 3, np.float32))
 
 
-def stacked(rows: list[tuple[np.ndarray, np.ndarray]]) -> Sparse:
-    ends = np.cumsum([len(c) for c, _ in rows])
-    empty = [np.zeros(0, np.int32)], [np.zeros(0, np.float32)]
-    return ends.astype(np.int64), np.concatenate([c for c, _ in rows] or empty[0]), np.concatenate([v for _, v in rows] or empty[1])
+def joined(xs: list[Sparse]) -> Sparse:
+    lengths = np.concatenate([np.diff(x[0], prepend=0) for x in xs])
+    return np.cumsum(lengths, dtype=np.int64), np.concatenate([x[1] for x in xs]), np.concatenate([x[2] for x in xs])
 
 
 def taken(x: Sparse, rows: np.ndarray) -> Sparse:
     starts = np.concatenate([[0], x[0][:-1]])
-    return stacked([(x[1][starts[r] : x[0][r]], x[2][starts[r] : x[0][r]]) for r in rows])
+    at = [np.arange(starts[r], x[0][r]) for r in rows]
+    every = np.concatenate(at) if at else np.zeros(0, np.int64)
+    return np.cumsum([len(k) for k in at], dtype=np.int64), x[1][every], x[2][every]
 
 
 def products(x: Sparse, w: np.ndarray) -> np.ndarray:
     each = np.concatenate([[0.0], np.cumsum(x[2] * w[x[1]], dtype=np.float64)])
-    return each[x[0]] - each[np.concatenate([[0], x[0][:-1]])]
+    return each[x[0]] - each[np.concatenate([[0], x[0][:-1]]) if len(x[0]) else x[0]]
 
 
 @dataclass
@@ -143,97 +147,124 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def co_train(labelled: tuple[Sparse, Sparse], y: np.ndarray, pool: tuple[Sparse, Sparse], rounds: int = ROUNDS) -> tuple[Logistic, Logistic]:
-    """Two classifiers. In each round, each names the pool rows it is surest of, in the proportion of the labels, and
-    the other one learns from them. Every fifth labelled row is held back for calibration."""
-    held = np.arange(len(y)) % 5 == 4
-    own, back = np.flatnonzero(~held), np.flatnonzero(held)
-    models = Logistic.of(WORD_DIMS + SHAPE_DIMS), Logistic.of(META_DIMS)
-    n_pool = len(pool[0][0])
-    known = [np.full(n_pool, -1.0), np.full(n_pool, -1.0)]  # what each view was taught
-    for r in range(rounds + 1):
-        for v, m in enumerate(models):
-            told = np.flatnonzero(known[v] >= 0)
-            a, b = taken(labelled[v], own), taken(pool[v], told)
-            x = np.concatenate([a[0], b[0] + (a[0][-1] if len(a[0]) else 0)]), np.concatenate([a[1], b[1]]), np.concatenate([a[2], b[2]])
-            m.fit(x, np.concatenate([y[own], known[v][told]]), 60 if r == 0 else 20)
-        if r == rounds or not n_pool:
-            break
-        for v, m in enumerate(models):
-            other = known[1 - v]
-            order = np.argsort(m.raw(pool[v]), kind="stable")
-            order = order[other[order] < 0]
-            n = max(1, int(EXCHANGED * n_pool))
-            good = round(n * float(y[own].mean()))
-            other[order[: n - good]] = 0.0
-            other[order[len(order) - good :]] = 1.0
-    for v, m in enumerate(models):
-        m.calibrate(taken(labelled[v], back if len(back) > 10 else own), y[back if len(back) > 10 else own])
-    return models
-
-
-def sampled(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, lang_col: str, source_col: str) -> tuple[tuple[Sparse, Sparse], np.ndarray, np.ndarray]:
-    """Features, labels and ids of the documents in a bounded table ``__id, __y``, in order of id."""
+def featured(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
+    """``doc_id, h, cols, counts, meta``: both views of every document, packed; rows with equal ``h`` are alike."""
+    ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
         for b in batches:
-            for k in range(b.num_rows):
-                (e0, c0, v0), (_, c1, _) = features(*([b.column(c)[k].as_py()] for c in (2, 3, 4)))
-                yield pa.RecordBatch.from_arrays([b.column(0)[k : k + 1], b.column(1)[k : k + 1], pa.array([c0.tolist()], pa.list_(pa.int32())), pa.array([v0.tolist()], pa.list_(pa.float32())), pa.array([c1.tolist()], pa.list_(pa.int32()))], names=["id", "y", "c", "v", "m"])
-
-    rows = docs.select(F.col(id_col).alias("__id"), *(F.col(c).cast("string") for c in (text_col, lang_col, source_col)))
-    rows = rows.join(F.broadcast(ids), "__id").select("__id", "__y", *rows.columns[1:])
-    got = sorted(rows.mapInArrow(run, "id long, y double, c array<int>, v array<float>, m array<int>").collect(), key=lambda r: (r["id"], r["c"]))
-    text = stacked([(np.array(r["c"], np.int32), np.array(r["v"], np.float32)) for r in got])
-    meta = stacked([(np.array(r["m"], np.int32), np.full(len(r["m"]), 1 / 3, np.float32)) for r in got])
-    return (text, meta), np.array([r["y"] for r in got], np.float64), np.array([r["id"] for r in got])
-
-
-def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source", label_col: str = "quality", labelled_rows: int = LABELLED_ROWS, pool_rows: int = POOL_ROWS) -> tuple[Logistic, Logistic] | None:
-    """The two views' classifiers; None unless both labels occur. Conflicting labels of an id count as 0."""
-    cols = id_col, text_col, lang_col, source_col
-    known = labels.where(f"doc_id is not null and `{label_col}` is not null").groupBy(F.col("doc_id").alias("__id")).agg(F.min(label_col).cast("double").alias("__y"))
-    by_hash = F.xxhash64("__id")
-    ids = known.orderBy(by_hash, "__id").limit(labelled_rows)
-    n = docs.count()
-    share = min(1.0, 4 * pool_rows / max(1, n))
-    free = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("__id")).where(F.pmod(F.xxhash64(id_col, F.lit("pool")), F.lit(1 << 30)) <= math.ceil(share * (1 << 30)))
-    pool_ids = free.distinct().join(known, "__id", "left_anti").orderBy(by_hash, "__id").limit(pool_rows).select("__id", F.lit(0.0).alias("__y"))
-    labelled, y, _ = sampled(docs, ids, *cols)
-    if len(set(y.tolist())) < 2:
-        return None
-    pool, _, _ = sampled(docs, pool_ids, *cols)
-    return co_train(labelled, y, pool)
+            for at in range(0, b.num_rows, 256):
+                p = b.slice(at, 256)
+                out: list[tuple[int, bytes, bytes, bytes]] = []
+                for k, text, lang, source in zip(*(p.column(c).to_pylist() for c in range(4))):
+                    words = (text or "").split()
+                    cols, counts = text_features(words)
+                    parts = cols.tobytes(), counts.tobytes(), meta_features(lang, source, text or "", words).tobytes()
+                    out.append((xxhash.xxh3_64_intdigest(f"{k}|{len(cols)}|".encode() + b"".join(parts)) >> 1, *parts))
+                packed = [pa.array([r[0] for r in out], pa.int64()), *(pa.array([r[c] for r in out], pa.binary()) for c in (1, 2, 3))]
+                yield pa.RecordBatch.from_arrays([p.column(0), *packed], names=["doc_id", "h", "cols", "counts", "meta"])
 
+    rows = docs.select(F.col(id_col).cast("long"), *(F.col(c).cast("string") for c in (text_col, lang_col, source_col)))
+    return rows.mapInArrow(run, "doc_id long, h long, cols binary, counts binary, meta binary")
 
-def score(docs: DataFrame, models: tuple[Logistic, Logistic] | None, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source", keep: float = KEEP) -> DataFrame:
-    """``doc_id, score, kept, text_score, meta_score`` of every document, from whole texts.
 
-    ``score`` is the logistic of the mean of both views' calibrated log odds. Null texts count as empty, null metadata
-    as a value of their own. Without models (a label is missing in the training rows) every score is 0.5 and all are
-    kept. Null and repeated ids pass; an empty table gives an empty result.
-    """
-    spark = docs.sparkSession
-    ship_package(spark)
-    shared = spark.sparkContext.broadcast(models)
+def viewed(feats: DataFrame, models: tuple[Logistic, Logistic] | None) -> DataFrame:
+    """``doc_id, h, z0, z1``: every row's raw and calibrated log odds in each view; 0 without models."""
+    ship_package(feats.sparkSession)
+    shared = feats.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ms = shared.value
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 p = b.slice(at, 256)
-                if ms is None:
-                    z = np.zeros((2, p.num_rows))
-                else:
-                    x = features(*(p.column(c).to_pylist() for c in (1, 2, 3)))
-                    z = np.stack([m.calibrated(v) for m, v in zip(ms, x)])
-                s = sigmoid(z.mean(axis=0))
-                yield pa.RecordBatch.from_arrays([p.column(0), pa.array(s), pa.array(s >= keep), pa.array(sigmoid(z[0])), pa.array(sigmoid(z[1]))], names=["doc_id", "score", "kept", "text_score", "meta_score"])
+                z = np.zeros((2, p.num_rows)) if ms is None else np.stack([m.calibrated(v) for m, v in zip(ms, unpacked(*(p.column(c).to_pylist() for c in (2, 3, 4))))])
+                yield pa.RecordBatch.from_arrays([p.column(0), p.column(1), pa.array(z[0]), pa.array(z[1])], names=["doc_id", "h", "z0", "z1"])
 
-    rows = docs.select(F.col(id_col).cast("long"), *(F.col(c).cast("string") for c in (text_col, lang_col, source_col)))
-    return rows.mapInArrow(run, "doc_id long, score double, kept boolean, text_score double, meta_score double")
+    return feats.select("doc_id", "h", "cols", "counts", "meta").mapInArrow(run, "doc_id long, h long, z0 double, z1 double")
+
+
+def fetched(feats: DataFrame, hs: list[int]) -> tuple[Sparse, Sparse]:
+    """Both views of a bounded list of rows, in its order; equal rows come once."""
+    wanted = feats.sparkSession.createDataFrame([(h,) for h in hs], "h long")
+    one = feats.join(F.broadcast(wanted), "h").groupBy("h").agg(*(F.first(c).alias(c) for c in ("cols", "counts", "meta")))
+    got = {r["h"]: r for r in one.collect()}
+    return unpacked(*([bytes(got[h][c]) for h in hs] for c in ("cols", "counts", "meta")))
 
 
-def classify(docs: DataFrame, labels: DataFrame, **how) -> DataFrame:
-    """Train on a bounded sample of labelled and unlabelled documents, then score all."""
-    return score(docs, train(docs, labels, **how), **{k: v for k, v in how.items() if k.endswith("_col") and k != "label_col"})
+def confident(scored: DataFrame, v: int, edges: tuple[float, float], taught: list[int], want: tuple[int, int]) -> DataFrame:
+    """``h, v, y``: rows of which view ``v`` is sure, a bounded draw by hash on each side; equal rows count once."""
+    free = scored.where(~F.col("h").isin(taught)) if taught else scored
+    sides = [free.where(F.col(f"z{v}") <= edges[0]), free.where(F.col(f"z{v}") >= edges[1])]
+    draws = [s.select("h", F.lit(v).alias("v"), F.lit(float(y)).alias("y")).distinct().orderBy("h").limit(want[y]) for y, s in enumerate(sides)]
+    return draws[0].unionByName(draws[1])
+
+
+def co_train(feats: DataFrame, known: DataFrame, *, rounds: int = ROUNDS, labelled_rows: int = LABELLED_ROWS, taught_rows: int = TAUGHT_ROWS) -> tuple[Logistic, Logistic] | None:
+    """Two classifiers of stored rows; None unless both labels occur among ``known (__id, __y)``.
+
+    In each round both score every unlabelled row. The rows beyond a view's quantiles, over all of them, in the
+    proportion of the labels, are those it is sure of, and a bounded draw of these teaches the other view. Every fifth
+    labelled row is held back for calibration.
+    """
+    labelled = feats.select("h", F.col("doc_id").alias("__id")).join(known, "__id").select("h", "__y").distinct().orderBy("h").limit(labelled_rows).collect()
+    y = np.array([r["__y"] for r in labelled], np.float64)
+    if len(set(y.tolist())) < 2:
+        return None
+    views = fetched(feats, [r["h"] for r in labelled])
+    held = np.arange(len(y)) % 5 == 4
+    own, back = np.flatnonzero(~held), np.flatnonzero(held)
+    models = Logistic.of(WORD_DIMS + SHAPE_DIMS), Logistic.of(META_DIMS)
+    good = float(y[own].mean())
+    lessons: tuple[list[tuple[Sparse, np.ndarray]], ...] = ([], [])
+    taught: tuple[list[int], ...] = ([], [])
+    for r in range(rounds + 1):
+        for v, m in enumerate(models):
+            x = joined([taken(views[v], own), *(a for a, _ in lessons[v])])
+            m.fit(x, np.concatenate([y[own], *(b for _, b in lessons[v])]), 60 if r == 0 else 20)
+        if r == rounds:
+            break
+        with workspace(feats.sparkSession, "cotrain") as store:
+            free = viewed(feats, models).join(known, F.col("doc_id") == F.col("__id"), "left_anti")
+            scored = store(free.select("h", "z0", "z1"), "scored")
+            edges = scored.approxQuantile(["z0", "z1"], [EXCHANGED * (1 - good), 1 - EXCHANGED * good], QUANTILE_ERROR)
+            want = taught_rows - round(taught_rows * good), round(taught_rows * good)
+            draws = [confident(scored, v, tuple(e), taught[1 - v], want) for v, e in enumerate(edges) if e and e[0] < e[1]]
+            named = sorted(tuple(x) for x in reduce(DataFrame.unionByName, draws).collect()) if draws else []
+        if not named:
+            continue
+        hs = sorted({h for h, _, _ in named})
+        found = fetched(feats, hs)
+        for v in (0, 1):
+            told = [(hs.index(h), t) for h, w, t in named if w == 1 - v]
+            if told:
+                lessons[v].append((taken(found[v], np.array([k for k, _ in told])), np.array([t for _, t in told])))
+                taught[v].extend(hs[k] for k, _ in told)
+    for v, m in enumerate(models):
+        m.calibrate(taken(views[v], back if len(back) > 10 else own), y[back if len(back) > 10 else own])
+    return models
+
+
+def known_labels(labels: DataFrame, label_col: str = "quality") -> DataFrame:
+    """``__id, __y``: one label an id; conflicting ones count as 0."""
+    named = labels.where(f"doc_id is not null and `{label_col}` is not null")
+    return named.groupBy(F.col("doc_id").cast("long").alias("__id")).agg(F.min(label_col).cast("double").alias("__y"))
+
+
+def classify(docs: DataFrame, labels: DataFrame, *, label_col: str = "quality", keep: float = KEEP, **how) -> DataFrame:
+    """``doc_id, score, kept, text_score, meta_score`` of every document, from whole texts.
+
+    The classifiers are fitted to bounded samples of labelled and of pseudo-labelled rows; pseudo-labels are chosen
+    among all documents without a label, and every document is scored. ``score`` is the logistic of the mean of both
+    views' calibrated log odds. Null texts count as empty, null metadata as a value of their own. Without models (a
+    label is missing in the training rows) every score is 0.5 and all are kept. Null and repeated ids pass, ties at a
+    quantile are all candidates, further columns are not read, and an empty table gives an empty result.
+    """
+    cols = {k: how.pop(k) for k in ("id_col", "text_col", "lang_col", "source_col") if k in how}
+    feats = cut(featured(docs, **cols), "features")
+    rows = viewed(feats, co_train(feats, known_labels(labels, label_col), **how))
+    odds = lambda z: 1 / (1 + F.exp(-F.greatest(F.lit(-40.0), F.least(F.lit(40.0), z))))
+    score = odds((F.col("z0") + F.col("z1")) / 2)
+    return rows.select("doc_id", score.alias("score"), (score >= keep).alias("kept"), odds(F.col("z0")).alias("text_score"), odds(F.col("z1")).alias("meta_score"))

@@ -424,6 +424,33 @@ def test_co_training_of_odd_rows(spark):
     labels = spark.createDataFrame([(4, 1, 0)], "doc_id long, quality int, toxic int")
     got = cotraining.classify(odd_docs(spark), labels).collect()
     assert len(got) == 7 and all(r["kept"] for r in got)
+    assert cotraining.classify(odd_docs(spark).limit(0), labels).count() == 0
+    both = spark.createDataFrame([(4, 1, 0), (4, 0, 0), (1, 1, 0), (None, 0, 0)], "doc_id long, quality int, toxic int")
+    assert cotraining.classify(odd_docs(spark), both).count() == 7  # conflicting labels of an id count as 0
+
+
+def test_sure_rows_are_drawn_from_all_rows(spark):
+    rows = [(h, (h * 7919 % 1000) / 100, 0.0) for h in range(1000)] + [(5, 9.99, 0.0)] * 300  # a group of equal rows
+    scored = spark.createDataFrame(rows, "h long, z0 double, z1 double")
+    got = cotraining.confident(scored, 0, (0.5, 9.5), [3], (20, 10)).collect()
+    free = {(h, z) for h, z, _ in rows if h != 3}
+    low, high = sorted({h for h, z in free if z <= 0.5})[:20], sorted({h for h, z in free if z >= 9.5})[:10]
+    assert sorted((r["h"], r["v"], r["y"]) for r in got) == sorted([(h, 0, 0.0) for h in low] + [(h, 0, 1.0) for h in high])
+
+
+def test_views_survive_packing(spark):
+    texts = ["one two two", None, "", "x" * 50_000 + " " + "y z " * 3000]
+    docs = spark.createDataFrame([(k, t, None, "s", "clash") for k, t in enumerate(texts)], "doc_id long, text string, lang string, source string, h string")
+    feats = cotraining.featured(docs).orderBy("doc_id").collect()
+    words, meta = cotraining.unpacked(*([bytes(r[c]) for r in feats] for c in ("cols", "counts", "meta")))
+    for k, t in enumerate(texts):
+        cols, counts = cotraining.text_features((t or "").split())
+        values = np.log1p(counts.astype(float))
+        at = slice(words[0][k - 1] if k else 0, words[0][k])
+        assert words[1][at].tolist() == cols.tolist()
+        assert np.allclose(words[2][at], values / (np.sqrt((values**2).sum()) or 1))
+        assert meta[1][9 * k : 9 * k + 9].tolist() == cotraining.meta_features(None, "s", t or "", (t or "").split()).tolist()
+    assert len({r["h"] for r in feats}) == 4
 
 
 def test_archives_are_split_by_bytes(spark, tmp_path):
