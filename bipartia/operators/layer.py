@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -18,6 +19,8 @@ from bipartia.operators.twohop import two_hop_pairs
 from bipartia.session import cut, frame_of, ship_package
 
 ENGINES = ("sql", "local")
+#: Later two-hop neighbours from which a root is split in adaptive runs.
+HEAVY = 2000
 
 
 def walk_root(masks: list[int], p: int, q: int) -> Iterator[tuple[tuple[int, ...], int]]:
@@ -44,8 +47,15 @@ def walk_root(masks: list[int], p: int, q: int) -> Iterator[tuple[tuple[int, ...
                 stack.append((chosen + (i,), both, rest))
 
 
-def _states(pairs: DataFrame, p: int, q: int, split: str, count: bool) -> DataFrame:
-    """Runs :func:`walk_root` for each root, or for each first edge of a root if ``split`` says so."""
+def _states(pairs: DataFrame, p: int, q: int, split: str, count: bool, heavy: int = HEAVY) -> DataFrame:
+    """Runs :func:`walk_root` for each root, or for each first edge of a root if ``split`` says so.
+
+    ``adaptive`` splits the roots with more than ``heavy`` later neighbours and leaves the others whole.
+    """
+    if split == "adaptive":
+        big = cut(pairs.groupBy("a").agg(F.count("*").alias("n")).where(F.col("n") > heavy).select("a"), "heavy")
+        parts = (pairs.join(big, "a", how) for how in ("left_anti", "left_semi"))
+        return reduce(DataFrame.unionByName, (_states(x, p, q, s, count) for x, s in zip(parts, ("root", "edge"))))
     ship_package(pairs.sparkSession)
     kind = dict(pairs.dtypes)
     v_kind = kind["shared"]
@@ -90,7 +100,7 @@ def _sql_states(pairs: DataFrame, p: int, q: int) -> DataFrame:
     return state.select("clique", "shared")
 
 
-def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine: str = "local", split: str = "root", count: bool = False) -> DataFrame:
+def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine: str = "local", split: str = "root", heavy: int = HEAVY, count: bool = False) -> DataFrame:
     """p-sets of the left layer with at least q common neighbours: ``clique, shared``, or ``size, n`` if only counted."""
     if engine not in ENGINES:
         raise ValueError(f"an engine is one of {ENGINES}, not {engine}")
@@ -110,14 +120,15 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
         states = _sql_states(pairs, p, q)
         return states.select(F.size("shared").cast("long").alias("size"), F.lit(1).cast("long").alias("n")) if count else states
     # the walk takes later neighbours in the order of the rows, whatever it is: a set is met once in any fixed order
-    return _states(pairs.withColumn("ra", F.col("rb")), p, q, split, count)
+    return _states(pairs.withColumn("ra", F.col("rb")), p, q, split, count, heavy)
 
 
-def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "root", limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
+def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "root", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
     """Counts (``n``) or lists (``left, right`` sorted arrays) all (p, q)-bicliques.
 
     ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. ``split``: a task's
-    group is a root of the two-hop graph, or an edge of it (``edge``) where roots are heavy. Listing with ``limit``
+    group is a root of the two-hop graph, an edge of it (``edge``), or an edge of roots with more than ``heavy`` later
+    neighbours and a root of the others (``adaptive``). Listing with ``limit``
     stops before subsets of common neighbours are made. ``wide`` counts in text, for counts beyond 38 digits.
     """
     if p < 1 or q < 1:
@@ -129,7 +140,7 @@ def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer:
         g = reduce_graph(g, p, q)
     anchor = choose_layer(g, p, q, exact=exact_cost) if layer == "auto" else layer
     own, other = (p, q) if anchor == "u" else (q, p)
-    found = cliques(g.side(anchor), own, other, order=order, engine=engine, split=split, count=mode == "count")
+    found = cliques(g.side(anchor), own, other, order=order, engine=engine, split=split, heavy=heavy, count=mode == "count")
     if mode == "count":
         return binomial_sum(cut(found, "sizes"), other, wide=wide)
     found = found if limit is None else found.limit(limit)

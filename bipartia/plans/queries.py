@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bipartia.operators import applications as apps
-from bipartia.operators import baselines, cost, grouped, layer, order, reduce, twohop, uncertain, vertex
+from bipartia.operators import baselines, cost, grouped, layer, order, reduce, temporal, twohop, uncertain, vertex
 from bipartia.sources.registry import GRAPHS, duck_edges, knn_graph, load
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -166,7 +166,7 @@ def expression_groups(s: SparkSession, d: str) -> DataFrame:
 
 
 _add("workload_expression_groups", expression_groups)
-_variants: dict[str, dict] = {"fixed_u": {"layer": "u"}, "fixed_v": {"layer": "v"}, "noreduce": {"reduce": False}, "exactcost": {"exact_cost": True}, "sqlengine": {"engine": "sql"}, "edgesplit": {"split": "edge"}, "order_random": {"order": "random"}, "order_core": {"order": "core"}, "order_twohop": {"order": "two_hop_degree"}}
+_variants: dict[str, dict] = {"fixed_u": {"layer": "u"}, "fixed_v": {"layer": "v"}, "noreduce": {"reduce": False}, "exactcost": {"exact_cost": True}, "sqlengine": {"engine": "sql"}, "edgesplit": {"split": "edge"}, "adaptivesplit": {"split": "adaptive", "heavy": 3}, "order_random": {"order": "random"}, "order_core": {"order": "core"}, "order_twohop": {"order": "two_hop_degree"}}
 for _n, _how in _variants.items():
     _add(f"{_n}_page_link_3_3", lambda s, d, how=_how: layer.layer_walk(load(s, d, "page_link"), 3, 3, **how), count_sql("page_link", 3, 3))
 for _n, _how in {"vwalk": {}, "vwalk_random": {"order": "random"}, "vwalk_noreduce": {"reduce": False}}.items():
@@ -274,6 +274,42 @@ def stream_counts(s: SparkSession, d: str) -> DataFrame:
 _add("stream_window_bicliques", stream_counts, f"WITH e AS (SELECT DISTINCT time_bucket(INTERVAL '7 days', ts, TIMESTAMP '1970-01-01') AS w, user_id AS u, event_type AS v FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL AND ts IS NOT NULL), t AS (SELECT a.w, count(*) AS c FROM e a JOIN e b ON a.w = b.w AND a.u = b.u AND a.v < b.v GROUP BY a.w, a.v, b.v) SELECT x.w AS window_start, CAST(coalesce(sum({choose_sql('c', 2)}), 0) AS {COUNT}) AS n FROM (SELECT DISTINCT w FROM e) x LEFT JOIN t ON t.w = x.w GROUP BY x.w")
 
 
+def shipped_prices(s: SparkSession, d: str) -> DataFrame:
+    """The total of the customer's last order up to the day that each line was shipped."""
+    o = s.read.parquet(f"{d}/orders.parquet").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey", F.col("o_orderdate").alias("day"), F.col("o_totalprice").alias("price"))
+    lines = s.read.parquet(f"{d}/lineitem.parquet").select("l_orderkey", "l_linenumber", F.col("l_shipdate").alias("day"))
+    lines = lines.join(o.select("l_orderkey", "o_custkey"), "l_orderkey")
+    return temporal.as_of(lines, o, "o_custkey", "day", "price").select("l_orderkey", "l_linenumber", "price")
+
+
+_add("shipped_prices_as_of", shipped_prices, "WITH o AS (SELECT o_custkey, o_orderdate AS day, max(o_totalprice) AS price FROM orders GROUP BY ALL), l AS (SELECT l_orderkey, l_linenumber, l_shipdate AS day, o_custkey FROM lineitem JOIN orders ON o_orderkey = l_orderkey) SELECT l_orderkey, l_linenumber, price FROM l ASOF LEFT JOIN o ON l.o_custkey = o.o_custkey AND l.day >= o.day")
+_add("co_occurring_events", lambda s, d: temporal.co_occurrences(s.read.parquet(f"{d}/events.parquet"), "event_type", "ts", "event_id", 300), "SELECT a.event_type AS key, a.event_id AS one, b.event_id AS two FROM events a JOIN events b ON a.event_type = b.event_type AND b.ts - a.ts <= INTERVAL 300 SECONDS AND (a.ts < b.ts OR (a.ts = b.ts AND a.event_id < b.event_id))")
+_add("degree_curve_cust_part", lambda s, d: temporal.degree_curve(load(s, d, "cust_part").degrees("u")), f"WITH t AS (SELECT deg, count(*) AS n FROM (SELECT u, count(*) AS deg FROM ({duck_edges('cust_part')}) GROUP BY u) GROUP BY deg) SELECT deg, n, CAST(sum(deg * n) OVER w AS BIGINT) AS edges, round(sum(deg * n) OVER w / sum(deg * n) OVER (), 9) AS share, lag(deg) OVER w AS lower, lead(deg) OVER w AS higher FROM t WINDOW w AS (ORDER BY deg)")
+_add("quarter_day_pivot", lambda s, d: s.read.parquet(f"{d}/events.parquet").withColumn("quarter", F.expr("concat('q', floor(hour(ts) / 6))")).groupBy("event_type").pivot("quarter", ["q0", "q1", "q2", "q3"]).count().na.fill(0), "SELECT event_type, " + ", ".join(f"count(*) FILTER (hour(ts) // 6 = {k}) AS q{k}" for k in range(4)) + " FROM events GROUP BY event_type")
+
+
+def stream_of(use: str) -> Query:
+    """A stream over events, run to the end of what is there."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        from bipartia.streaming import edges
+
+        stream = edges.edge_stream(s, f"{d}/events.parquet")
+        if use == "first":
+            return edges.drained(edges.first_edges(stream))
+        if use == "followed":
+            return edges.drained(edges.followed(stream, "click", "error", 3600))
+        buyers = s.read.parquet(f"{d}/customer.parquet").select("c_custkey", "c_mktsegment")
+        return edges.drained(edges.enriched(stream, buyers, "c_custkey")).groupBy("c_mktsegment", "v").agg(F.count("*").alias("n"))
+
+    return run
+
+
+_add("stream_first_edges", stream_of("first"), "SELECT DISTINCT date_trunc('day', ts)::TIMESTAMP AS window_start, user_id AS u, event_type AS v FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL AND ts IS NOT NULL")
+_add("stream_followed", stream_of("followed"), "SELECT a.user_id AS u, a.ts AS t1, b.ts AS t2 FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'error' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 3600 SECONDS")
+_add("stream_enriched", stream_of("enriched"), "SELECT c_mktsegment, event_type AS v, count(*) AS n FROM events JOIN customer ON c_custkey = user_id WHERE event_type IS NOT NULL AND ts IS NOT NULL GROUP BY ALL")
+
+
 def queries() -> dict[str, Query]:
     return dict(_queries)
 

@@ -26,6 +26,24 @@ def windowed_edges(stream: DataFrame, size: str = "1 day", late: str = "2 hours"
     return w.select(F.col("w.start").alias("window_start"), "u", "v", "n")
 
 
+def first_edges(stream: DataFrame, size: str = "1 day", late: str = "2 hours") -> DataFrame:
+    """``window_start, u, v``: each edge once a window, as soon as it is seen; a window's state goes with the watermark."""
+    t = stream.select(F.window("ts", size)["start"].alias("window_start"), "u", "v")
+    return t.withWatermark("window_start", late).dropDuplicates(["window_start", "u", "v"])
+
+
+def enriched(stream: DataFrame, table: DataFrame, key: str) -> DataFrame:
+    """Stream-static join: edges of a stream with the columns of a table whose ``key`` is the left vertex."""
+    return stream.join(table, stream["u"] == table[key])
+
+
+def followed(stream: DataFrame, first: str, then: str, seconds: int, late: str = "2 hours") -> DataFrame:
+    """``u, t1, t2``: stream-stream join of a vertex's edges to ``first`` and to ``then`` at most ``seconds`` later."""
+    one = stream.where(F.col("v") == first).select(F.col("u").alias("u1"), F.col("ts").alias("t1")).withWatermark("t1", late)
+    two = stream.where(F.col("v") == then).select("u", F.col("ts").alias("t2")).withWatermark("t2", late)
+    return one.join(two, F.expr(f"u = u1 and t2 >= t1 and t2 <= t1 + interval {seconds} seconds")).select("u", "t1", "t2")
+
+
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Runs a stream over what is there now, with a checkpoint and a Parquet sink in the shared folder; reads the sink.
 
