@@ -10,6 +10,7 @@ from bipartia.session import cut
 WEIGHTS = (5, 2, 1)
 CAP = 3
 SALTS = 64
+BAND = 256
 WORDS = r"[^\x20\x09-\x0D]+"
 
 def word_count(text: Column) -> Column:
@@ -51,7 +52,8 @@ def with_copies(docs: DataFrame, *, weights: tuple[int, ...] = WEIGHTS, cap: int
     order of size neighbours can stand in for one another, so a source's words stay near its target.
 
     Ranks are sums over groups of equal source, size and id remainder, and row numbers inside a group, so no group is
-    larger than a 64th of the rows of one size in one source. Equal rows may swap places. Null sources are one source,
+    larger than a 64th of the rows of one size in one source. The groups' sums run inside bands of 256 sizes, at most
+    16,384 groups each, and over the bands' totals, so a large source isn't one task. Equal rows may swap places. Null sources are one source,
     in last place; null texts count 0 words and get copies like others; an empty table stays empty.
     """
     size = F.col(size_col) if size_col else word_count(F.col(text_col))
@@ -59,8 +61,12 @@ def with_copies(docs: DataFrame, *, weights: tuple[int, ...] = WEIGHTS, cap: int
     rows = docs.withColumns({"__key": key, "__size": size, "__salt": F.coalesce(F.pmod(F.col(id_col), F.lit(SALTS)), F.lit(0)).cast("int")})
     groups = cut(rows.groupBy("__key", "__size", "__salt").agg(F.count("*").alias("n")), "mix")
     targets = source_targets(groups.groupBy(F.col("__key").alias("key")).agg(F.sum(F.col("__size") * F.col("n")).alias("size")), weights, cap)
-    running = Window.partitionBy("__key").orderBy("__size", "__salt").rowsBetween(Window.unboundedPreceding, -1)
-    groups = groups.select("__key", "__size", "__salt", F.coalesce(F.sum("n").over(running), F.lit(0)).alias("__before"))
+    band = F.floor(F.col("__size") / BAND)
+    below = Window.partitionBy("__key").orderBy("__band").rowsBetween(Window.unboundedPreceding, -1)
+    bands = groups.groupBy("__key", band.alias("__band")).agg(F.sum("n").alias("n")).select("__key", "__band", F.coalesce(F.sum("n").over(below), F.lit(0)).alias("__below"))
+    running = Window.partitionBy("__key", "__band").orderBy("__size", "__salt").rowsBetween(Window.unboundedPreceding, -1)
+    groups = groups.withColumn("__band", band).join(bands, ["__key", "__band"])
+    groups = groups.select("__key", "__size", "__salt", (F.col("__below") + F.coalesce(F.sum("n").over(running), F.lit(0))).alias("__before"))
     told = targets.select(F.col("key").alias("__key"), F.col("size").alias("__s"), F.col("target").alias("__target"), random_offset(F.col("key"), seed).alias("__offset"))
     placed = groups.join(told, "__key")
     within = Window.partitionBy("__key", "__size", "__salt").orderBy(id_col)
