@@ -10,7 +10,7 @@ from bipartia.session import cut
 WEIGHTS = (5, 2, 1)
 CAP = 3
 SALTS = 64
-BAND = 256
+BAND = 16
 WORDS = r"[^\x20\x09-\x0D]+"
 
 def word_count(text: Column) -> Column:
@@ -52,8 +52,8 @@ def with_copies(docs: DataFrame, *, weights: tuple[int, ...] = WEIGHTS, cap: int
     order of size neighbours can stand in for one another, so a source's words stay near its target.
 
     Ranks are sums over groups of equal source, size and id remainder, and row numbers inside a group, so no group is
-    larger than a 64th of the rows of one size in one source. The groups' sums run inside bands of 256 sizes, at most
-    16,384 groups each, and over the bands' totals, so a large source isn't one task. Equal rows may swap places. Null sources are one source,
+    larger than a 64th of the rows of one size in one source. The groups' sums run inside bands of 16 sizes, at most
+    1,024 groups each, and over the bands' totals, so a large source isn't one task. Equal rows may swap places. Null sources are one source,
     in last place; null texts count 0 words and get copies like others; an empty table stays empty.
     """
     size = F.col(size_col) if size_col else word_count(F.col(text_col))
