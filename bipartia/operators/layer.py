@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -19,21 +18,23 @@ from bipartia.operators.twohop import two_hop_pairs
 from bipartia.session import cut, frame_of, ship_package
 
 ENGINES = ("sql", "local")
+SPLITS = ("root", "edge", "adaptive")
 #: Later two-hop neighbours from which a root is split in adaptive runs.
 HEAVY = 2000
 
 
-def walk_root(masks: list[int], p: int, q: int) -> Iterator[tuple[tuple[int, ...], int]]:
+def walk_root(masks: list[int], p: int, q: int, led: bool = False) -> Iterator[tuple[tuple[int, ...], int]]:
     """Cliques of a root with p - 1 further members: positions in ``masks``, and the bits of the common neighbours.
 
     ``masks`` holds what each later two-hop neighbour shares with the root, as bits. The intersection of two of them
-    decides whether they go together, so the two-hop graph itself isn't needed below a root.
+    decides whether they go together, so the two-hop graph itself isn't needed below a root. ``led`` leaves only the
+    cliques that hold the first of them.
     """
     stack: list[tuple[tuple[int, ...], int, list[int]]] = [((), -1, list(range(len(masks))))]
     while stack:
         chosen, common, open_ = stack.pop()
         need = p - 1 - len(chosen)
-        for k, i in enumerate(open_):
+        for k, i in enumerate(open_[:1] if led and not chosen else open_):
             if len(open_) - k < need:
                 break
             both = masks[i] & common
@@ -47,30 +48,44 @@ def walk_root(masks: list[int], p: int, q: int) -> Iterator[tuple[tuple[int, ...
                 stack.append((chosen + (i,), both, rest))
 
 
+def heavy_roots(pairs: DataFrame, heavy: int) -> DataFrame | None:
+    """``a`` of the roots with more than ``heavy`` later neighbours, stored; None if there are none."""
+    big = cut(pairs.groupBy("a").agg(F.count("*").alias("n")).where(F.col("n") > heavy).select("a"), "heavy")
+    return None if big.isEmpty() else big
+
+
+def by_edge(pairs: DataFrame, roots: DataFrame | None = None) -> DataFrame:
+    """``a, lead, first`` and the columns of ``pairs (a, b, ..)``: the rows of each edge (a, lead), for ``roots`` or all.
+
+    An edge has its own row, the ``first``, and those of the neighbours that follow both its ends, found by two joins on
+    ends of pairs. A row of a root is copied once a triangle it is in, not once an edge of the root.
+    """
+    whole = pairs if roots is None else pairs.join(roots, "a", "left_semi")
+    arms = whole.select("a", F.col("b").alias("lead")).join(pairs.select(F.col("a").alias("lead"), "b"), "lead")
+    rest = arms.join(whole, ["a", "b"]).withColumn("first", F.lit(False))
+    return whole.withColumn("lead", F.col("b")).withColumn("first", F.lit(True)).unionByName(rest)
+
+
 def _states(pairs: DataFrame, p: int, q: int, split: str, count: bool, heavy: int = HEAVY) -> DataFrame:
     """Runs :func:`walk_root` for each root, or for each first edge of a root if ``split`` says so.
 
     ``adaptive`` splits the roots with more than ``heavy`` later neighbours and leaves the others whole.
     """
-    if split == "adaptive":
-        big = cut(pairs.groupBy("a").agg(F.count("*").alias("n")).where(F.col("n") > heavy).select("a"), "heavy")
-        parts = (pairs.join(big, "a", how) for how in ("left_anti", "left_semi"))
-        return reduce(DataFrame.unionByName, (_states(x, p, q, s, count) for x, s in zip(parts, ("root", "edge"))))
+    if split not in SPLITS:
+        raise ValueError(f"a split is one of {SPLITS}, not {split}")
+    big = heavy_roots(pairs, heavy) if split == "adaptive" else None
     ship_package(pairs.sparkSession)
     kind = dict(pairs.dtypes)
     v_kind = kind["shared"]
 
     def of(pdf: pd.DataFrame) -> pd.DataFrame:
-        if split == "edge":
-            pdf = pdf.sort_values("first", ascending=False, kind="stable")  # the first child leads
-        rows = pdf["shared"].tolist()
+        led = "first" in pdf
+        if led:
+            pdf = pdf.sort_values("first", ascending=False, kind="stable")  # the lead comes first
         bits: dict = {}
-        masks = [sum(1 << bits.setdefault(v, len(bits)) for v in s) for s in rows]
+        masks = [sum(1 << bits.setdefault(v, len(bits)) for v in s) for s in pdf["shared"].tolist()]
         root, others = pdf["a"].iloc[0], pdf["b"].tolist()
-        if split == "edge":
-            found = (((0, *(x + 1 for x in c)), m) for c, m in walk_root([x & masks[0] for x in masks[1:]], p - 1, q)) if p > 2 else iter([((0,), masks[0])])
-        else:
-            found = walk_root(masks, p, q)
+        found = walk_root(masks, p, q, led)
         if count:
             sizes: dict[int, int] = {}
             for _, m in found:
@@ -81,26 +96,33 @@ def _states(pairs: DataFrame, p: int, q: int, split: str, count: bool, heavy: in
         return frame_of(clique=[c for c, _ in out], shared=[s for _, s in out])
 
     schema = "size long, n long" if count else f"clique array<{kind['a']}>, shared {v_kind}"
-    if split == "root":
-        return pairs.select("a", "b", "shared").groupBy("a").applyInPandas(of, schema)
-    lead = pairs.select("a", F.col("b").alias("lead"), F.col("ra").alias("rl"))
-    dealt = pairs.join(lead, "a").where("rl < ra or (rl = ra and lead <= b)") if "ra" in pairs.columns else pairs.join(lead, "a").where("lead <= b")
-    dealt = dealt.select("a", "lead", "b", "shared", (F.col("b") == F.col("lead")).alias("first"))
-    return dealt.groupBy("a", "lead").applyInPandas(of, schema)
+    rows = pairs.select("a", "b", "shared")
+    if split == "edge" or big is not None:
+        edges = by_edge(rows, big).groupBy("a", "lead").applyInPandas(of, schema)
+    if split == "edge":
+        return edges
+    light = rows if big is None else rows.join(big, "a", "left_anti")
+    whole = light.groupBy("a").applyInPandas(of, schema)
+    return whole if big is None else whole.unionByName(edges)
 
 
 def _sql_states(pairs: DataFrame, p: int, q: int) -> DataFrame:
-    """``clique, shared`` by joins alone: level k + 1 joins level k with the pairs of its root."""
-    state = pairs.select("a", F.array("a", "b").alias("clique"), F.col("b").alias("last"), F.col("rb").alias("rl"), "shared")
-    more = pairs.select(F.col("a").alias("root"), F.col("b").alias("next"), F.col("rb").alias("rn"), F.col("shared").alias("with"))
+    """``clique, shared`` by joins alone: a state grows by the later neighbours of its last member that are its root's.
+
+    Both joins are on ends of pairs, so a root with many neighbours is met only through triangles.
+    """
+    state = pairs.select("a", F.array("a", "b").alias("clique"), F.col("b").alias("last"), "shared")
+    after = pairs.select(F.col("a").alias("last"), F.col("b").alias("next"))
+    more = pairs.select("a", F.col("b").alias("next"), F.col("shared").alias("with"))
     for _ in range(p - 2):
-        grown = state.join(more, state["a"] == more["root"]).where("rl < rn or (rl = rn and last < next)")
+        grown = state.join(after, "last").join(more, ["a", "next"])
         grown = grown.withColumn("both", F.array_intersect("shared", "with")).where(F.size("both") >= q)
-        state = grown.select("a", F.array_append("clique", F.col("next")).alias("clique"), F.col("next").alias("last"), F.col("rn").alias("rl"), F.col("both").alias("shared"))
+        clique = F.array_append("clique", F.col("next")).alias("clique")
+        state = grown.select("a", clique, F.col("next").alias("last"), F.col("both").alias("shared"))
     return state.select("clique", "shared")
 
 
-def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine: str = "local", split: str = "root", heavy: int = HEAVY, count: bool = False) -> DataFrame:
+def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine: str = "local", split: str = "adaptive", heavy: int = HEAVY, count: bool = False) -> DataFrame:
     """p-sets of the left layer with at least q common neighbours: ``clique, shared``, or ``size, n`` if only counted."""
     if engine not in ENGINES:
         raise ValueError(f"an engine is one of {ENGINES}, not {engine}")
@@ -111,8 +133,7 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
     rank = rank_vertices(g, "u", order, tau=q)
     if p == 2 and count:
         return two_hop_pairs(g, "u", q, rank=rank).groupBy(F.col("common").alias("size")).agg(F.count("*").alias("n"))
-    pairs = two_hop_pairs(g, "u", q, shared=True, rank=rank)
-    pairs = pairs.join(rank.toDF("b", "rb"), "b").select("a", "b", "rb", "shared")
+    pairs = two_hop_pairs(g, "u", q, shared=True, rank=rank).select("a", "b", "shared")
     if p == 2:
         return pairs.select(F.array("a", "b").alias("clique"), "shared")
     pairs = cut(pairs, "pairs")
@@ -120,10 +141,10 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
         states = _sql_states(pairs, p, q)
         return states.select(F.size("shared").cast("long").alias("size"), F.lit(1).cast("long").alias("n")) if count else states
     # the walk takes later neighbours in the order of the rows, whatever it is: a set is met once in any fixed order
-    return _states(pairs.withColumn("ra", F.col("rb")), p, q, split, count, heavy)
+    return _states(pairs, p, q, split, count, heavy)
 
 
-def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "root", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
+def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "adaptive", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
     """Counts (``n``) or lists (``left, right`` sorted arrays) all (p, q)-bicliques.
 
     ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. ``split``: a task's
@@ -161,4 +182,4 @@ def biclique_bound(n_u: int, n_v: int, p: int, q: int) -> int:
     return math.comb(n_u, p) * math.comb(n_v, q)
 
 
-__all__ = ["COUNT", "ENGINES", "biclique_bound", "cliques", "flat", "layer_walk", "walk_root"]
+__all__ = ["COUNT", "ENGINES", "HEAVY", "SPLITS", "biclique_bound", "by_edge", "cliques", "flat", "heavy_roots", "layer_walk", "walk_root"]

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from bipartia.functions.combinatorics import COUNT
 from bipartia.model import BipartiteGraph
 from bipartia.operators.cost import choose_layer
-from bipartia.operators.layer import layer_walk
+from bipartia.operators.layer import HEAVY, by_edge, heavy_roots, layer_walk
 from bipartia.operators.order import rank_vertices
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut, frame_of, ship_package
@@ -49,16 +49,19 @@ def prune(stars: dict[int, float], q: int, t: float, rules: frozenset[str]) -> d
     return stars
 
 
-def walk_root(rows: list[dict[int, tuple[float, float]]], p: int, q: int, t: float, rules: frozenset[str]) -> Iterator[tuple[tuple[int, ...], dict[int, float]]]:
+def walk_root(
+    rows: list[dict[int, tuple[float, float]]], p: int, q: int, t: float, rules: frozenset[str], led: bool = False
+) -> Iterator[tuple[tuple[int, ...], dict[int, float]]]:
     """Cliques below a root, as positions in ``rows``, and their star probabilities.
 
-    A row maps the neighbours it shares with the root to (probability at the root, its own).
+    A row maps the neighbours it shares with the root to (probability at the root, its own). ``led`` leaves only the
+    cliques that hold the first row.
     """
     first = []
     for r in rows:
         first.append(prune({v: a * b for v, (a, b) in r.items()}, q, t, rules))
     alive = [k for k, s in enumerate(first) if s is not None]
-    stack = [((k,), first[k], alive[i + 1 :]) for i, k in enumerate(alive)]
+    stack = [((k,), first[k], alive[i + 1 :]) for i, k in enumerate(alive) if k == 0 or not led]
     while stack:
         chosen, stars, open_ = stack.pop()
         if len(chosen) == p - 1:
@@ -111,7 +114,7 @@ def elementary(values: list[float], q: int) -> float:
     return e[q]
 
 
-def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozenset[str], layer: str, reduce: bool) -> DataFrame:
+def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozenset[str], layer: str, reduce: bool, heavy: int = HEAVY) -> DataFrame:
     spark = g.edges.sparkSession
     ship_package(spark)
     own = BipartiteGraph(g.edges.where(F.col("pr") >= t))
@@ -133,6 +136,9 @@ def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozens
         pairs = w.groupBy("a", "b").agg(F.collect_list(F.struct("v", "x", "y")).alias("shared")).where(F.size("shared") >= b)
 
     def of(pdf: pd.DataFrame) -> pd.DataFrame:
+        led = "first" in pdf
+        if led:
+            pdf = pdf.sort_values("first", ascending=False, kind="stable")  # the lead comes first
         rows, names, at = [], [], {}
         for s in pdf["shared"]:
             row = {}
@@ -147,7 +153,7 @@ def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozens
             only = prune({v: x for v, (x, _) in rows[0].items()}, b, t, rules)
             found = iter([] if only is None else [((), only)])
         else:
-            found = walk_root(rows, a, b, t, rules)
+            found = walk_root(rows, a, b, t, rules, led)
         if mode == "count":
             return frame_of(n=[Decimal(sum(count_likely(s, b, t) for _, s in found))])
         if mode == "expected":
@@ -155,21 +161,34 @@ def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozens
         out = [([root, *(others[k] for k in c)], [names[v] for v in vs], pr) for c, s in found for vs, pr in likely_subsets(s, b, t)]
         return frame_of(one=[x for x, _, _ in out], two=[y for _, y, _ in out], prob=[z for _, _, z in out])
 
-    grouped = pairs.select("a", "b", "shared").groupBy("a")
+    pairs = pairs.select("a", "b", "shared")
+    big = None
+    if a > 2:  # with two members a root has no search below its pairs
+        pairs = cut(pairs, "pairs")
+        big = heavy_roots(pairs, heavy)
+
+    def walked(schema: str) -> DataFrame:
+        light = pairs if big is None else pairs.join(big, "a", "left_anti")
+        whole = light.groupBy("a").applyInPandas(of, schema)
+        return whole if big is None else whole.unionByName(by_edge(pairs, big).groupBy("a", "lead").applyInPandas(of, schema))
+
     if mode == "count":
-        return grouped.applyInPandas(of, "n decimal(38,0)").agg(F.coalesce(F.sum("n").cast(COUNT), F.lit(0)).cast(COUNT).alias("n"))
+        return walked("n decimal(38,0)").agg(F.coalesce(F.sum("n").cast(COUNT), F.lit(0)).cast(COUNT).alias("n"))
     if mode == "expected":
-        return grouped.applyInPandas(of, "n double").agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("expected"))
-    listed = grouped.applyInPandas(of, f"one array<{kinds['u']}>, two array<{kinds['v']}>, prob double")
+        return walked("n double").agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("expected"))
+    listed = walked(f"one array<{kinds['u']}>, two array<{kinds['v']}>, prob double")
     listed = listed.select(F.array_sort("one").alias("one"), F.array_sort("two").alias("two"), "prob")
     names = ("left", "right") if anchor == "u" else ("right", "left")
     return listed.toDF(*names, "prob").select("left", "right", "prob")
 
 
-def prob_prune(g: BipartiteGraph, p: int, q: int, t: float, mode: str = "count", *, rules: frozenset[str] = RULES, layer: str = "auto", reduce: bool = True) -> DataFrame:
-    """``n``, or ``left, right, prob``: the walk with stars pruned at every step. Rules switch off one by one."""
+def prob_prune(g: BipartiteGraph, p: int, q: int, t: float, mode: str = "count", *, rules: frozenset[str] = RULES, layer: str = "auto", reduce: bool = True, heavy: int = HEAVY) -> DataFrame:
+    """``n``, or ``left, right, prob``: the walk with stars pruned at every step. Rules switch off one by one.
+
+    A root with more than ``heavy`` later neighbours is searched edge by edge.
+    """
     _checked(g, t)
-    return _walk(g, p, q, t, mode, frozenset(rules), layer, reduce)
+    return _walk(g, p, q, t, mode, frozenset(rules), layer, reduce, heavy)
 
 
 def prob_verify(g: BipartiteGraph, p: int, q: int, t: float, mode: str = "count", *, layer: str = "auto", reduce: bool = True) -> DataFrame:

@@ -50,6 +50,26 @@ def test_layer_walk_variants_agree(running):
         assert n(layer.layer_walk(running, 3, 2, **how)) == 1, how
 
 
+def test_a_split_root_is_searched_through_its_triangles(spark):
+    r = random.Random(11)
+    edges = {(u, v) for u in range(9) for v in range(9) if r.random() < 0.6}
+    g = graph(spark, edges)
+    for p, q in ((3, 2), (4, 2), (4, 3)):
+        want = len(brute(edges, p, q))
+        for how in ({"split": "adaptive", "heavy": 3}, {"split": "edge"}, {"split": "root"}, {"engine": "sql"}):
+            assert n(layer.layer_walk(g, p, q, layer="u", **how)) == want, (p, q, how)
+    pairs = layer.two_hop_pairs(g, "u", 2)
+    ends = {(x.a, x.b) for x in pairs.collect()}
+    triangles = sum({(a, b), (a, c), (b, c)} <= ends for a, b, c in itertools.combinations(range(9), 3))
+    assert layer.by_edge(pairs.select("a", "b")).count() == len(ends) + triangles
+    weights = {x: round(0.3 + 0.7 * r.random(), 3) for x in sorted(edges)}
+    w = BipartiteGraph(spark.createDataFrame([(u, v, x) for (u, v), x in weights.items()], "u long, v long, pr double"))
+    want = sum(math.prod(weights[x, y] for x in a for y in b) >= 0.05 for a, b in brute(edges, 3, 2))
+    assert want > 0
+    for heavy in (0, 3, 1000):
+        assert n(uncertain.prob_prune(w, 3, 2, 0.05, layer="u", heavy=heavy)) == want
+
+
 def test_lists_are_the_worked_example(running):
     want = [((1, 2), (1, 2, 3)), ((2, 3), (2, 3, 4))]
     assert listed(layer.layer_walk(running, 2, 3, "list")) == want
