@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import binomial_sum, subsets
 from bipartia.model import BipartiteGraph
+from bipartia.operators.blocks import pair_sizes
 from bipartia.operators.reduce import reduce_graph
-from bipartia.operators.twohop import two_hop_pairs
 from bipartia.session import cut, frame_of, ship_package
 
 
@@ -60,7 +60,7 @@ def wedge_butterfly(g: BipartiteGraph) -> DataFrame:
     """``n``: (2, 2)-bicliques from the wedges of the layer whose opposite degrees have the smaller sum of squares."""
     wedges = {s: g.degrees("v" if s == "u" else "u").agg(F.sum(F.col("deg") * F.col("deg"))).first()[0] or 0 for s in ("u", "v")}
     side = "u" if wedges["u"] <= wedges["v"] else "v"
-    return binomial_sum(cut(two_hop_pairs(g, side, 2).groupBy(F.col("common").alias("size")).agg(F.count("*").alias("n")), "sizes"), 2)
+    return binomial_sum(cut(pair_sizes(g, side, 2), "sizes"), 2)
 
 
 def wedge_butterfly_priority(g: BipartiteGraph) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import COUNT, binomial_sum, subsets
 from bipartia.model import BipartiteGraph
+from bipartia.operators.blocks import WHOLE, edges_of, pair_sizes, set_sizes, twin_classes
 from bipartia.operators.cost import choose_layer
 from bipartia.operators.order import rank_vertices
 from bipartia.operators.reduce import reduce_graph
@@ -130,9 +131,15 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
         if count:
             return g.degrees("u").where(F.col("deg") >= q).select(F.col("deg").alias("size"), F.lit(1).cast("long").alias("n"))
         return g.adjacency("u").where(F.col("deg") >= q).select(F.array("id").alias("clique"), F.col("nbrs").alias("shared"))
-    rank = rank_vertices(g, "u", order, tau=q)
     if p == 2 and count:
-        return two_hop_pairs(g, "u", q, rank=rank).groupBy(F.col("common").alias("size")).agg(F.count("*").alias("n"))
+        return pair_sizes(g, "u", q)
+    rank = rank_vertices(g, "u", order, tau=q)
+    if count and engine == "local":
+        if split not in SPLITS:
+            raise ValueError(f"a split is one of {SPLITS}, not {split}")
+        classes = twin_classes(g, "u", rank=rank)
+        if edges_of(classes) <= WHOLE:
+            return set_sizes(classes, p, q, {"root": math.inf, "edge": 0, "adaptive": heavy}[split])
     pairs = two_hop_pairs(g, "u", q, shared=True, rank=rank).select("a", "b", "shared")
     if p == 2:
         return pairs.select(F.array("a", "b").alias("clique"), "shared")

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
+from bipartia.operators.blocks import near_counts
 
 
 def two_hop_pairs(g: BipartiteGraph, side: str = "u", tau: int = 1, *, shared: bool = False, rank: DataFrame | None = None) -> DataFrame:
@@ -35,15 +36,9 @@ def two_hop_both(g: BipartiteGraph, p: int, q: int) -> DataFrame:
 def two_hop_degree(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame | None = None) -> DataFrame:
     """``id, d2``: how many vertices share ``tau`` neighbours with each vertex (of ``ids (id)``, if given), 0 included.
 
-    With ``ids`` only wedges that start at them are made.
+    With ``ids`` only their own blocks meet the others. No wedge is a row.
     """
-    e = g.side(side).edges.select("u", "v")
-    every = e.select(F.col("u").alias("id")).distinct()
-    every = every if ids is None else every.join(ids.select("id").distinct(), "id", "left_semi")
-    start = e.join(every, e["u"] == every["id"], "left_semi").toDF("a", "v")
-    near = start.join(e.toDF("b", "v"), "v").where("a <> b").groupBy("a", "b").agg(F.count("*").alias("common")).where(F.col("common") >= tau)
-    found = near.groupBy(F.col("a").alias("id")).agg(F.count("*").alias("d2"))
-    return every.join(found, "id", "left").select("id", F.coalesce("d2", F.lit(0)).alias("d2"))
+    return near_counts(g, side, tau, ids)
 
 
 def common_neighbors(g: BipartiteGraph, ids: list, side: str = "u") -> DataFrame:
