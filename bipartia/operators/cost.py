@@ -28,7 +28,10 @@ def estimate_two_hop_degree(g: BipartiteGraph, side: str = "u", tau: int = 1, r:
 def exact_two_hop_degree(g: BipartiteGraph, side: str = "u", tau: int = 1) -> DataFrame:
     """``layer, n, d, variance``: the summed degree D and the variance n * sum(d^2) - D^2 of one draw n * d."""
     d = two_hop_degree(g, side, tau)
-    return d.agg(F.count("*").alias("n"), F.coalesce(F.sum("d2"), F.lit(0)).alias("d"), F.coalesce(F.sum(F.col("d2") * F.col("d2")), F.lit(0)).alias("s")).select(F.lit(side).alias("layer"), "n", "d", (F.col("n") * F.col("s") - F.col("d") * F.col("d")).alias("variance"))
+    long = lambda c: F.col(c).cast("decimal(38,0)")  # noqa: E731  # products of sums pass 63 bits where their difference need not
+    square = F.coalesce(F.sum(long("d2") * F.col("d2")).cast("decimal(38,0)"), F.lit(0))
+    told = d.agg(F.count("*").alias("n"), F.coalesce(F.sum("d2"), F.lit(0)).alias("d"), square.alias("s"))
+    return told.select(F.lit(side).alias("layer"), "n", "d", (long("n") * long("s") - long("d") * long("d")).cast("long").alias("variance"))
 
 
 def estimate_with_replacement(g: BipartiteGraph, side: str = "u", tau: int = 1, r: int = 100, delta: float = 0.1, seed: str = "") -> DataFrame:
@@ -71,7 +74,8 @@ def layer_costs(g: BipartiteGraph, p: int, q: int, *, exact: bool = False, r: in
     rows = []
     for side, own, tau in (("u", p, q), ("v", q, p)):
         d_max = g.degrees(side).agg(F.max("deg")).first()[0] or 0
-        told = (exact_two_hop_degree(g, side, tau) if exact else estimate_two_hop_degree(g, side, tau, r)).first()
+        whole = two_hop_degree(g, side, tau).agg(F.count("*").alias("n"), F.coalesce(F.sum("d2"), F.lit(0)).alias("d")) if exact else None
+        told = (whole if exact else estimate_two_hop_degree(g, side, tau, r)).first()
         n, d = told["n"], float(told["d"] if exact else told["d_hat"])
         average = d / n if n else 0.0
         cost = average ** max(own - 2, 0) * d * d_max if own > 1 else float(n)
