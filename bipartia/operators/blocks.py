@@ -51,6 +51,12 @@ def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None =
     return cut(numbered(found, ["first"], "k").drop("first"), "classes")
 
 
+def representatives(g: BipartiteGraph) -> DataFrame:
+    """``side, id, m``: the first vertex of each class of both layers, as text, and how many it stands for."""
+    of = lambda s: twin_classes(g, s, members=True).select(F.lit(s).alias("side"), F.array_min("ids").cast("string").alias("id"), "m")
+    return of("u").unionByName(of("v"))
+
+
 def edges_of(classes: DataFrame) -> int:
     return classes.agg(F.sum(F.size("nbrs").cast("long"))).first()[0] or 0
 

@@ -64,3 +64,30 @@ def test_two_hop_degrees_and_pairs_over_blocks(spark, monkeypatch, parts):
     pairs = {(r["a"], r["b"]): r["common"] for r in blocks.pair_rows(g, "u", 3).collect()}
     assert pairs == {k: n for k, n in common.items() if k[0] < k[1] and n >= 3}
     assert sum(int(r["n"]) for r in blocks.pair_sizes(g, "u", 3).collect()) == len(pairs)
+
+
+def test_two_sided_walk_over_classes(spark):
+    from bipartia.operators.vertex import vertex_walk
+
+    g, near = graph(spark, 11, 14, 7)
+    for p, q in ((1, 2), (2, 2), (3, 2), (2, 3)):
+        shared = (len(set.intersection(*(near[u] for u in c))) for c in itertools.combinations(near, p))
+        want = sum(math.comb(s, q) for s in shared if s >= q)
+        for how in ({}, {"order": "random"}, {"prune": frozenset()}):
+            assert vertex_walk(g, p, q, **how).first()[0] == want
+        assert vertex_walk(g, p, q, "list").count() == want
+
+
+def test_two_sided_walk_counts_equal_vertices_at_once(spark):
+    from bipartia.operators.vertex import vertex_walk
+
+    rows = spark.range(1500).selectExpr("id as u", "explode(array(1, 2, 3)) as v")
+    assert vertex_walk(BipartiteGraph(rows), 3, 2, order="random").first()[0] == math.comb(1500, 3) * 3
+
+
+def test_variance_of_large_two_hop_degrees_is_exact(spark, monkeypatch):
+    from bipartia.operators import cost
+
+    big = spark.createDataFrame([(1, 3_000_000_000), (2, 3_000_000_001)], "id long, d2 long")
+    monkeypatch.setattr(cost, "two_hop_degree", lambda *a: big)
+    assert cost.exact_two_hop_degree(BipartiteGraph(big)).first()["variance"] == 1
