@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import binomial_sum, subsets
 from bipartia.model import BipartiteGraph
-from bipartia.operators.blocks import pair_sizes
+from bipartia.operators.blocks import pair_sizes, twin_classes
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut, frame_of, ship_package
 
@@ -17,17 +17,21 @@ def maximal_bicliques(g: BipartiteGraph, min_left: int = 1, min_right: int = 1)
     """``left, right`` of every maximal biclique with at least so many vertices.
 
     A task's group is a left vertex with all its two-hop neighbours. Below it, closed sets of common neighbours are
-    grown in one order of the neighbours; the group reports those whose smallest left vertex is its own.
+    grown in one order of the neighbours; the group reports those whose smallest left vertex is its own. One vertex
+    stands for all with the same neighbours, which are in the same bicliques.
     """
     ship_package(g.edges.sparkSession)
-    e = g.edges.select("u", "v")
+    g = BipartiteGraph(cut(g.edges.select("u", "v"), "edges"))
+    classes = cut(twin_classes(g, members=True).select(F.array_min("ids").alias("b"), "m", "ids"), "twins")
+    e = g.edges.join(classes.select(F.col("b").alias("u")), "u", "left_semi").select("u", "v")
     near = e.toDF("a", "v").join(e.toDF("b", "v"), "v").groupBy("a", "b").agg(F.collect_list("v").alias("shared")).where(F.size("shared") >= min_right)
+    near = near.join(classes.select("b", "m"), "b").select("a", "b", "shared", "m")
     kinds = dict(near.dtypes)
 
     def of(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("b")
         a, others = pdf["a"].iloc[0], pdf["b"].tolist()
-        own = others.index(a)
+        own, many = others.index(a), pdf["m"].tolist()
         bits: dict = {}
         masks = [sum(1 << bits.setdefault(v, len(bits)) for v in s) for s in pdf["shared"].tolist()]
         names, out = list(bits), []
@@ -35,7 +39,7 @@ def maximal_bicliques(g: BipartiteGraph, min_left: int = 1, min_right: int = 1)
         stack = [(start, frozenset(k for k, m in enumerate(masks) if m & start == start), own)]
         while stack:
             common, left, last = stack.pop()
-            if min(left) == own and len(left) >= min_left and common.bit_count() >= min_right:
+            if min(left) == own and sum(many[k] for k in left) >= min_left and common.bit_count() >= min_right:
                 out.append(([others[k] for k in sorted(left)], [names[k] for k in range(len(names)) if common >> k & 1]))
             for k in range(last + 1, len(masks)):
                 if k not in left and (both := common & masks[k]).bit_count() >= min_right:
@@ -45,7 +49,10 @@ def maximal_bicliques(g: BipartiteGraph, min_left: int = 1, min_right: int = 1)
         return frame_of(left=[x for x, _ in out], right=[y for _, y in out])
 
     found = near.groupBy("a").applyInPandas(of, f"left array<{kinds['a']}>, right {kinds['shared']}")
-    return found.select("left", F.array_sort("right").alias("right"))
+    found = cut(found.withColumn("n", F.monotonically_increasing_id()), "found")
+    members = found.select("n", F.explode("left").alias("b")).join(classes.select("b", "ids"), "b")
+    whole = members.groupBy("n").agg(F.array_sort(F.flatten(F.collect_list("ids"))).alias("left"))
+    return whole.join(found.select("n", "right"), "n").select("left", F.array_sort("right").alias("right"))
 
 
 def maximal_expand(g: BipartiteGraph, p: int, q: int, mode: str = "count") -> DataFrame:
