@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from bipartia.functions.combinatorics import COUNT, choose
 from bipartia.model import BipartiteGraph
 from bipartia.operators.baselines import wedge_butterfly
+from bipartia.operators.blocks import pair_rows
 from bipartia.operators.layer import cliques, layer_walk
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut
@@ -61,6 +62,9 @@ def cohesive_groups(g: BipartiteGraph, p: int = 3, q: int = 3, side: str = "u")
     """``a, b, n``: pairs of one layer and the bicliques that hold both."""
     h = reduce_graph(g.backbone(), p, q).side(side)
     own, other = (p, q) if side == "u" else (q, p)
+    if own == 2:  # a pair is its only clique, so nothing is grouped or stored
+        most = h.degrees("u").agg(F.max("deg")).first()[0] or other
+        return pair_rows(h, "u", other).select("a", "b", choose(F.col("common"), other, most).alias("n"))
     rows = cut(cliques(h, own, other).select("clique", F.size("shared").cast("long").alias("size")), "cliques")
     top = rows.agg(F.max("size")).first()[0] or other
     each = rows.withColumn("c", choose(F.col("size"), other, top))

@@ -6,15 +6,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
-from bipartia.operators.blocks import near_counts
+from bipartia.operators.blocks import near_counts, pair_rows
 
 
 def two_hop_pairs(g: BipartiteGraph, side: str = "u", tau: int = 1, *, shared: bool = False, rank: DataFrame | None = None) -> DataFrame:
     """``a, b, common[, shared]`` with at least ``tau`` common neighbours, a before b.
 
-    Wedges come from a self-join on the middle vertex, which splits hot ones at run time and needs no neighbour array of
-    a hub. ``rank (id, r)`` orders the layer by ``(r, id)``; else ids do, and each pair comes once.
+    Pairs alone come from blocks of neighbour lists. With ``shared`` or ``rank`` wedges come from a self-join on the
+    middle vertex, which splits hot ones at run time and needs no neighbour array of a hub. ``rank (id, r)`` orders the
+    layer by ``(r, id)``; else ids do, and each pair comes once.
     """
+    if rank is None and not shared:
+        return pair_rows(g, side, tau)
     e = g.side(side).edges.select("u", "v")
     if rank is not None:
         e = e.join(rank.toDF("u", "r"), "u")

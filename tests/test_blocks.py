@@ -91,3 +91,26 @@ def test_variance_of_large_two_hop_degrees_is_exact(spark, monkeypatch):
     big = spark.createDataFrame([(1, 3_000_000_000), (2, 3_000_000_001)], "id long, d2 long")
     monkeypatch.setattr(cost, "two_hop_degree", lambda *a: big)
     assert cost.exact_two_hop_degree(BipartiteGraph(big)).first()["variance"] == 1
+
+
+def test_maximal_bicliques_over_classes(spark):
+    from bipartia.operators.baselines import maximal_bicliques
+
+    g, near = graph(spark, 13, 12, 6)
+    want = set()
+    for n in range(1, len(near) + 1):
+        for c in itertools.combinations(sorted(near), n):
+            shared = set.intersection(*(near[u] for u in c))
+            if len(c) >= 2 and len(shared) >= 2 and {u for u in near if near[u] >= shared} == set(c):
+                want.add((c, tuple(sorted(shared))))
+    got = [(tuple(r["left"]), tuple(r["right"])) for r in maximal_bicliques(g, 2, 2).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_pairs_of_equal_vertices_shuffle_no_wedge(spark):
+    from bipartia.operators.applications import cohesive_groups
+
+    rows = spark.range(300).selectExpr("id as u", "explode(array(1, 2, 3)) as v")
+    pairs = cohesive_groups(BipartiteGraph(rows), 2, 2)
+    assert "HashAggregate" not in pairs._jdf.queryExecution().executedPlan().toString()
+    assert {(r["n"]) for r in pairs.collect()} == {3} and pairs.where("a < b").distinct().count() == math.comb(300, 2)
