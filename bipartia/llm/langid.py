@@ -18,7 +18,7 @@ ROUNDS = 3
 #: Words of more characters are fitted in logarithms, as their probabilities can underflow.
 LONG_WORD = 40
 START = "▁"
-CACHE_WORDS = 300_000
+CACHE_WORDS = 100_000
 UNKNOWN = "und"
 MIN_SCORE = 0.5
 

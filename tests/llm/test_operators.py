@@ -463,3 +463,18 @@ def test_archives_are_split_by_bytes(spark, tmp_path):
     got = {r["page_id"]: r["payload_bytes"] for r in warc.read_archives(spark, f"{tmp_path}/w").collect()}
     assert got == {k: len(h) for k, _, h in rows}
     assert warc.round_trip(pages.limit(0)).count() == 0
+
+
+def test_language_scores_survive_a_full_word_cache():
+    import numpy as np
+
+    from bipartia.llm import langid
+
+    pieces = [langid.START, *"abcdefghij"]
+    table = np.full((len(pieces) + 2, 2), 0.05)
+    words = ["".join("abcdefghij"[int(d)] for d in f"{k:06d}") for k in range(150_000)]
+    scorer = langid.Scorer(pieces, table)
+    first = scorer.texts([" ".join(words[:75_000])])
+    scorer.texts([" ".join(words[75_000:])])
+    assert len(scorer.rows) <= 100_000
+    assert np.allclose(scorer.texts([" ".join(words[:75_000])]), first)
