@@ -14,6 +14,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from bipartia.functions.combinatorics import COUNT
 from bipartia.model import BipartiteGraph, dictionary, numbered
@@ -134,7 +136,11 @@ def by_blocks(classes: DataFrame, schema: str, found, blocks: int, columns: list
     tasks = min(blocks * (blocks + 1) // 2, 2000)
     left, right = (t.drop("__own").repartition(tasks, "i", "j") for t in (left, right))
 
+    nothing = to_arrow_schema(T.StructType.fromDDL(schema)).empty_table()
+
     def of(key: tuple, a: pa.Table, b: pa.Table) -> pa.Table:
+        if not a.num_rows or not b.num_rows:  # a missing side has no columns
+            return nothing
         return found(a, b, not one_sided and key[0].as_py() == key[1].as_py())
 
     return left.groupBy("i", "j").cogroup(right.groupBy("i", "j")).applyInArrow(of, schema)

@@ -52,7 +52,7 @@ def test_many_equal_vertices_are_counted_without_their_sets(spark):
     assert layer.layer_walk(BipartiteGraph(rows), 4, 3, layer="u").first()[0] == math.comb(2000, 4) * 4
 
 
-@pytest.mark.parametrize("parts", [1, 3])
+@pytest.mark.parametrize("parts", [1, 3, 40])
 def test_two_hop_degrees_and_pairs_over_blocks(spark, monkeypatch, parts):
     monkeypatch.setattr(blocks, "blocks_of", lambda classes: parts)
     g, near = graph(spark, 7)
