@@ -12,12 +12,10 @@ from bipartia.operators.blocks import near_counts, pair_rows
 def two_hop_pairs(g: BipartiteGraph, side: str = "u", tau: int = 1, *, shared: bool = False, rank: DataFrame | None = None) -> DataFrame:
     """``a, b, common[, shared]`` with at least ``tau`` common neighbours, a before b.
 
-    Pairs alone come from blocks of neighbour lists. With ``shared`` or ``rank`` wedges come from a self-join on the
+    Wedges come from a self-join on the
     middle vertex, which splits hot ones at run time and needs no neighbour array of a hub. ``rank (id, r)`` orders the
     layer by ``(r, id)``; else ids do, and each pair comes once.
     """
-    if rank is None and not shared:
-        return pair_rows(g, side, tau)
     e = g.side(side).edges.select("u", "v")
     if rank is not None:
         e = e.join(rank.toDF("u", "r"), "u")
@@ -33,7 +31,7 @@ def two_hop_pairs(g: BipartiteGraph, side: str = "u", tau: int = 1, *, shared: b
 def two_hop_both(g: BipartiteGraph, p: int, q: int) -> DataFrame:
     """Pairs of both layers, with q common neighbours on u and p on v; ids as text, with their ``side``."""
     text = lambda df, s: df.select(F.lit(s).alias("side"), F.col("a").cast("string").alias("a"), F.col("b").cast("string").alias("b"), "common")
-    return text(two_hop_pairs(g, "u", q), "u").unionByName(text(two_hop_pairs(g, "v", p), "v"))
+    return text(pair_rows(g, "u", q), "u").unionByName(text(pair_rows(g, "v", p), "v"))
 
 
 def two_hop_degree(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame | None = None) -> DataFrame:
