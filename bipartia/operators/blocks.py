@@ -29,18 +29,28 @@ PAIR_ROWS = 1000
 STEP, CELLS = 1 << 22, 1 << 24
 #: Edges of a graph that a task of a search holds in full.
 WHOLE = 1 << 25
+#: Paths that an estimate of a search follows in each of so many tasks; operations that a state costs besides its matrix.
+PROBES, PROBE_TASKS, STATE = 250, 4, 200_000
 
 
-def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None = None, members: bool = False, start: DataFrame | None = None) -> DataFrame:
-    """``k, m, nbrs[, ids][, start]``, stored: classes of ``m`` vertices of a layer with the same neighbours, as numbers.
+def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None = None, members: bool = False, start: DataFrame | None = None, weigh: bool = False) -> DataFrame:
+    """``k, m, nbrs[, ids][, start][, w]``, stored: classes of ``m`` vertices of a layer with the same neighbours, as numbers.
 
     With ``rank (id, r)`` classes are numbered from 0 in order of their first vertex. ``start (id)`` marks the classes
-    with a vertex of it.
+    with a vertex of it. With ``weigh`` a neighbour also stands for all like it, and ``w`` says for how many each does.
     """
     e = cut(g.side(side).edges.select("u", "v"), "edges")
-    near = e.join(dictionary(e.select(F.col("v").alias("key"))).toDF("y", "v"), "v")
-    own = near.groupBy("u").agg(F.sort_array(F.collect_list(F.col("y").cast("int"))).alias("nbrs"))
+    if weigh:
+        alike = numbered_middles(e)
+        near = e.join(alike, "v")
+        both = F.sort_array(F.collect_list(F.struct(F.col("y").cast("int").alias("y"), "w")))
+        own = near.groupBy("u").agg(both.alias("both")).select("u", F.col("both.y").alias("nbrs"), F.col("both.w").alias("w"))
+    else:
+        near = e.join(dictionary(e.select(F.col("v").alias("key"))).toDF("y", "v"), "v")
+        own = near.groupBy("u").agg(F.sort_array(F.collect_list(F.col("y").cast("int"))).alias("nbrs"))
     more = [F.collect_list("u").alias("ids")] if members else []
+    if weigh:
+        more.append(F.first("w").alias("w"))
     if start is not None:
         own = own.join(start.select(F.col("id").alias("u"), F.lit(True).alias("start")).distinct(), "u", "left")
         more.append(F.coalesce(F.max("start"), F.lit(False)).alias("start"))
@@ -53,6 +63,13 @@ def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None =
     return cut(numbered(found, ["first"], "k").drop("first"), "classes")
 
 
+def numbered_middles(e: DataFrame) -> DataFrame:
+    """``v, y, w``: the first vertex of each class of right vertices, its number and how many it stands for."""
+    known = e.join(dictionary(e.select(F.col("u").alias("key"))).toDF("x", "u"), "u")
+    lists = known.groupBy("v").agg(F.sort_array(F.collect_list(F.col("x").cast("int"))).alias("own"))
+    return numbered(lists.groupBy("own").agg(F.min("v").alias("v"), F.count("*").alias("w")).select("v", "w"), ["v"], "y")
+
+
 def representatives(g: BipartiteGraph) -> DataFrame:
     """``side, id, m``: the first vertex of each class of both layers, as text, and how many it stands for."""
     of = lambda s: twin_classes(g, s, members=True).select(F.lit(s).alias("side"), F.array_min("ids").cast("string").alias("id"), "m")
@@ -231,7 +248,10 @@ def pair_rows(g: BipartiteGraph, side: str = "u", tau: int = 1) -> DataFrame:
 
 
 class Search:
-    """Counts sets of p vertices with q common neighbours by their number, over classes in order."""
+    """Counts sets of p vertices with q common neighbours by their number, over classes in order.
+
+    Neighbours count by their weights if the table has ``w``.
+    """
 
     def __init__(self, table: pa.Table, q: int):
         table = table.sort_by("k")
@@ -241,6 +261,13 @@ class Search:
         self.ends = np.append(0, np.cumsum(own.sizes))
         mids, self.begin, self.rows = own.by_middle()
         self.at = np.searchsorted(mids, own.flat)
+        self.w = np.ones(len(mids), np.int64)
+        if "w" in table.column_names:
+            lists = table.column("w").combine_chunks()
+            if isinstance(lists, pa.ChunkedArray):
+                lists = pa.concat_arrays(lists.chunks) if lists.num_chunks else pa.array([], lists.type)
+            self.w[self.at] = lists.flatten().to_numpy(zero_copy_only=False)
+        self.plain = bool((self.w == 1).all())
 
     def add(self, size: int, weight: int) -> None:
         self.sizes[size] = self.sizes.get(size, 0) + weight
@@ -248,12 +275,13 @@ class Search:
     def root(self, i: int, p: int, share: tuple[int, int] | None = None) -> None:
         """All sets whose first class is ``i``, or only those whose second one falls into a ``share``."""
         cols = self.at[self.ends[i] : self.ends[i + 1]]
-        if len(cols) < self.q:
+        size = int(self.w[cols].sum())
+        if size < self.q:
             return
         for k in range(1, min(self.m[i], p) + 1):
             if k == p:
                 if share is None or not share[0]:
-                    self.add(len(cols), math.comb(self.m[i], p))
+                    self.add(size, math.comb(self.m[i], p))
             else:
                 self.grow(cols, i, p - k, math.comb(self.m[i], k), share)
 
@@ -265,6 +293,8 @@ class Search:
         after = row > last
         row, col = row[after], col[after]
         names, inverse, count = np.unique(row, return_inverse=True, return_counts=True)
+        if not self.plain:
+            count = np.bincount(inverse, self.w[cols[col]], len(names))
         good = count >= self.q
         new = np.cumsum(good) - 1
         keep = good[inverse]
@@ -274,12 +304,15 @@ class Search:
         names, row, col = self.later(cols, last)
         if not len(names):
             return
-        if share is None and len(names) * len(cols) <= CELLS:
-            matrix = np.zeros((len(names), len(cols)), np.float32)
+        w = self.w[cols]
+        if len(names) * len(cols) <= CELLS:
+            exact = np.float32 if w.sum() < 1 << 24 else np.float64  # sums of weights are whole numbers below 2^24, or 2^53
+            matrix = np.zeros((len(names), len(cols)), exact)
             matrix[row, col] = 1
-            return self.dense(matrix, names, need, weight)
+            return self.dense(matrix, w.astype(exact), names, need, weight, share)
+        size = np.bincount(row, w[col], len(names)).astype(np.int64)
         if need == 1 and share is None:
-            return weighed(self.sizes, np.bincount(row), None if self.alone else self.mult[names], weight)
+            return weighed(self.sizes, size, None if self.alone else self.mult[names], weight)
         order = np.argsort(row, kind="stable")
         begin = np.searchsorted(row[order], np.arange(len(names) + 1))
         for j, name in enumerate(names.tolist()):
@@ -288,53 +321,115 @@ class Search:
                 for k in range(1, min(self.m[name], need) + 1):
                     more = weight * math.comb(self.m[name], k)
                     if k == need:
-                        self.add(len(own), more)
+                        self.add(int(size[j]), more)
                     else:
                         self.grow(own, name, need - k, more)
 
-    def dense(self, matrix: np.ndarray, names: np.ndarray, need: int, weight: int) -> None:
+    def dense(self, matrix: np.ndarray, w: np.ndarray, names: np.ndarray, need: int, weight: int, share: tuple[int, int] | None = None) -> None:
         """The same below a state whose candidates fit a matrix of ones; the last two members come from its products."""
-        size = matrix.sum(axis=1).astype(np.int64)
-        m = self.mult[names]
+        first = slice(None) if share is None else slice(share[0], None, share[1])
+        rows, size, m = np.arange(len(matrix))[first], (matrix @ w).astype(np.int64), self.mult[names]
         if need == 1:
-            return weighed(self.sizes, size, None if self.alone else m, weight)
-        if need == 2:
-            if not self.alone:
-                weighed(self.sizes, size[m > 1], (m * (m - 1) // 2)[m > 1], weight)
-            step = max(1, STEP // len(matrix))
-            for low in range(0, len(matrix) - 1, step):
-                part = matrix[low : low + step] @ matrix[low:].T
-                part[np.tri(*part.shape, dtype=bool)] = 0
+            return weighed(self.sizes, size[rows], None if self.alone else m[rows], weight)
+        heavy = matrix if self.plain else matrix * w
+        step = max(1, STEP // len(matrix))
+        if need == 2 and not self.alone:
+            twice = rows[m[rows] > 1]
+            weighed(self.sizes, size[twice], (m * (m - 1) // 2)[twice], weight)
+        for at in range(0, len(rows), step):
+            own = rows[at : at + step]
+            low = int(own[0])
+            part = (heavy[low : low + len(own)] if share is None else heavy[own]) @ matrix[low:].T
+            part[np.arange(low, len(matrix)) <= own[:, None]] = 0
+            if need == 2:
                 r, c = np.nonzero(part >= self.q)
-                weighed(self.sizes, part[r, c].astype(np.int64), None if self.alone else m[low + r] * m[low + c], weight)
-            return
-        for j in range(len(matrix)):
-            own = matrix[j + 1 :, matrix[j] > 0]
-            good = own.sum(axis=1) >= self.q
-            rest, after = own[good], names[j + 1 :][good]
-            for k in range(1, min(int(m[j]), need) + 1):
-                more = weight * math.comb(int(m[j]), k)
-                if k == need:
-                    self.add(int(size[j]), more)
-                elif len(rest):
-                    self.dense(rest, after, need - k, more)
+                weighed(self.sizes, part[r, c].astype(np.int64), None if self.alone else m[own[r]] * m[low + c], weight)
+                continue
+            for i, j in enumerate(own.tolist()):
+                after = np.flatnonzero(part[i] >= self.q) + low
+                cols = np.flatnonzero(matrix[j])
+                rest = matrix[after[:, None], cols] if len(after) else None
+                for k in range(1, min(int(m[j]), need) + 1):
+                    more = weight * math.comb(int(m[j]), k)
+                    if k == need:
+                        self.add(int(size[j]), more)
+                    elif rest is not None:
+                        self.dense(rest, w[cols], names[after], need - k, more)
+
+    def most_later(self) -> np.ndarray:
+        """For each class a number that its later candidates don't exceed: each takes q wedges of different middles, or weights of q."""
+        order = np.argsort(self.at, kind="stable")
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        wedges = self.begin[self.at + 1] - 1 - place  # rows of a middle are in order
+        before = lambda x: np.diff(np.append(0, np.cumsum(x))[self.ends])
+        bound = before(wedges * self.w[self.at]) // self.q
+        bound = np.minimum(bound, before(wedges) // (self.q if self.plain else 1))
+        return np.minimum(bound, len(self.k) - 1 - np.arange(len(self.k)))
+
+    def wide(self, heavy: float) -> np.ndarray:
+        """Which classes have more than ``heavy`` later candidates."""
+        wide = self.most_later() > heavy
+        for i in np.flatnonzero(wide).tolist():
+            cols = self.at[self.ends[i] : self.ends[i + 1]]
+            weights = None if self.plain else np.repeat(self.w[cols], self.begin[cols + 1] - self.begin[cols])
+            wide[i] = np.count_nonzero(np.bincount(self.rows[gathered(self.begin, cols)], weights)[i + 1 :] >= self.q) > heavy
+        return wide
+
+    def probe(self, p: int, at: int, step: int) -> float:
+        """Foretold operations of the whole search, the mean over paths that start at every ``step``-th class from ``at``.
+
+        A path takes one candidate at random at every step, and stands for as many as there were to take.
+        """
+        n, told, paths, draw = len(self.k), 0.0, 0, np.random.default_rng(at)
+        for i in range(at, n, step):
+            cols, last, many = self.at[self.ends[i] : self.ends[i + 1]], i, float(n)
+            paths += 1
+            for need in range(p - 1, 0, -1):
+                names, row, col = self.later(cols, last)
+                told += many * (STATE + len(names) * len(cols) * (len(names) if need == 2 else 1))
+                if need <= 2 or not len(names):
+                    break
+                many *= len(names)
+                j = int(draw.integers(len(names)))
+                last, cols = int(names[j]), cols[col[row == j]]
+        return told / max(paths, 1)
+
+
+def search_costs(classes: dict[str, tuple[DataFrame, int, int]]) -> dict[str, float]:
+    """Foretold operations of :func:`set_sizes` for each layer's (classes, p, q), from paths of a few roots."""
+    every = None
+    for side, (rows, p, q) in classes.items():
+        own = rows.select(F.lit(side).alias("side"), F.lit(p).alias("p"), F.lit(q).alias("q"), "k", "m", "nbrs", "w")
+        every = own if every is None else every.unionByName(own)
+    ship_package(every.sparkSession)
+    rows = every.withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(PROBE_TASKS - 1)))).repartition(PROBE_TASKS * len(classes), "side", "task")
+
+    def of(key: tuple, table: pa.Table) -> pa.Table:
+        side, task = (k.as_py() for k in key)
+        p, q = table.column("p")[0].as_py(), table.column("q")[0].as_py()
+        step = max(PROBE_TASKS, table.num_rows // PROBES)
+        return pa.table({"side": [side], "cost": [Search(table, q).probe(p, task * step // PROBE_TASKS, step)]})
+
+    told = rows.groupBy("side", "task").applyInArrow(of, "side string, cost double").groupBy("side").agg(F.avg("cost").alias("cost"))
+    return dict.fromkeys(classes, 0.0) | {r["side"]: r["cost"] for r in told.collect()}
 
 
 def set_sizes(classes: DataFrame, p: int, q: int, heavy: float) -> DataFrame:
     """``size, n``: how many p-sets of a layer have ``size`` common neighbours, q at least.
 
     ``classes`` are numbered in order. A task holds them all and takes its share of the roots; a root with more than
-    ``heavy`` later neighbours is searched by all tasks, each with its share of the second members.
+    ``heavy`` later neighbours is searched by all tasks, each with its share of the second members. For three members a
+    root is one product of matrices and is left whole, unless ``heavy`` is 0.
     """
     ship_package(classes.sparkSession)
-    tasks = max(12, min(64, (1 << 27) // max(1, edges_of(classes))))
-    rows = classes.select("k", "m", "nbrs").withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(tasks - 1)))).repartition(tasks, "task")
+    tasks = max(12, min(64, (1 << 25) // max(1, edges_of(classes))))  # each takes seconds to read a large graph
+    rows = classes.select("k", "m", "nbrs", *(["w"] if "w" in classes.columns else [])).withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(tasks - 1)))).repartition(tasks, "task")
 
     def of(key: tuple, table: pa.Table) -> pa.Table:
         own, search = key[0].as_py(), Search(table, q)
         n = len(search.k)
-        wedges = np.diff(np.append(0, np.cumsum(np.diff(search.begin)[search.at]))[search.ends])
-        wide = np.minimum(wedges, n - 1 - np.arange(n)) > heavy  # no root has more later neighbours
+        wide = search.wide(heavy if p > 3 or not heavy else math.inf)
         for i in np.flatnonzero(wide | (np.arange(n) % tasks == own)).tolist():
             search.root(i, p, (own, tasks) if wide[i] else None)
         return sizes_table(search.sizes)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import COUNT, binomial_sum, subsets
 from bipartia.model import BipartiteGraph
-from bipartia.operators.blocks import WHOLE, edges_of, pair_sizes, set_sizes, twin_classes
+from bipartia.operators.blocks import WHOLE, edges_of, pair_sizes, search_costs, set_sizes, twin_classes
 from bipartia.operators.cost import choose_layer
 from bipartia.operators.order import rank_vertices
 from bipartia.operators.reduce import reduce_graph
@@ -135,11 +135,9 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
         return pair_sizes(g, "u", q)
     rank = rank_vertices(g, "u", order, tau=q)
     if count and engine == "local":
-        if split not in SPLITS:
-            raise ValueError(f"a split is one of {SPLITS}, not {split}")
-        classes = twin_classes(g, "u", rank=rank)
+        classes = searched(g, order, q, rank)
         if edges_of(classes) <= WHOLE:
-            return set_sizes(classes, p, q, {"root": math.inf, "edge": 0, "adaptive": heavy}[split])
+            return set_sizes(classes, p, q, _wide(split, heavy))
     pairs = two_hop_pairs(g, "u", q, shared=True, rank=rank).select("a", "b", "shared")
     if p == 2:
         return pairs.select(F.array("a", "b").alias("clique"), "shared")
@@ -151,10 +149,38 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
     return _states(pairs, p, q, split, count, heavy)
 
 
+def searched(g: BipartiteGraph, order: str, q: int, rank: DataFrame | None = None) -> DataFrame:
+    """Weighed classes of the left layer for a search from the end of the order to its start.
+
+    The vertices an order puts first (those with most neighbours) have most candidates, so they come last and meet only
+    each other.
+    """
+    rank = rank_vertices(g, "u", order, tau=q) if rank is None else rank
+    return twin_classes(g, "u", rank=rank.select("id", (-F.col("r")).alias("r")), weigh=True)
+
+
+def _wide(split: str, heavy: int) -> float:
+    if split not in SPLITS:
+        raise ValueError(f"a split is one of {SPLITS}, not {split}")
+    return {"root": math.inf, "edge": 0, "adaptive": heavy}[split]
+
+
+def _cheaper(g: BipartiteGraph, p: int, q: int, order: str, split: str, heavy: int) -> tuple[str, DataFrame] | None:
+    """The layer whose search over classes costs less, and its sizes; None if a task can't hold the graph."""
+    known = {"u": (searched(g, order, q), p, q)}
+    if edges_of(known["u"][0]) > WHOLE:
+        return None
+    known["v"] = (searched(g.swap(), order, p), q, p)
+    cost = search_costs(known)
+    side = "u" if cost["u"] <= cost["v"] else "v"
+    return side, set_sizes(*known[side], _wide(split, heavy))
+
+
 def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "adaptive", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
     """Counts (``n``) or lists (``left, right`` sorted arrays) all (p, q)-bicliques.
 
-    ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. ``split``: a task's
+    ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. A count of three and
+    more on both sides instead asks what its search over classes would cost, unless ``exact_cost`` is set. ``split``: a task's
     group is a root of the two-hop graph, an edge of it (``edge``), or an edge of roots with more than ``heavy`` later
     neighbours and a root of the others (``adaptive``). Listing with ``limit``
     stops before subsets of common neighbours are made. ``wide`` counts in text, for counts beyond 38 digits.
@@ -166,6 +192,9 @@ def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer:
     g = g.backbone()
     if reduce:
         g = reduce_graph(g, p, q)
+    over = _cheaper(g, p, q, order, split, heavy) if mode == "count" and engine == "local" and layer == "auto" and min(p, q) > 2 and not exact_cost else None
+    if over:
+        return binomial_sum(cut(over[1], "sizes"), q if over[0] == "u" else p, wide=wide)
     anchor = choose_layer(g, p, q, exact=exact_cost) if layer == "auto" else layer
     own, other = (p, q) if anchor == "u" else (q, p)
     found = cliques(g.side(anchor), own, other, order=order, engine=engine, split=split, heavy=heavy, count=mode == "count")

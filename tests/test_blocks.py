@@ -114,3 +114,43 @@ def test_pairs_of_equal_vertices_shuffle_no_wedge(spark):
     pairs = cohesive_groups(BipartiteGraph(rows), 2, 2)
     assert "HashAggregate" not in pairs._jdf.queryExecution().executedPlan().toString()
     assert {(r["n"]) for r in pairs.collect()} == {3} and pairs.where("a < b").distinct().count() == math.comb(300, 2)
+
+
+@pytest.mark.parametrize("cells, step", [(1, 1), (1 << 24, 16)])
+def test_search_over_weighed_neighbours(spark, monkeypatch, cells, step):
+    monkeypatch.setattr(blocks, "CELLS", cells)
+    monkeypatch.setattr(blocks, "STEP", step)
+    g, near = graph(spark, 17, 16, 6)
+    near = {u: {(v, k) for v in s for k in range(v + 1)} for u, s in near.items()}  # v + 1 neighbours alike for each v
+    copied = BipartiteGraph(spark.createDataFrame([(u, f"{v}-{k}") for u, s in near.items() for v, k in s], "u string, v string"))
+    table = layer.searched(copied, "degree", 3).toArrow()
+    assert max(len(x) for x in table.column("nbrs").to_pylist()) <= 6
+    for p in (1, 2, 3, 4):
+        search = blocks.Search(table, 3)
+        for k in range(table.num_rows):
+            search.root(k, p)
+        want: dict[int, int] = {}
+        for c in itertools.combinations(near, p):
+            s = len(set.intersection(*(near[u] for u in c)))
+            if s >= 3:
+                want[s] = want.get(s, 0) + 1
+        assert search.sizes == want
+
+
+def test_a_count_takes_the_layer_whose_search_over_classes_is_smaller(spark):
+    # 40 different left vertices, 50 copies of each: over vertices the right layer looks cheaper, over classes the left one
+    r = random.Random(2)
+    lists = [r.sample(range(60), 6) for _ in range(40)]
+    rows = [(50 * i + k, v) for i, s in enumerate(lists) for k in range(50) for v in s]
+    g = BipartiteGraph(spark.createDataFrame(rows, "u int, v int"))
+    side, sizes = layer._cheaper(g, 4, 4, "degree", "adaptive", 2000)
+    assert side == "u"
+    shared = {}
+    for c in itertools.combinations_with_replacement(range(40), 4):
+        s = len(set.intersection(*(set(lists[i]) for i in c)))
+        if s >= 4:
+            shared[s] = shared.get(s, 0) + math.prod(math.comb(50, c.count(i)) for i in set(c))
+    got: dict[int, int] = {}
+    for x in sizes.collect():
+        got[x["size"]] = got.get(x["size"], 0) + int(x["n"])
+    assert got == shared
