@@ -6,6 +6,7 @@ import math
 from collections.abc import Iterator
 from decimal import Decimal
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -102,6 +103,11 @@ def count_likely(stars: dict[int, float], q: int, t: float) -> int:
     weakest = sorted(stars.values())[:q]
     if len(weakest) == q and math.prod(weakest) * SLACK >= t:
         return math.comb(len(stars), q)
+    if q == 2:  # a star's partners begin in order at t over it; products next to t are tested one by one
+        x = np.sort(np.fromiter(stars.values(), float, len(stars)))
+        sure, maybe = (np.maximum(np.searchsorted(x, t * c / x), np.arange(1, len(x) + 1)) for c in (1 / SLACK, SLACK))
+        near = sum(int((x[k + 1 :][maybe[k] - k - 1 : sure[k] - k - 1] * x[k] >= t).sum()) for k in np.flatnonzero(maybe < sure).tolist())
+        return int((len(x) - sure).sum()) + near
     return sum(1 for _ in likely_subsets(stars, q, t))
 
 
@@ -114,7 +120,7 @@ def elementary(values: list[float], q: int) -> float:
     return e[q]
 
 
-def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozenset[str], layer: str, reduce: bool, heavy: int = HEAVY) -> DataFrame:
+def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozenset[str], layer: str, reduce: bool, heavy: int = HEAVY, levels: tuple[float, ...] = ()) -> DataFrame:
     spark = g.edges.sparkSession
     ship_package(spark)
     own = BipartiteGraph(g.edges.where(F.col("pr") >= t))
@@ -156,6 +162,9 @@ def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozens
             found = walk_root(rows, a, b, t, rules, led)
         if mode == "count":
             return frame_of(n=[Decimal(sum(count_likely(s, b, t) for _, s in found))])
+        if mode == "sizes":
+            stars = [s for _, s in found]
+            return frame_of(t=list(levels), n=[Decimal(sum(count_likely(s, b, x) for s in stars)) for x in levels])
         if mode == "expected":
             return frame_of(n=[math.fsum(elementary(list(s.values()), b) for _, s in found)])
         out = [([root, *(others[k] for k in c)], [names[v] for v in vs], pr) for c, s in found for vs, pr in likely_subsets(s, b, t)]
@@ -174,6 +183,8 @@ def _walk(g: BipartiteGraph, p: int, q: int, t: float, mode: str, rules: frozens
 
     if mode == "count":
         return walked("n decimal(38,0)").agg(F.coalesce(F.sum("n").cast(COUNT), F.lit(0)).cast(COUNT).alias("n"))
+    if mode == "sizes":
+        return walked("t double, n decimal(38,0)").groupBy("t").agg(F.sum("n").cast(COUNT).alias("n"))
     if mode == "expected":
         return walked("n double").agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("expected"))
     listed = walked(f"one array<{kinds['u']}>, two array<{kinds['v']}>, prob double")
@@ -211,9 +222,12 @@ def expected_count(g: BipartiteGraph, p: int, q: int, *, layer: str = "auto") ->
 
 
 def result_sizes(g: BipartiteGraph, p: int, q: int, thresholds: list[float]) -> DataFrame:
-    """``t, n``: one walk at the smallest threshold, then a count for each."""
-    listed = cut(prob_prune(g, p, q, min(thresholds), "list").select("prob"), "probs")
-    return listed.agg(*(F.sum(F.when(F.col("prob") >= t, 1).otherwise(0)).alias(f"n{k}") for k, t in enumerate(thresholds))).select(F.explode(F.array(*(F.struct(F.lit(float(t)).alias("t"), F.coalesce(f"n{k}", F.lit(0)).cast(COUNT).alias("n")) for k, t in enumerate(thresholds)))).alias("x")).select("x.t", "x.n")
+    """``t, n``: one walk at the smallest threshold, in which each is counted; no biclique is a row."""
+    _checked(g, min(thresholds))
+    levels = tuple(dict.fromkeys(float(t) for t in thresholds))
+    told = _walk(g, p, q, min(levels), "sizes", RULES, "auto", True, levels=levels)
+    every = g.edges.sparkSession.createDataFrame([(float(t),) for t in thresholds], "t double")
+    return every.join(told, "t", "left").select("t", F.coalesce("n", F.lit(0)).cast(COUNT).alias("n"))
 
 
 def top_uncertain(g: BipartiteGraph, p: int, q: int, t: float, k: int) -> DataFrame:

@@ -154,3 +154,25 @@ def test_a_count_takes_the_layer_whose_search_over_classes_is_smaller(spark):
     for x in sizes.collect():
         got[x["size"]] = got.get(x["size"], 0) + int(x["n"])
     assert got == shared
+
+
+def test_likely_pairs_are_counted_without_listing_them(spark, monkeypatch):
+    from bipartia.operators import uncertain
+
+    r = random.Random(4)
+    for n in (2, 3, 40):
+        stars = {k: r.choice([0.5, 0.25, 0.1, r.random()]) for k in range(n)}
+        for t in (0.05, 0.125, 0.25, 0.3):
+            want = sum(1 for _ in uncertain.likely_subsets(stars, 2, t))
+            with monkeypatch.context() as m:
+                m.setattr(uncertain, "likely_subsets", None)
+                assert uncertain.count_likely(stars, 2, t) == want
+
+
+def test_result_sizes_list_no_biclique(spark, monkeypatch):
+    from bipartia.operators import uncertain
+
+    g = BipartiteGraph(spark.range(40).selectExpr("id as u", "explode(array(1, 2, 3)) as v").selectExpr("u", "v", "0.5D as pr"))
+    monkeypatch.setattr(uncertain, "prob_prune", None)
+    got = {x["t"]: int(x["n"]) for x in uncertain.result_sizes(g, 2, 2, [0.05, 0.0625, 0.07]).collect()}
+    assert got == {0.05: math.comb(40, 2) * 3, 0.0625: math.comb(40, 2) * 3, 0.07: 0}
