@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import binomial_sum, subsets
 from bipartia.model import BipartiteGraph
-from bipartia.operators.blocks import pair_sizes, twin_classes
+from bipartia.operators.blocks import pair_sizes, ranked_pair_sizes, twin_classes
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut, frame_of, ship_package
 
@@ -71,14 +71,10 @@ def wedge_butterfly(g: BipartiteGraph) -> DataFrame:
 
 
 def wedge_butterfly_priority(g: BipartiteGraph) -> DataFrame:
-    """``n``: (2, 2)-bicliques from wedges whose start outranks middle and end, over degree ranks of both layers."""
-    e = g.edges.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"))
-    du, dv = e.groupBy("u").agg(F.count("*").alias("du")), e.groupBy("v").agg(F.count("*").alias("dv"))
-    e = cut(e.join(du, "u").join(dv, "v").select(F.struct("du", F.lit(0).alias("s"), F.col("u").alias("i")).alias("x"), F.struct(F.col("dv").alias("du"), F.lit(1).alias("s"), F.col("v").alias("i")).alias("y")), "arcs")
-    sizes = None
-    for start, middle in (("x", "y"), ("y", "x")):
-        one = e.select(F.col(start).alias("a"), F.col(middle).alias("m")).where("a > m")
-        two = e.select(F.col(start).alias("b"), F.col(middle).alias("m"))
-        own = one.join(two, "m").where("a > b").groupBy("a", "b").agg(F.count("*").alias("size")).groupBy("size").agg(F.count("*").alias("n"))
-        sizes = own if sizes is None else sizes.unionByName(own)
+    """``n``: (2, 2)-bicliques from wedges whose start outranks middle and end, over degree ranks of both layers.
+
+    The wedges of two ends are counted in memory, over classes of equal vertices; none is a row.
+    """
+    g = BipartiteGraph(cut(g.edges.select("u", "v"), "edges"))
+    sizes = ranked_pair_sizes(g, "u").unionByName(ranked_pair_sizes(g, "v"))
     return binomial_sum(cut(sizes, "sizes"), 2)

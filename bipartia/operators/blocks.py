@@ -6,6 +6,7 @@ neighbour lists, or all lists for a share of the roots, and counts in memory; on
 
 from __future__ import annotations
 
+import copy
 import math
 from collections.abc import Iterator
 from decimal import Decimal
@@ -27,6 +28,8 @@ BLOCK, SMALL, BLOCKS = 1 << 22, 100_000, 8
 PAIR_ROWS = 1000
 #: Wedges counted at once, and cells of a dense matrix.
 STEP, CELLS = 1 << 22, 1 << 24
+#: Cells that a product of matrices passes in the time of one wedge.
+FAST = 100
 #: Edges of a graph that a task of a search holds in full.
 WHOLE = 1 << 25
 #: Paths that an estimate of a search follows in each of so many tasks; operations that a state costs besides its matrix.
@@ -80,6 +83,14 @@ def edges_of(classes: DataFrame) -> int:
     return classes.agg(F.sum(F.size("nbrs").cast("long"))).first()[0] or 0
 
 
+def values(table: pa.Table, column: str) -> np.ndarray:
+    """The elements of a column of lists, one list after the other."""
+    lists = table.column(column).combine_chunks()
+    if isinstance(lists, pa.ChunkedArray):
+        lists = pa.concat_arrays(lists.chunks) if lists.num_chunks else pa.array([], lists.type)
+    return lists.flatten().to_numpy(zero_copy_only=False)
+
+
 class Block:
     """Neighbour lists of the rows of a table: ``flat`` middles of ``row``, one after the other."""
 
@@ -92,6 +103,14 @@ class Block:
         self.flat = lists.flatten().to_numpy(zero_copy_only=False)
         self.row = np.repeat(np.arange(self.n), self.sizes)
         self.k, self.m = (table.column(c).to_numpy().astype(np.int64) for c in ("k", "m"))
+        self.w = values(table, "w") if "w" in table.column_names else None
+
+    def only(self, some: np.ndarray) -> Block:
+        """The block with ``some`` of its middles."""
+        out = copy.copy(self)
+        out.flat, out.row, out.w = self.flat[some], self.row[some], None if self.w is None else self.w[some]
+        out.sizes = np.bincount(out.row, minlength=self.n)
+        return out
 
     def by_middle(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Middles in order, where the rows of each begin, and the rows."""
@@ -108,36 +127,68 @@ def gathered(begin: np.ndarray, at: np.ndarray) -> np.ndarray:
 
 
 def overlaps(one: Block, two: Block, tau: int, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Rows of both blocks with ``tau`` common middles, and how many; each two once if the blocks are the ``same``."""
+    """Rows of both blocks with ``tau`` common middles, and how many; each two once if the blocks are the ``same``.
+
+    Middles of the first block count by their weights. Where lists are long for the number of middles, common ones come
+    from products of matrices instead of wedges.
+    """
     mids, begin, cols = two.by_middle()
     if not len(mids) or not one.n:
         return
     at = np.minimum(np.searchsorted(mids, one.flat), len(mids) - 1)
     hit = mids[at] == one.flat
-    at, row = at[hit], one.row[hit]
+    at, row, w = at[hit], one.row[hit], None if one.w is None else one.w[hit]
     first = np.searchsorted(row, np.arange(one.n + 1))
     work = np.concatenate([[0], np.cumsum(begin[at + 1] - begin[at])])[first]  # wedges before each row
+    if one.n * two.n * len(mids) <= FAST * work[-1] and len(mids) <= STEP:
+        yield from products(first, at, w, one.n, two, mids, tau, same)
+        return
     low = 0
     while low < one.n:
         high = max(low + 1, int(np.searchsorted(work, work[low] + STEP, "right")) - 1)
         own = slice(first[low], first[high])
-        where = gathered(begin, at[own])
-        col, r = cols[where], np.repeat(row[own] - low, begin[at[own] + 1] - begin[at[own]])
+        where, times = gathered(begin, at[own]), begin[at[own] + 1] - begin[at[own]]
+        col, r = cols[where], np.repeat(row[own] - low, times)
+        each = None if w is None else np.repeat(w[own], times)
         if same:
             later = col > r + low
-            col, r = col[later], r[later]
+            col, r, each = col[later], r[later], None if w is None else each[later]
         key = r * two.n + col
         if (high - low) * two.n <= max(8 * len(key), 1 << 16):
-            count = np.bincount(key)
+            count = np.bincount(key, each)
             key = np.flatnonzero(count >= tau)
             count = count[key]
         else:
-            key, count = np.unique(key, return_counts=True)
+            key, inverse, count = np.unique(key, return_inverse=True, return_counts=True)
+            count = count if each is None else np.bincount(inverse, each, len(key))
             key, count = key[count >= tau], count[count >= tau]
-        yield key // two.n + low, key % two.n, count
+        yield key // two.n + low, key % two.n, count.astype(np.int64)
         low = high
 
 
+def products(first: np.ndarray, at: np.ndarray, w: np.ndarray | None, n: int, two: Block, mids: np.ndarray, tau: int, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """The same for ``n`` rows whose middles, by number, are ``at`` from ``first``; a matrix of weights meets one of ones, part by part."""
+    exact = np.float32 if (len(mids) if w is None else np.bincount(at, w).sum()) < 1 << 24 else np.float64  # whole numbers below 2^24, or 2^53
+    place, wide = np.searchsorted(mids, two.flat), max(1, STEP // len(mids))
+    ends = np.append(0, np.cumsum(two.sizes))
+    for left in range(0, two.n, wide):
+        right = min(left + wide, two.n)
+        ones = np.zeros((right - left, len(mids)), exact)
+        ones[two.row[ends[left] : ends[right]] - left, place[ends[left] : ends[right]]] = 1
+        step = max(1, min(wide, STEP // (right - left)))
+        for low in range(0, min(n, right) if same else n, step):
+            high = min(low + step, n)
+            own = slice(first[low], first[high])
+            part = np.zeros((high - low, len(mids)), exact)
+            part[np.repeat(np.arange(high - low), np.diff(first[low : high + 1])), at[own]] = 1 if w is None else w[own]
+            part = part @ ones.T
+            good = part >= tau
+            if same:
+                good &= np.arange(left, right) > np.arange(low, high)[:, None]
+            r, c = np.nonzero(good)
+            yield r + low, c + left, part[good].astype(np.int64)
+
+
 def by_blocks(classes: DataFrame, schema: str, found, blocks: int, columns: list[str], one_sided: bool = False) -> DataFrame:
     """``found(one, two, same)`` of the tables of every two blocks, or of every starting block and block if ``one_sided``."""
     ship_package(classes.sparkSession)
@@ -203,6 +254,39 @@ def pair_sizes(g: BipartiteGraph, side: str = "u", tau: int = 1) -> DataFrame:
     return between.unionByName(within)
 
 
+def ranked_pair_sizes(g: BipartiteGraph, side: str = "u") -> DataFrame:
+    """``size, n``: how many pairs of a layer have ``size`` common neighbours, 2 at least, that the greater of the two outranks.
+
+    Vertices of both layers stand in order of degree, then layer, then id. Equal vertices have one degree, and so outrank
+    the same vertices of the other layer; of two with one degree either may lead, so classes decide like their members.
+    """
+    e = cut(g.side(side).edges.select("u", "v"), "edges")
+    du, dv = (e.groupBy(c).agg(F.count("*").alias(f"d{c}")) for c in ("u", "v"))
+    near = e.join(numbered_middles(e).join(dv, "v"), "v").join(du, "u")
+    low = F.col("dv") < F.col("du") if side == "u" else F.col("dv") <= F.col("du")
+    both = F.sort_array(F.collect_list(F.struct(F.col("y").cast("int").alias("y"), "w", low.alias("low"))))
+    own = near.groupBy("u").agg(both.alias("both"), F.first("du").alias("d")).select("d", F.col("both.y").alias("nbrs"), F.col("both.w").alias("w"), F.col("both.low").alias("low"))
+    found = own.groupBy("nbrs").agg(F.count("*").alias("m"), *(F.first(c).alias(c) for c in ("w", "low", "d")))
+    classes = cut(found.withColumn("k", F.monotonically_increasing_id()), "classes")
+
+    def of(a: pa.Table, b: pa.Table, same: bool) -> pa.Table:
+        one, two = Block(a), Block(b)
+        d1, d2 = (t.column("d").to_numpy() for t in (a, b))
+        sizes: dict[int, int] = {}
+        for r, c, n in overlaps(one.only(values(a, "low")), two, 2, False):
+            leads = (d1[r] > d2[c]) | (d1[r] == d2[c]) & (r < c if same else True)
+            weighed(sizes, n[leads], (one.m[r] * two.m[c])[leads])
+        for r, c, n in () if same else overlaps(two.only(values(b, "low")), one, 2, False):
+            leads = d2[r] > d1[c]
+            weighed(sizes, n[leads], (two.m[r] * one.m[c])[leads])
+        return sizes_table(sizes)
+
+    between = by_blocks(classes, "size long, n decimal(38,0)", of, blocks_of(classes), ["w", "low", "d"])
+    size = F.aggregate(F.arrays_zip("w", "low"), F.lit(0).cast("long"), lambda n, x: n + F.when(x["low"], x["w"]).otherwise(0))
+    within = classes.where("m > 1").select(size.alias("size"), (F.col("m") * (F.col("m") - 1) / 2).cast(COUNT).alias("n"))
+    return between.unionByName(within.where("size >= 2"))
+
+
 def near_counts(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame | None = None) -> DataFrame:
     """``id, d2``: how many vertices share ``tau`` neighbours with each vertex (of ``ids (id)``, if given)."""
     classes = twin_classes(g, side, members=True, start=ids)
@@ -263,10 +347,7 @@ class Search:
         self.at = np.searchsorted(mids, own.flat)
         self.w = np.ones(len(mids), np.int64)
         if "w" in table.column_names:
-            lists = table.column("w").combine_chunks()
-            if isinstance(lists, pa.ChunkedArray):
-                lists = pa.concat_arrays(lists.chunks) if lists.num_chunks else pa.array([], lists.type)
-            self.w[self.at] = lists.flatten().to_numpy(zero_copy_only=False)
+            self.w[self.at] = own.w
         self.plain = bool((self.w == 1).all())
 
     def add(self, size: int, weight: int) -> None:

@@ -176,3 +176,52 @@ def test_result_sizes_list_no_biclique(spark, monkeypatch):
     monkeypatch.setattr(uncertain, "prob_prune", None)
     got = {x["t"]: int(x["n"]) for x in uncertain.result_sizes(g, 2, 2, [0.05, 0.0625, 0.07]).collect()}
     assert got == {0.05: math.comb(40, 2) * 3, 0.0625: math.comb(40, 2) * 3, 0.07: 0}
+
+
+@pytest.mark.parametrize("fast", [0, 1 << 40])
+def test_common_middles_of_blocks_by_wedges_and_by_products(monkeypatch, fast):
+    import numpy as np
+    import pyarrow as pa
+
+    monkeypatch.setattr(blocks, "FAST", fast)
+    monkeypatch.setattr(blocks, "STEP", 64)
+    r = random.Random(9)
+    weight = {y: r.choice([1, 2, 1 << 30]) for y in range(12)}
+
+    def block(n, weighed):
+        lists = [sorted(y for y in range(12) if r.random() < 0.6) for _ in range(n)]
+        own = {"w": [[weight[y] for y in s] for s in lists]} if weighed else {}
+        return lists, blocks.Block(pa.table({"k": list(range(n)), "m": [1] * n, "nbrs": pa.array(lists, pa.list_(pa.int32())), **own}))
+
+    for weighed in (False, True):
+        (la, a), (lb, b) = block(17, weighed), block(23, weighed)
+        size = lambda x, y: sum(weight[m] if weighed else 1 for m in set(x) & set(y))  # noqa: E731, B023
+        for two, lists, same in ((b, lb, False), (a, la, True)):
+            got = {(i, j): n for x in blocks.overlaps(a, two, 4, same) for i, j, n in zip(*map(np.ndarray.tolist, x))}
+            assert got == {(i, j): n for i in range(17) for j in range(i + 1 if same else 0, len(lists)) if (n := size(la[i], lists[j])) >= 4}
+
+
+@pytest.mark.parametrize("parts", [1, 5])
+def test_wedges_by_priority_are_counted_over_classes(spark, monkeypatch, parts):
+    from bipartia.operators import baselines
+
+    monkeypatch.setattr(blocks, "blocks_of", lambda classes: parts)
+    for seed, n_u, n_v in ((3, 24, 9), (4, 8, 14)):
+        g, near = graph(spark, seed, n_u, n_v)
+        assert baselines.wedge_butterfly_priority(g).first()[0] == sum(math.comb(len(near[a] & near[b]), 2) for a, b in itertools.combinations(near, 2))
+
+
+def test_priority_wedges_of_many_equal_vertices_are_no_rows(spark):
+    from bipartia.operators import baselines
+
+    plans, kept = {}, baselines.cut
+
+    def cut(df, label):
+        plans[label] = df._jdf.queryExecution().executedPlan().toString()
+        return kept(df, label)
+
+    g = BipartiteGraph(spark.range(400).selectExpr("id as u", "explode(array(1, 2, 3)) as v"))
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(baselines, "cut", cut)
+        assert baselines.wedge_butterfly_priority(g).first()[0] == math.comb(400, 2) * 3
+    assert "Join" not in plans["sizes"]
