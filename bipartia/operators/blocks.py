@@ -209,7 +209,8 @@ def by_blocks(classes: DataFrame, schema: str, found, blocks: int, columns: list
     def of(key: tuple, a: pa.Table, b: pa.Table) -> pa.Table:
         if not a.num_rows or not b.num_rows:  # a missing side has no columns
             return nothing
-        return found(a, b, not one_sided and key[0].as_py() == key[1].as_py())
+        same = not one_sided and key[0].as_py() == key[1].as_py()
+        return found(a, a if same else b, same)  # both sides hold the same rows, but each in the order its shuffle gave
 
     return left.groupBy("i", "j").cogroup(right.groupBy("i", "j")).applyInArrow(of, schema)
 

@@ -52,14 +52,14 @@ def _numbered(g: BipartiteGraph, order: str, seed: str, stands: DataFrame | None
 
 
 def _neighbours(e: DataFrame, p: int, q: int, prune: frozenset[str]) -> DataFrame:
-    """``k, across, along``: later-ranked neighbours and two-hop neighbours of every vertex, as sorted arrays."""
+    """``k, isl, across, along``: whether a vertex is a left one, its neighbours and later-ranked two-hop neighbours, as sorted arrays."""
     parts = []
     for one, two, tau in (("x", "y", q), ("y", "x", p)):
         across = e.groupBy(F.col(one).alias("k")).agg(F.sort_array(F.collect_list(two)).alias("across"))
         w = e.toDF(*(("k", "m") if one == "x" else ("m", "k"))).join(e.toDF(*(("o", "m") if one == "x" else ("m", "o"))), "m").where("k < o")
         near = w.groupBy("k", "o").agg(F.sum(_many("m")).alias("n")).where(F.col("n") >= (tau if "two_hop" in prune else 1))
         along = near.groupBy("k").agg(F.sort_array(F.collect_list("o")).alias("along"))
-        parts.append(across.join(along, "k", "left").select("k", "across", F.coalesce("along", F.array().cast("array<bigint>")).alias("along")))
+        parts.append(across.join(along, "k", "left").select("k", F.lit(one == "x").alias("isl"), "across", F.coalesce("along", F.array().cast("array<bigint>")).alias("along")))
     return parts[0].unionByName(parts[1])
 
 
@@ -80,9 +80,8 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
     e, u, v = _numbered(g, order, seed, cut(representatives(g), "classes") if classes else None)
     e = cut(e, "edges")
     near = cut(_neighbours(e, p, q, prune), "near")
-    is_left = e.select(F.col("x").alias("k")).distinct().withColumn("isl", F.lit(True))
     empty = F.array().cast("array<bigint>")
-    seeds = near.join(is_left.hint("merge"), "k", "left").withColumn("isl", F.coalesce("isl", F.lit(False)))
+    held = [] if mode == "count" or stats else ["L", "R"]  # counts take no names
     later = lambda c: F.filter(c, lambda z: z > F.col("k"))
     top = near.agg(F.max(_many("k"))).first()[0] or 1
 
@@ -95,9 +94,9 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
             ways = F.when(F.col("c") == c, choose(_many("k"), c, top)).otherwise(ways)
         return rows.withColumn("ways", ways)
 
-    state = taken(seeds, F.lit(0), F.lit(0)).select(
-        F.when(F.col("isl"), F.col("c")).otherwise(0).alias("nl"), F.when(F.col("isl"), 0).otherwise(F.col("c")).alias("nr"), F.col("ways").alias("w"),
-        F.when(F.col("isl"), F.array("k")).otherwise(empty).alias("L"), F.when(F.col("isl"), empty).otherwise(F.array("k")).alias("R"),
+    names = [F.when(F.col("isl"), F.array("k")).otherwise(empty).alias("L"), F.when(F.col("isl"), empty).otherwise(F.array("k")).alias("R")] if held else []
+    state = taken(near, F.lit(0), F.lit(0)).select(
+        F.when(F.col("isl"), F.col("c")).otherwise(0).alias("nl"), F.when(F.col("isl"), 0).otherwise(F.col("c")).alias("nr"), F.col("ways").alias("w"), *names,
         F.when(F.col("isl"), F.col("along")).otherwise(later(F.col("across"))).alias("CL"), F.when(F.col("isl"), later(F.col("across"))).otherwise(F.col("along")).alias("CR"),
     )
     answers, seen = [], []
@@ -113,13 +112,13 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
         if state.isEmpty():
             break
         # one_hop off: candidates across are cut by rank alone, and adjacency is tested on the answers
-        child = state.select("nl", "nr", "w", "L", "R", "CL", "CR", F.explode(F.concat(F.transform("CL", lambda c: F.struct(c.alias("k"), F.lit(True).alias("isl"))), F.transform("CR", lambda c: F.struct(c.alias("k"), F.lit(False).alias("isl"))))).alias("c"))
+        child = state.select("nl", "nr", "w", *held, "CL", "CR", F.explode(F.concat(F.transform("CL", lambda c: F.struct(c.alias("k"), F.lit(True).alias("isl"))), F.transform("CR", lambda c: F.struct(c.alias("k"), F.lit(False).alias("isl"))))).alias("c"))
         # stored arrays take far more memory than their files, so they are not to be broadcast
-        child = taken(child.select("nl", "nr", "w", "L", "R", "CL", "CR", "c.k", "c.isl"), F.col("nl"), F.col("nr")).join(near.hint("merge"), "k")
+        child = taken(child.select("nl", "nr", "w", *held, "CL", "CR", "c.k", "c.isl"), F.col("nl"), F.col("nr")).join(near.drop("isl").hint("merge"), "k")
         later_l, later_r = (F.filter(c, lambda z: z > F.col("k")) for c in ("CL", "CR"))
+        names = [F.when(F.col("isl"), F.array_append("L", F.col("k"))).otherwise(F.col("L")).alias("L"), F.when(F.col("isl"), F.col("R")).otherwise(F.array_append("R", F.col("k"))).alias("R")] if held else []
         state = child.select(
-            F.when(F.col("isl"), F.col("nl") + F.col("c")).otherwise(F.col("nl")).alias("nl"), F.when(F.col("isl"), F.col("nr")).otherwise(F.col("nr") + F.col("c")).alias("nr"), (F.col("w") * F.col("ways")).cast(COUNT).alias("w"),
-            F.when(F.col("isl"), F.array_append("L", F.col("k"))).otherwise(F.col("L")).alias("L"), F.when(F.col("isl"), F.col("R")).otherwise(F.array_append("R", F.col("k"))).alias("R"),
+            F.when(F.col("isl"), F.col("nl") + F.col("c")).otherwise(F.col("nl")).alias("nl"), F.when(F.col("isl"), F.col("nr")).otherwise(F.col("nr") + F.col("c")).alias("nr"), (F.col("w") * F.col("ways")).cast(COUNT).alias("w"), *names,
             F.array_intersect(later_l, F.when(F.col("isl"), F.col("along")).otherwise(F.col("across"))).alias("CL"), F.array_intersect(later_r, F.when(F.col("isl"), F.col("across")).otherwise(F.col("along"))).alias("CR"),
         )
     every = answers[0]
@@ -132,11 +131,13 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
         return out.groupBy("depth", "kind").agg(F.count("*").alias("n"))
     # with both sides complete there is one biclique: C(size, 0)
     full = F.col("nl") == p
-    rest = every.select("w", "L", "R", "CL", "CR", F.when(full, q - F.col("nr")).otherwise(p - F.col("nl")).alias("need"), F.when(full, F.col("CR")).otherwise(F.col("CL")).alias("free"))
+    rest = every.select("w", *held, F.when(full, q - F.col("nr")).otherwise(p - F.col("nl")).alias("need"), F.when(full, F.col("CR")).otherwise(F.col("CL")).alias("free"))
     if mode == "count":
+        # the answers are read once, and each number of missing vertices takes its few sizes from a stored table
+        sizes = cut(rest.groupBy("need", _total("free").alias("size")).agg(F.sum("w").cast(COUNT).alias("n")), "sizes")
         total = None
-        for need in range(max(p, q) + 1):
-            one = binomial_sum(rest.where(F.col("need") == need).select(_total("free").alias("size"), F.col("w").alias("n")), need)
+        for need in sorted(r["need"] for r in sizes.select("need").distinct().collect()) or [0]:
+            one = binomial_sum(sizes.where(F.col("need") == need).select("size", "n"), need)
             total = one if total is None else total.unionByName(one)
         return total.agg(F.sum("n").cast(COUNT).alias("n"))
     listed = None

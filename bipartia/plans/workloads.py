@@ -41,12 +41,12 @@ def as_table(spark: SparkSession, rows: list[Row], *without: str) -> DataFrame:
 
 
 def orderings(spark: SparkSession, sf_dir: str, graphs=DEFAULTS, p: int = 4, q: int = 4) -> list[Row]:
-    """Vertex orders in both walks."""
+    """Vertex orders in both walks, on one reduced graph, as no order changes the reduction."""
     out = []
     for name in graphs:
-        g = load(spark, sf_dir, name)
-        out += [_run({"graph": name, "method": "layer_walk", "order": o}, lambda g=g, o=o: layer.layer_walk(g, p, q, order=o)) for o in ORDERS]
-        out += [_run({"graph": name, "method": "vertex_walk", "order": o}, lambda g=g, o=o: vertex.vertex_walk(g, p, q, order=o)) for o in ORDERS[:3]]
+        g = reduce.reduce_graph(load(spark, sf_dir, name), p, q)
+        out += [_run({"graph": name, "method": "layer_walk", "order": o}, lambda g=g, o=o: layer.layer_walk(g, p, q, order=o, reduce=False)) for o in ORDERS]
+        out += [_run({"graph": name, "method": "vertex_walk", "order": o}, lambda g=g, o=o: vertex.vertex_walk(g, p, q, order=o, reduce=False)) for o in ORDERS[:3]]
     return out
 
 

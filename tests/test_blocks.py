@@ -225,3 +225,12 @@ def test_priority_wedges_of_many_equal_vertices_are_no_rows(spark):
         m.setattr(baselines, "cut", cut)
         assert baselines.wedge_butterfly_priority(g).first()[0] == math.comb(400, 2) * 3
     assert "Join" not in plans["sizes"]
+
+
+def test_a_block_meets_itself_in_one_order_of_rows(spark):
+    import pyarrow as pa
+
+    classes = blocks.twin_classes(graph(spark)[0])
+    found = lambda a, b, same: pa.table({"same": [same], "one": [a is b]})
+    got = blocks.by_blocks(classes, "same boolean, one boolean", found, 3, []).collect()
+    assert any(r["same"] for r in got) and all(r["same"] == r["one"] for r in got)
