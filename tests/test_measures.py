@@ -1,5 +1,6 @@
 """Measures and searches on the running example."""
 
+import itertools
 import math
 import random
 from collections import Counter
@@ -95,3 +96,17 @@ def test_one_hop_more_of_reduction_loses_nothing(spark):
     for gain in (0.0, 0.5, 1.1):
         h = reduce.reduce_graph(g, 3, 2, gain)
         assert layer.layer_walk(h, 3, 2, reduce=False).first()[0] == 1
+
+
+def test_orders_share_one_reduction(spark, monkeypatch):
+    from bipartia.operators import layer, vertex
+    from bipartia.plans import workloads
+
+    g = BipartiteGraph(spark.createDataFrame([(u, v) for u in range(5) for v in range(4) if (u + v) % 4], "u int, v int"))
+    monkeypatch.setattr(workloads, "load", lambda *a: g)
+    monkeypatch.setattr(workloads, "ORDERS", ("degree",))
+    for module in (layer, vertex):
+        monkeypatch.setattr(module, "reduce_graph", None)
+    near = {u: {v for v in range(4) if (u + v) % 4} for u in range(5)}
+    want = sum(math.comb(len(near[a] & near[b]), 2) for a, b in itertools.combinations(near, 2))
+    assert [r["n"] for r in workloads.orderings(spark, "", graphs=("any",), p=2, q=2)] == [str(want)] * 2
