@@ -34,12 +34,14 @@ FAST = 100
 WHOLE = 1 << 25
 #: Paths that an estimate of a search follows in each of so many tasks; operations that a state costs besides its matrix.
 PROBES, PROBE_TASKS, STATE = 250, 4, 200_000
+#: Columns of classes that a search takes.
+SEARCHED = ("k", "m", "nbrs", "w", "r", "at")
 
 
 def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None = None, members: bool = False, start: DataFrame | None = None, weigh: bool = False) -> DataFrame:
-    """``k, m, nbrs[, ids][, start][, w]``, stored: classes of ``m`` vertices of a layer with the same neighbours, as numbers.
+    """``k, m, nbrs[, ids][, start][, w][, r, at]``, stored: classes of ``m`` vertices of a layer with the same neighbours, as numbers.
 
-    With ``rank (id, r)`` classes are numbered from 0 in order of their first vertex. ``start (id)`` marks the classes
+    With ``rank (id, r)`` classes stand in order of ``r, at``, the rank and name of their first vertex. ``start (id)`` marks the classes
     with a vertex of it. With ``weigh`` a neighbour also stands for all like it, and ``w`` says for how many each does.
     """
     e = cut(g.side(side).edges.select("u", "v"), "edges")
@@ -61,9 +63,15 @@ def twin_classes(g: BipartiteGraph, side: str = "u", *, rank: DataFrame | None =
         own = own.join(rank.toDF("u", "r"), "u")
         more.append(F.min(F.struct("r", "u")).alias("first"))
     found = own.groupBy("nbrs").agg(F.count("*").alias("m"), *more)
-    if rank is None:
-        return cut(found.withColumn("k", F.monotonically_increasing_id()), "classes")
-    return cut(numbered(found, ["first"], "k").drop("first"), "classes")
+    if rank is not None:
+        found = found.select("*", F.col("first.r").alias("r"), F.col("first.u").alias("at")).drop("first")
+    return cut(found.withColumn("k", F.monotonically_increasing_id()), "classes")
+
+
+def ordered(classes: DataFrame, rank: DataFrame) -> DataFrame:
+    """Stored classes with ``ids`` as :func:`twin_classes` gives them with ``rank (id, r)``."""
+    first = classes.select("k", F.explode("ids").alias("id")).join(rank.toDF("id", "r"), "id").groupBy("k").agg(F.min(F.struct("r", "id")).alias("first"))
+    return cut(classes.drop("ids").join(first, "k").select("*", F.col("first.r").alias("r"), F.col("first.id").alias("at")).drop("first"), "classes")
 
 
 def numbered_middles(e: DataFrame) -> DataFrame:
@@ -73,12 +81,18 @@ def numbered_middles(e: DataFrame) -> DataFrame:
     return numbered(lists.groupBy("own").agg(F.min("v").alias("v"), F.count("*").alias("w")).select("v", "w"), ["v"], "y")
 
 
-def representatives(g: BipartiteGraph) -> DataFrame:
+def representatives(g: BipartiteGraph, classes: dict[str, DataFrame] | None = None) -> DataFrame:
     """``side, id, m``: the first vertex of each class of both layers, as text, and how many it stands for."""
-    of = lambda s: twin_classes(g, s, members=True).select(F.lit(s).alias("side"), F.array_min("ids").cast("string").alias("id"), "m")
+    of = lambda s: (classes[s] if classes else twin_classes(g, s, members=True)).select(F.lit(s).alias("side"), F.array_min("ids").cast("string").alias("id"), "m")
     return of("u").unionByName(of("v"))
 
 
+def for_every_task(rows: DataFrame, tasks: int) -> DataFrame:
+    """Stored ``rows`` in full for each ``task``, a partition each: a task reads the table itself, no copy is shuffled."""
+    ids = rows.sparkSession.range(0, tasks, 1, tasks).select(F.col("id").cast("int").alias("task"))
+    return rows.coalesce(1).hint("shuffle_replicate_nl").crossJoin(ids)
+
+
 def edges_of(classes: DataFrame) -> int:
     return classes.agg(F.sum(F.size("nbrs").cast("long"))).first()[0] or 0
 
@@ -288,9 +302,14 @@ def ranked_pair_sizes(g: BipartiteGraph, side: str = "u") -> DataFrame:
     return between.unionByName(within.where("size >= 2"))
 
 
-def near_counts(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame | None = None) -> DataFrame:
-    """``id, d2``: how many vertices share ``tau`` neighbours with each vertex (of ``ids (id)``, if given)."""
-    classes = twin_classes(g, side, members=True, start=ids)
+def near_counts(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame | None = None, classes: DataFrame | None = None) -> DataFrame:
+    """``id, d2``: how many vertices share ``tau`` neighbours with each vertex (of ``ids (id)``, if given).
+
+    ``classes`` of all vertices, with members and maybe weights, may be given.
+    """
+    classes = twin_classes(g, side, members=True, start=ids) if classes is None else classes
+    weights = ["w"] if "w" in classes.columns else []
+    size = F.aggregate("w", F.lit(0).cast("long"), lambda n, w: n + w) if weights else F.size("nbrs")
     some = ids is not None
 
     def found(a: pa.Table, b: pa.Table, same: bool) -> pa.Table:
@@ -306,9 +325,9 @@ def near_counts(g: BipartiteGraph, side: str = "u", tau: int = 1, ids: DataFrame
             return pa.table({"k": one.k, "d": d1})
         return pa.table({"k": np.concatenate([one.k, two.k]), "d": np.concatenate([d1, d2])})
 
-    near = by_blocks(classes, "k long, d long", found, blocks_of(classes), [], some).groupBy("k").agg(F.sum("d").alias("d"))
+    near = by_blocks(classes, "k long, d long", found, blocks_of(classes), weights, some).groupBy("k").agg(F.sum("d").alias("d"))
     every = classes if ids is None else classes.where("start")
-    d2 = F.coalesce("d", F.lit(0)) + F.when(F.size("nbrs") >= tau, F.col("m") - 1).otherwise(0)
+    d2 = F.coalesce("d", F.lit(0)) + F.when(size >= tau, F.col("m") - 1).otherwise(0)
     out = every.join(near, "k", "left").select(F.explode("ids").alias("id"), d2.cast("long").alias("d2"))
     return out if ids is None else out.join(ids.select("id").distinct(), "id", "left_semi")
 
@@ -339,7 +358,7 @@ class Search:
     """
 
     def __init__(self, table: pa.Table, q: int):
-        table = table.sort_by("k")
+        table = table.sort_by([(c, "ascending") for c in ("r", "at")] if "r" in table.column_names else "k")
         own = Block(table)
         self.q, self.k, self.m, self.sizes = q, own.k, own.m.tolist(), {}
         self.mult, self.alone = own.m, bool((own.m == 1).all())
@@ -482,38 +501,49 @@ def search_costs(classes: dict[str, tuple[DataFrame, int, int]]) -> dict[str, fl
     """Foretold operations of :func:`set_sizes` for each layer's (classes, p, q), from paths of a few roots."""
     every = None
     for side, (rows, p, q) in classes.items():
-        own = rows.select(F.lit(side).alias("side"), F.lit(p).alias("p"), F.lit(q).alias("q"), "k", "m", "nbrs", "w")
+        own = for_every_task(rows.select(F.lit(side).alias("side"), F.lit(p).alias("p"), F.lit(q).alias("q"), *SEARCHED[:-1], F.col("at").cast("string").alias("at")), PROBE_TASKS)  # names of both layers as text
         every = own if every is None else every.unionByName(own)
     ship_package(every.sparkSession)
-    rows = every.withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(PROBE_TASKS - 1)))).repartition(PROBE_TASKS * len(classes), "side", "task")
 
-    def of(key: tuple, table: pa.Table) -> pa.Table:
-        side, task = (k.as_py() for k in key)
-        p, q = table.column("p")[0].as_py(), table.column("q")[0].as_py()
-        step = max(PROBE_TASKS, table.num_rows // PROBES)
-        return pa.table({"side": [side], "cost": [Search(table, q).probe(p, task * step // PROBE_TASKS, step)]})
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = whole(batches)
+        if table is not None:
+            side, p, q, task = (table.column(c)[0].as_py() for c in ("side", "p", "q", "task"))
+            step = max(PROBE_TASKS, table.num_rows // PROBES)
+            yield from pa.table({"side": [side], "cost": [Search(table, q).probe(p, task * step // PROBE_TASKS, step)]}).to_batches()
+
+    told: dict[str, list[float]] = {side: [] for side in classes}
+    for r in every.mapInArrow(of, "side string, cost double").collect():
+        told[r["side"]].append(r["cost"])
+    return {side: math.fsum(x) / max(len(x), 1) for side, x in told.items()}
 
-    told = rows.groupBy("side", "task").applyInArrow(of, "side string, cost double").groupBy("side").agg(F.avg("cost").alias("cost"))
-    return dict.fromkeys(classes, 0.0) | {r["side"]: r["cost"] for r in told.collect()}
+
+def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    """All rows of a task; None if there are none."""
+    held = [b for b in batches if b.num_rows]
+    return pa.Table.from_batches(held) if held else None
 
 
 def set_sizes(classes: DataFrame, p: int, q: int, heavy: float) -> DataFrame:
     """``size, n``: how many p-sets of a layer have ``size`` common neighbours, q at least.
 
-    ``classes`` are numbered in order. A task holds them all and takes its share of the roots; a root with more than
+    ``classes`` are stored. A task reads them all and takes its share of the roots; a root with more than
     ``heavy`` later neighbours is searched by all tasks, each with its share of the second members. For three members a
     root is one product of matrices and is left whole, unless ``heavy`` is 0.
     """
     ship_package(classes.sparkSession)
     tasks = max(12, min(64, (1 << 25) // max(1, edges_of(classes))))  # each takes seconds to read a large graph
-    rows = classes.select("k", "m", "nbrs", *(["w"] if "w" in classes.columns else [])).withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(tasks - 1)))).repartition(tasks, "task")
+    rows = for_every_task(classes.select(*(c for c in SEARCHED if c in classes.columns)), tasks)
 
-    def of(key: tuple, table: pa.Table) -> pa.Table:
-        own, search = key[0].as_py(), Search(table, q)
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = whole(batches)
+        if table is None:
+            return
+        own, search = table.column("task")[0].as_py(), Search(table, q)
         n = len(search.k)
         wide = search.wide(heavy if p > 3 or not heavy else math.inf)
         for i in np.flatnonzero(wide | (np.arange(n) % tasks == own)).tolist():
             search.root(i, p, (own, tasks) if wide[i] else None)
-        return sizes_table(search.sizes)
+        yield from sizes_table(search.sizes).to_batches()
 
-    return rows.groupBy("task").applyInArrow(of, "size long, n decimal(38,0)")
+    return rows.mapInArrow(of, "size long, n decimal(38,0)")

@@ -5,6 +5,7 @@ import math
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
 from bipartia.operators import blocks, layer, twohop
@@ -234,3 +235,20 @@ def test_a_block_meets_itself_in_one_order_of_rows(spark):
     found = lambda a, b, same: pa.table({"same": [same], "one": [a is b]})
     got = blocks.by_blocks(classes, "same boolean, one boolean", found, 3, []).collect()
     assert any(r["same"] for r in got) and all(r["same"] == r["one"] for r in got)
+
+
+def test_every_task_of_a_search_reads_the_classes_and_shuffles_no_copy(spark, monkeypatch):
+    plans, was = [], blocks.for_every_task
+
+    def kept(rows, tasks):
+        out = was(rows, tasks)
+        plans.append(out._jdf.queryExecution().executedPlan().toString())
+        assert {(r["task"], r["n"]) for r in out.groupBy("task").agg(F.count("*").alias("n")).collect()} == {(t, rows.count()) for t in range(tasks)}
+        assert out.rdd.getNumPartitions() == tasks
+        return out
+
+    monkeypatch.setattr(blocks, "for_every_task", kept)
+    g, near = graph(spark, 11)
+    want = sum(math.comb(len(set.intersection(*(near[u] for u in c))), 3) for c in itertools.combinations(near, 3))
+    assert layer.layer_walk(g, 3, 3).first()[0] == want
+    assert len(plans) == 3 and not any("Exchange" in x for x in plans)
