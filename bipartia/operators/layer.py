@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 
 from bipartia.functions.combinatorics import COUNT, binomial_sum, subsets
 from bipartia.model import BipartiteGraph
-from bipartia.operators.blocks import WHOLE, edges_of, pair_sizes, search_costs, set_sizes, twin_classes
+from bipartia.operators.blocks import WHOLE, edges_of, ordered, pair_sizes, search_costs, set_sizes, twin_classes
 from bipartia.operators.cost import choose_layer
-from bipartia.operators.order import rank_vertices
+from bipartia.operators.order import Common, rank_vertices
 from bipartia.operators.reduce import reduce_graph
 from bipartia.operators.twohop import two_hop_pairs
 from bipartia.session import cut, frame_of, ship_package
@@ -149,14 +149,16 @@ def cliques(g: BipartiteGraph, p: int, q: int, *, order: str = "degree", engine:
     return _states(pairs, p, q, split, count, heavy)
 
 
-def searched(g: BipartiteGraph, order: str, q: int, rank: DataFrame | None = None) -> DataFrame:
-    """Weighed classes of the left layer for a search from the end of the order to its start.
+def searched(g: BipartiteGraph, order: str, q: int, rank: DataFrame | None = None, side: str = "u", common: Common | None = None) -> DataFrame:
+    """Weighed classes of a layer for a search from the end of the order to its start.
 
     The vertices an order puts first (those with most neighbours) have most candidates, so they come last and meet only
     each other.
     """
-    rank = rank_vertices(g, "u", order, tau=q) if rank is None else rank
-    return twin_classes(g, "u", rank=rank.select("id", (-F.col("r")).alias("r")), weigh=True)
+    if rank is None:
+        rank = common.rank(side, order, q) if common else rank_vertices(g, side, order, tau=q)
+    rank = rank.select("id", (-F.col("r")).alias("r"))
+    return ordered(common.classes[side], rank) if common else twin_classes(g, side, rank=rank, weigh=True)
 
 
 def _wide(split: str, heavy: int) -> float:
@@ -165,18 +167,18 @@ def _wide(split: str, heavy: int) -> float:
     return {"root": math.inf, "edge": 0, "adaptive": heavy}[split]
 
 
-def _cheaper(g: BipartiteGraph, p: int, q: int, order: str, split: str, heavy: int) -> tuple[str, DataFrame] | None:
+def _cheaper(g: BipartiteGraph, p: int, q: int, order: str, split: str, heavy: int, common: Common | None = None) -> tuple[str, DataFrame] | None:
     """The layer whose search over classes costs less, and its sizes; None if a task can't hold the graph."""
-    known = {"u": (searched(g, order, q), p, q)}
+    known = {"u": (searched(g, order, q, common=common), p, q)}
     if edges_of(known["u"][0]) > WHOLE:
         return None
-    known["v"] = (searched(g.swap(), order, p), q, p)
+    known["v"] = (searched(g, order, p, side="v", common=common), q, p)
     cost = search_costs(known)
     side = "u" if cost["u"] <= cost["v"] else "v"
     return side, set_sizes(*known[side], _wide(split, heavy))
 
 
-def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "adaptive", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False) -> DataFrame:
+def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer: str = "auto", order: str = "degree", reduce: bool = True, engine: str = "local", split: str = "adaptive", heavy: int = HEAVY, limit: int | None = None, exact_cost: bool = False, wide: bool = False, common: Common | None = None) -> DataFrame:
     """Counts (``n``) or lists (``left, right`` sorted arrays) all (p, q)-bicliques.
 
     ``layer``: the one to anchor on; ``auto`` asks the cost model, ``u`` or ``v`` is its ablation. A count of three and
@@ -184,6 +186,7 @@ def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer:
     group is a root of the two-hop graph, an edge of it (``edge``), or an edge of roots with more than ``heavy`` later
     neighbours and a root of the others (``adaptive``). Listing with ``limit``
     stops before subsets of common neighbours are made. ``wide`` counts in text, for counts beyond 38 digits.
+    ``common``, of this graph as it is, saves a count without reduction work that no order changes.
     """
     if p < 1 or q < 1:
         raise ValueError("p and q are 1 at least")
@@ -192,7 +195,7 @@ def layer_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, layer:
     g = g.backbone()
     if reduce:
         g = reduce_graph(g, p, q)
-    over = _cheaper(g, p, q, order, split, heavy) if mode == "count" and engine == "local" and layer == "auto" and min(p, q) > 2 and not exact_cost else None
+    over = _cheaper(g, p, q, order, split, heavy, None if reduce else common) if mode == "count" and engine == "local" and layer == "auto" and min(p, q) > 2 and not exact_cost else None
     if over:
         return binomial_sum(cut(over[1], "sizes"), q if over[0] == "u" else p, wide=wide)
     anchor = choose_layer(g, p, q, exact=exact_cost) if layer == "auto" else layer

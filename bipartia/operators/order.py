@@ -2,17 +2,20 @@
 
 from __future__ import annotations
 
+from functools import cached_property
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
+from bipartia.operators.blocks import near_counts, twin_classes
 from bipartia.operators.twohop import two_hop_degree
 from bipartia.session import cut
 
 ORDERS = ("degree", "core", "random", "two_hop_degree")
 
 
-def rank_vertices(g: BipartiteGraph, side: str = "u", by: str = "degree", *, tau: int = 1, seed: str = "") -> DataFrame:
+def rank_vertices(g: BipartiteGraph, side: str = "u", by: str = "degree", *, tau: int = 1, seed: str = "", core: DataFrame | None = None) -> DataFrame:
     """A sort key for each vertex of a layer; sorting all vertices isn't needed to compare two of them."""
     if by == "degree":
         return g.degrees(side).select("id", (-F.col("deg")).alias("r"))
@@ -22,7 +25,7 @@ def rank_vertices(g: BipartiteGraph, side: str = "u", by: str = "degree", *, tau
         ids = g.side(side).edges.select(F.col("u").alias("id")).distinct()
         return ids.select("id", F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(seed), F.col("id").cast("string"))), 1, 15), 16, 10).cast("long").alias("r"))
     if by == "core":
-        return core_numbers(g).where(F.col("side") == side).select("id", (-F.col("core")).alias("r"))
+        return (core_numbers(g) if core is None else core).where(F.col("side") == side).select("id", (-F.col("core")).alias("r"))
     raise ValueError(f"an order is one of {ORDERS}, not {by}")
 
 
@@ -50,6 +53,27 @@ def core_numbers(g: BipartiteGraph) -> DataFrame:
             return now
 
 
+class Common:
+    """What walks over one stored graph have in common whatever their order: classes of both layers and core numbers, made once."""
+
+    def __init__(self, g: BipartiteGraph):
+        self.g = g
+
+    @cached_property
+    def classes(self) -> dict[str, DataFrame]:
+        return {side: twin_classes(self.g, side, members=True, weigh=True) for side in ("u", "v")}
+
+    @cached_property
+    def core(self) -> DataFrame:
+        return core_numbers(self.g)
+
+    def rank(self, side: str, by: str, tau: int) -> DataFrame:
+        """As :func:`rank_vertices` gives it."""
+        if by == "two_hop_degree":
+            return near_counts(self.g, side, tau, classes=self.classes[side]).select("id", (-F.col("d2")).alias("r"))
+        return rank_vertices(self.g, side, by, tau=tau, core=self.core if by == "core" else None)
+
+
 def orient(pairs: DataFrame, rank: DataFrame) -> DataFrame:
     """Pairs ``a, b, ...`` turned so that a stands before b in the order."""
     r = rank.toDF("id", "r")

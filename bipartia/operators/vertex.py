@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from bipartia.functions.combinatorics import COUNT, binomial_sum, choose, subsets
 from bipartia.model import BipartiteGraph, numbered
 from bipartia.operators.blocks import representatives
-from bipartia.operators.order import core_numbers
+from bipartia.operators.order import Common, core_numbers
 from bipartia.operators.reduce import reduce_graph
 from bipartia.session import cut
 
@@ -26,7 +26,7 @@ def _total(ranks: str | Column) -> Column:
     return F.aggregate(ranks, F.lit(0).cast("long"), lambda n, z: n + _many(z))
 
 
-def _numbered(g: BipartiteGraph, order: str, seed: str, stands: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+def _numbered(g: BipartiteGraph, order: str, seed: str, stands: DataFrame | None = None, core: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Edges ``x, y`` of ranks over both layers, and the dictionaries ``x, u`` and ``y, v``.
 
     A rank's low bits say for how many vertices it stands: 1, or ``m`` of ``stands (side, id, m)``, whose vertices alone
@@ -38,8 +38,9 @@ def _numbered(g: BipartiteGraph, order: str, seed: str, stands: DataFrame | None
     if order == "random":
         both = both.withColumn("r", F.md5(F.concat_ws("|", F.lit(seed), "side", "id")))
     elif order == "core":
-        core = core_numbers(BipartiteGraph(e.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"))))
-        both = both.join(core, ["side", "id"], "left").withColumn("r", -F.coalesce("core", F.lit(0)))
+        if core is None:
+            core = core_numbers(BipartiteGraph(e.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"))))
+        both = both.join(core.withColumn("id", F.col("id").cast("string")), ["side", "id"], "left").withColumn("r", -F.coalesce("core", F.lit(0)))
     else:
         both = both.withColumn("r", -F.col("deg"))
     both = both.withColumn("m", F.lit(1)) if stands is None else both.join(stands, ["side", "id"])
@@ -63,13 +64,14 @@ def _neighbours(e: DataFrame, p: int, q: int, prune: frozenset[str]) -> DataFram
     return parts[0].unionByName(parts[1])
 
 
-def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order: str = "degree", reduce: bool = True, prune: frozenset[str] = PRUNES, seed: str = "", stats: bool = False) -> DataFrame:
+def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order: str = "degree", reduce: bool = True, prune: frozenset[str] = PRUNES, seed: str = "", stats: bool = False, common: Common | None = None) -> DataFrame:
     """Counts (``n``), lists (``left, right``) or, with ``stats``, counts search states (``depth, kind, n``).
 
     A state is ``L, R`` and the candidates that may follow in rank order, so every biclique is met along the one path
     of its vertices by rank. With one side complete, the rest of the other side is any subset of its candidates; the
     vertices already fixed stay, which keeps answers distinct. Depth is below p + q. A count walks over classes of
-    vertices with equal neighbours: a step takes some of a class, in as many ways as it has such subsets.
+    vertices with equal neighbours: a step takes some of a class, in as many ways as it has such subsets. ``common``, of
+    this graph as it is, saves a count without reduction work that no order changes.
     """
     if p < 1 or q < 1:
         raise ValueError("p and q are 1 at least")
@@ -77,7 +79,9 @@ def vertex_walk(g: BipartiteGraph, p: int, q: int, mode: str = "count", *, order
     if reduce:
         g = reduce_graph(g, p, q)
     classes = mode == "count" and not stats
-    e, u, v = _numbered(g, order, seed, cut(representatives(g), "classes") if classes else None)
+    common = common if classes and not reduce else None
+    stands = cut(representatives(g, common.classes if common else None), "classes") if classes else None
+    e, u, v = _numbered(g, order, seed, stands, common.core if common and order == "core" else None)
     e = cut(e, "edges")
     near = cut(_neighbours(e, p, q, prune), "near")
     empty = F.array().cast("array<bigint>")

@@ -10,7 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 from bipartia.model import BipartiteGraph
 from bipartia.operators import applications as apps
 from bipartia.operators import baselines, cost, layer, reduce, uncertain, vertex
-from bipartia.operators.order import ORDERS
+from bipartia.operators.order import ORDERS, Common
+from bipartia.session import cut
 from bipartia.sources.registry import knn_graph, load
 
 DEFAULTS = ("user_hour", "doc_token", "user_prop", "order_part")
@@ -41,12 +42,13 @@ def as_table(spark: SparkSession, rows: list[Row], *without: str) -> DataFrame:
 
 
 def orderings(spark: SparkSession, sf_dir: str, graphs=DEFAULTS, p: int = 4, q: int = 4) -> list[Row]:
-    """Vertex orders in both walks, on one reduced graph, as no order changes the reduction."""
+    """Vertex orders in both walks, on one reduced graph and its classes, as no order changes them."""
     out = []
     for name in graphs:
         g = reduce.reduce_graph(load(spark, sf_dir, name), p, q)
-        out += [_run({"graph": name, "method": "layer_walk", "order": o}, lambda g=g, o=o: layer.layer_walk(g, p, q, order=o, reduce=False)) for o in ORDERS]
-        out += [_run({"graph": name, "method": "vertex_walk", "order": o}, lambda g=g, o=o: vertex.vertex_walk(g, p, q, order=o, reduce=False)) for o in ORDERS[:3]]
+        both = Common(g)
+        out += [_run({"graph": name, "method": "layer_walk", "order": o}, lambda g=g, o=o, both=both: layer.layer_walk(g, p, q, order=o, reduce=False, common=both)) for o in ORDERS]
+        out += [_run({"graph": name, "method": "vertex_walk", "order": o}, lambda g=g, o=o, both=both: vertex.vertex_walk(g, p, q, order=o, reduce=False, common=both)) for o in ORDERS[:3]]
     return out
 
 

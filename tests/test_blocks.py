@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from bipartia.model import BipartiteGraph
 from bipartia.operators import blocks, layer, twohop
+from bipartia.session import cut
 
 
 def graph(spark, seed=3, n_u=24, n_v=9, density=0.5):
@@ -252,3 +253,21 @@ def test_every_task_of_a_search_reads_the_classes_and_shuffles_no_copy(spark, mo
     want = sum(math.comb(len(set.intersection(*(near[u] for u in c))), 3) for c in itertools.combinations(near, 3))
     assert layer.layer_walk(g, 3, 3).first()[0] == want
     assert len(plans) == 3 and not any("Exchange" in x for x in plans)
+
+
+def test_orders_of_one_graph_share_its_classes(spark, monkeypatch):
+    from bipartia.operators import order, vertex
+
+    made, was = [], order.twin_classes
+    monkeypatch.setattr(order, "twin_classes", lambda *a, **b: made.append(a[1]) or was(*a, **b))
+    monkeypatch.setattr(layer, "twin_classes", None)  # no walk makes its own
+    g, near = graph(spark, 19, 30, 12)
+    g = BipartiteGraph(cut(g.edges))
+    want = sum(math.comb(len(set.intersection(*(near[u] for u in c))), 3) for c in itertools.combinations(near, 3))
+    both = order.Common(g)
+    for o in ("core", "two_hop_degree"):
+        assert layer.layer_walk(g, 3, 3, order=o, reduce=False, common=both).first()[0] == want
+        one, two = ({str(r["id"]): r["r"] for r in x.collect()} for x in (both.rank("v", o, 2), order.rank_vertices(g, "v", o, tau=2)))
+        assert one == two and one
+    assert vertex.vertex_walk(g, 3, 3, order="core", reduce=False, common=both).first()[0] == want
+    assert sorted(made) == ["u", "v"]
