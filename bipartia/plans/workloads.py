@@ -68,7 +68,7 @@ def reduction(spark: SparkSession, sf_dir: str, graphs=DEFAULTS, p: int = 4, q:
     """With and without the core, with the edges kept and the rounds."""
     out = []
     for name in graphs:
-        g = load(spark, sf_dir, name)
+        g = BipartiteGraph(cut(load(spark, sf_dir, name).edges, "edges"))  # every run reads the edges, none the table again
         core, rounds = reduce.ab_core(g, q, p)
         kept = {"graph": name, "edges": g.edges.count(), "kept": core.edges.count(), "rounds": rounds}
         for on in (True, False):

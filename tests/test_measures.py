@@ -110,3 +110,19 @@ def test_orders_share_one_reduction(spark, monkeypatch):
     near = {u: {v for v in range(4) if (u + v) % 4} for u in range(5)}
     want = sum(math.comb(len(near[a] & near[b]), 2) for a, b in itertools.combinations(near, 2))
     assert [r["n"] for r in workloads.orderings(spark, "", graphs=("any",), p=2, q=2)] == [str(want)] * 2
+
+
+def test_runs_of_the_reduction_read_the_table_once(spark, monkeypatch):
+    from bipartia.model import BipartiteGraph
+    from bipartia.operators import layer, vertex
+    from bipartia.plans import workloads
+
+    read = spark.sparkContext.accumulator(0)
+    edges = [(u, v) for u in range(6) for v in range(5) if (u + v) % 4]
+    rows = spark.sparkContext.parallelize(edges, 1).map(lambda e: (read.add(1), e)[1])
+    monkeypatch.setattr(workloads, "load", lambda *a: BipartiteGraph(spark.createDataFrame(rows, "u int, v int")))
+    for module, walk in ((layer, "layer_walk"), (vertex, "vertex_walk")):
+        monkeypatch.setattr(module, walk, lambda g, p, q, reduce: g.edges.selectExpr("count(*) as n"))
+    out = workloads.reduction(spark, "", graphs=("any",), p=2, q=2)
+    assert [(r["edges"], r["n"]) for r in out] == [(len(edges), str(len(edges)))] * 4
+    assert read.value == len(edges)
