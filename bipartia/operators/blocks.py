@@ -7,12 +7,15 @@ neighbour lists, or all lists for a share of the roots, and counts in memory; on
 from __future__ import annotations
 
 import copy
+import itertools
 import math
 from collections.abc import Iterator
 from decimal import Decimal
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -32,8 +35,11 @@ STEP, CELLS = 1 << 22, 1 << 24
 FAST = 100
 #: Edges of a graph that a task of a search holds in full.
 WHOLE = 1 << 25
-#: Paths that an estimate of a search follows in each of so many tasks; operations that a state costs besides its matrix.
-PROBES, PROBE_TASKS, STATE = 250, 4, 200_000
+#: Paths that an estimate of a search follows in each of so many tasks.
+PROBES, PROBE_TASKS = 250, 4
+#: Nanoseconds that a search takes for a subset of middles, a cell of a matrix in a product, a row or result, a state and a pass over
+#: subsets; subsets held at once; candidates from which a state below a matrix is worth a choice.
+KEY, CELL, FIND, OWN, PASS, KEYS, MANY = 12.0, 0.04, 8.0, 100_000.0, 300_000.0, 1 << 22, 64
 #: Columns of classes that a search takes.
 SEARCHED = ("k", "m", "nbrs", "w", "r", "at")
 
@@ -351,24 +357,66 @@ def pair_rows(g: BipartiteGraph, side: str = "u", tau: int = 1) -> DataFrame:
     return near.unionByName(own).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "common")
 
 
+def pieces(ends: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of lists, which end at ``ends[1:]``, of about ``STEP`` elements or one list."""
+    low = 0
+    while low < len(ends) - 1:
+        high = max(low + 1, int(np.searchsorted(ends, ends[low] + STEP, "right")) - 1)
+        yield low, high
+        low = high
+
+
+@lru_cache(256)
+def combinations(n: int, k: int) -> np.ndarray:
+    """A row for each k of n positions, in ascending order."""
+    return np.array(list(itertools.combinations(range(n), k)), np.int64).reshape(-1, k)
+
+
+@lru_cache(64)
+def binomials(n: int, k: int, kind: type) -> np.ndarray:
+    """C(x, k) of x below n: the sums over positions, the k-th lowest with k, number the subsets."""
+    return np.array([math.comb(x, k) for x in range(n)], kind)
+
+
 class Search:
     """Counts sets of p vertices with q common neighbours by their number, over classes in order.
 
-    Neighbours count by their weights if the table has ``w``.
+    Neighbours count by their weights if the rows have ``w``. With ``subsets``, candidates that share few neighbours with a state are counted
+    by q-subsets of these (:meth:`by_subsets`): they stand as sets of size ``q``, a set once for each subset.
     """
 
-    def __init__(self, table: pa.Table, q: int):
-        table = table.sort_by([(c, "ascending") for c in ("r", "at")] if "r" in table.column_names else "k")
-        own = Block(table)
-        self.q, self.k, self.m, self.sizes = q, own.k, own.m.tolist(), {}
-        self.mult, self.alone = own.m, bool((own.m == 1).all())
-        self.ends = np.append(0, np.cumsum(own.sizes))
-        mids, self.begin, self.rows = own.by_middle()
-        self.at = np.searchsorted(mids, own.flat)
-        self.w = np.ones(len(mids), np.int64)
-        if "w" in table.column_names:
-            self.w[self.at] = own.w
-        self.plain = bool((self.w == 1).all())
+    def __init__(self, rows: pa.Table | Iterator[pa.RecordBatch], q: int, subsets: bool = False):
+        self.subsets = subsets
+        flat, sizes, heads, self.w = [], [], [], np.ones(0, np.int64)
+        for b in rows.to_batches() if isinstance(rows, pa.Table) else rows:
+            lists = b.column("nbrs")
+            mids = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int32)
+            if len(mids) and mids.max() >= len(self.w):
+                self.w = np.append(self.w, np.ones(int(mids.max()) + 1 - len(self.w), np.int64))
+            if "w" in b.schema.names:
+                self.w[mids] = b.column("w").flatten().to_numpy(zero_copy_only=False)
+            flat.append(mids)
+            sizes.append(np.diff(lists.offsets.to_numpy()))
+            head = b.select([c for c in ("k", "m", "r", "at") if c in b.schema.names])
+            heads.append(head.take(pa.array(np.arange(len(head)))))  # without the memory of the lists
+        head = pa.Table.from_batches(heads)
+        order = pc.sort_indices(head, sort_keys=[(c, "ascending") for c in (("r", "at") if "r" in head.column_names else ("k",))]).to_numpy()
+        self.q, self.sizes, self.k, self.mult = q, {}, *(head.column(c).to_numpy()[order].astype(np.int64) for c in ("k", "m"))
+        self.m, self.alone, self.plain = self.mult.tolist(), bool((self.mult == 1).all()), bool((self.w == 1).all())
+        sizes, flat = np.concatenate(sizes).astype(np.int64), np.concatenate(flat)
+        begin, self.ends = np.append(0, np.cumsum(sizes)), np.append(0, np.cumsum(sizes[order]))
+        self.at = np.empty(len(flat), np.int32)
+        for low, high in pieces(self.ends):
+            own = order[low:high]
+            self.at[self.ends[low] : self.ends[high]] = flat[np.arange(self.ends[low], self.ends[high]) + np.repeat(begin[own] - self.ends[low:high], sizes[own])]
+        del flat
+        self.begin = np.append(0, np.cumsum(np.bincount(self.at, minlength=len(self.w))))
+        self.rows = np.empty(len(self.at), np.int32)
+        for low, high in pieces(self.begin):
+            some = np.flatnonzero((self.at >= low) & (self.at < high))
+            some = some[np.argsort(self.at[some], kind="stable")]
+            self.rows[self.begin[low] : self.begin[high]] = np.searchsorted(self.ends, some, "right") - 1
+        self.new = np.full(len(self.k), -1, np.int32)
 
     def add(self, size: int, weight: int) -> None:
         self.sizes[size] = self.sizes.get(size, 0) + weight
@@ -379,61 +427,169 @@ class Search:
         size = int(self.w[cols].sum())
         if size < self.q:
             return
+        names, row, col = self.later(cols, i) if p > 1 else (cols[:0],) * 3
         for k in range(1, min(self.m[i], p) + 1):
-            if k == p:
-                if share is None or not share[0]:
-                    self.add(size, math.comb(self.m[i], p))
-            else:
-                self.grow(cols, i, p - k, math.comb(self.m[i], k), share)
+            if k < p:
+                self.grow(row, col, self.w[cols], self.mult[names], p - k, math.comb(self.m[i], k), share)
+            elif share is None or not share[0]:
+                self.add(size, math.comb(self.m[i], p))
 
     def later(self, cols: np.ndarray, last: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Classes after ``last`` with q of the middles ``cols``; rows and columns of their matrix."""
-        where = gathered(self.begin, cols)
-        row = self.rows[where]
-        col = np.repeat(np.arange(len(cols)), self.begin[cols + 1] - self.begin[cols])
-        after = row > last
-        row, col = row[after], col[after]
-        names, inverse, count = np.unique(row, return_inverse=True, return_counts=True)
-        if not self.plain:
-            count = np.bincount(inverse, self.w[cols[col]], len(names))
-        good = count >= self.q
-        new = np.cumsum(good) - 1
-        keep = good[inverse]
-        return names[good], new[inverse[keep]], col[keep]
-
-    def grow(self, cols: np.ndarray, last: int, need: int, weight: int, share: tuple[int, int] | None = None) -> None:
-        names, row, col = self.later(cols, last)
-        if not len(names):
+        """Classes after ``last`` with q of the middles ``cols``; rows, in no order, and columns of their matrix."""
+        held = []
+        for c in cols.tolist():
+            own = self.rows[self.begin[c] : self.begin[c + 1]]
+            held.append(own[own.searchsorted(last, "right") :])
+        row, lengths = np.concatenate(held) if held else self.rows[:0], [len(x) for x in held]
+        weights = None if self.plain else np.repeat(self.w[cols], lengths)
+        good = np.flatnonzero(np.bincount(row - np.int32(last + 1), weights) >= self.q) + (last + 1)
+        self.new[good] = np.arange(len(good))
+        row = self.new[row]
+        self.new[good] = -1
+        keep = row >= 0
+        return good, row[keep], np.repeat(np.arange(len(cols), dtype=np.int32), lengths)[keep]
+
+    def plan(self, size: np.ndarray, cols: int, need: int) -> tuple[np.ndarray, float]:
+        """Which candidates, by what they share with a state, to count by subsets; the foretold time of the state without what its other candidates' own states take."""
+        n, each = len(size), np.ones(len(size))
+        for k in range(self.q):
+            each *= (size - k) / (k + 1)
+        each *= KEY
+        alone = n * (cols * CELL + FIND) / 2 if need == 2 else OWN + n * cols * CELL
+        light = each <= alone
+        light &= self.subsets and bool((alone - each[light]).sum() > PASS)
+        return light, float(each[light].sum() + (PASS if light.any() else 0) + alone * np.count_nonzero(~light))
+
+    def grow(self, row: np.ndarray, col: np.ndarray, w: np.ndarray, m: np.ndarray, need: int, weight: int, share: tuple[int, int] | None = None) -> None:
+        """Sets of ``need`` candidates, ``m`` alike each, of a state whose middles weigh ``w``; ``row, col`` say who has which."""
+        n = len(m)
+        if not n:
             return
-        w = self.w[cols]
-        if len(names) * len(cols) <= CELLS:
+        size = np.bincount(row, w[col], n).astype(np.int64)
+        lead = n
+        if need > 1:
+            light = self.plan(size, len(w), need)[0]
+            if light.any() and weight * math.comb(int(m.sum()), need) * math.comb(int(w.sum()), self.q) < 10**37:
+                if share is None or not share[0]:
+                    some = light[row]
+                    self.by_subsets(row[some], col[some], w, m, need, weight)
+                order = np.argsort(light, kind="stable")  # sets with others begin with those
+                place = np.empty(n, np.int64)
+                place[order] = np.arange(n)
+                row, size, m, lead = place[row], size[order], m[order], n - np.count_nonzero(light)
+        if not lead:
+            return
+        if n * len(w) <= CELLS:
             exact = np.float32 if w.sum() < 1 << 24 else np.float64  # sums of weights are whole numbers below 2^24, or 2^53
-            matrix = np.zeros((len(names), len(cols)), exact)
+            matrix = np.zeros((n, len(w)), exact)
             matrix[row, col] = 1
-            return self.dense(matrix, w.astype(exact), names, need, weight, share)
-        size = np.bincount(row, w[col], len(names)).astype(np.int64)
+            return self.dense(matrix, w.astype(exact), m, need, weight, share, lead)
         if need == 1 and share is None:
-            return weighed(self.sizes, size, None if self.alone else self.mult[names], weight)
+            return weighed(self.sizes, size, None if self.alone else m, weight)
         order = np.argsort(row, kind="stable")
-        begin = np.searchsorted(row[order], np.arange(len(names) + 1))
-        for j, name in enumerate(names.tolist()):
+        row, col = row[order], col[order]
+        begin = np.searchsorted(row, np.arange(n + 1))
+        for j in range(lead):
             if share is None or j % share[1] == share[0]:
-                own = cols[col[order[begin[j] : begin[j + 1]]]]
-                for k in range(1, min(self.m[name], need) + 1):
-                    more = weight * math.comb(self.m[name], k)
+                own = col[begin[j] : begin[j + 1]]
+                after = self.below(row[begin[j + 1] :] - (j + 1), col[begin[j + 1] :], own, w, n - j - 1) if need > 1 else None
+                for k in range(1, min(int(m[j]), need) + 1):
+                    more = weight * math.comb(int(m[j]), k)
                     if k == need:
                         self.add(int(size[j]), more)
                     else:
-                        self.grow(own, name, need - k, more)
+                        names, r, c = after
+                        self.grow(r, c, w[own], m[names + j + 1], need - k, more)
+
+    def below(self, row: np.ndarray, col: np.ndarray, own: np.ndarray, w: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of ``n`` candidates those with q of the columns ``own``, and their matrix."""
+        at = np.full(len(w), -1, np.int32)
+        at[own] = np.arange(len(own))
+        c = at[col]
+        row, c = row[c >= 0], c[c >= 0]
+        good = np.bincount(row, w[own][c], n) >= self.q
+        keep = good[row]
+        return np.flatnonzero(good), (np.cumsum(good) - 1)[row[keep]], c[keep]
+
+    def by_subsets(self, row: np.ndarray, col: np.ndarray, w: np.ndarray, m: np.ndarray, need: int, weight: int) -> None:
+        """Sets of ``need`` of the candidates ``row``, once for each q middles that they share: each q middles are held by some number of candidates, and any ``need`` of those go together."""
+        row = row.astype(np.int64) * len(w) + col
+        row.sort()
+        row, col = np.divmod(row, len(w))
+        if (w > 1).any():  # a middle for each that it stands for
+            first, times = np.cumsum(w) - w, w[col]
+            row, col = np.repeat(row, times), np.arange(times.sum()) + np.repeat(first[col] - np.cumsum(times) + times, times)
+        held: dict[int, int] = {}
+        self.tally(row, col, int(w.sum()), m, self.q, need, held)
+        total = sum(n * math.comb(c, need) for c, n in held.items())
+        if total:
+            self.add(self.q, weight * total)
+
+    def tally(self, row: np.ndarray, col: np.ndarray, cols: int, m: np.ndarray, q: int, need: int, held: dict[int, int]) -> None:
+        """How many sets of q columns are held by how many candidates, ``need`` at least; ``row`` and, within it, ``col`` ascend."""
+        if not len(row):
+            return
+        begin = np.append(0, np.flatnonzero(row[1:] != row[:-1]) + 1)
+        sizes = np.diff(np.append(begin, len(row)))
+        begin, sizes, mult = begin[sizes >= q], sizes[sizes >= q], m[row[begin]][sizes >= q]
+        if int(mult.sum()) < need:
+            return
+        alone = bool((mult == 1).all())
+        each = [(s, np.flatnonzero(sizes == s)) for s in np.unique(sizes).tolist()]
+        keys = sum(math.comb(s, q) * len(x) for s, x in each)
+        space = math.comb(cols, q)
+        if q > 1 and (keys > KEYS or space >> 62):
+            for c in np.unique(col).tolist():  # its last column, so that fewer are held at once
+                has, before = np.zeros(int(row[-1]) + 1, bool), col < c
+                has[row[col == c]] = True
+                before &= has[row]
+                if q > 2 or before.any():
+                    self.tally(row[before], col[before], c, m, q - 1, need, held)
+            return
+        kind = np.int32 if space < 1 << 31 else np.int64
+        steps, got = [binomials(cols, k + 1, kind) for k in range(q)], np.empty(keys, kind)
+        times, at = None if alone else np.empty(keys, np.int64), 0
+        for s, x in each:
+            which = combinations(s, q)
+            wide = max(1, STEP // len(which))
+            for low in range(0, len(x), wide):
+                some = x[low : low + wide]
+                mine = col[begin[some] + np.arange(s)[:, None]]
+                part = got[at : at + len(which) * len(some)].reshape(len(which), len(some))
+                np.take(steps[0][mine], which[:, 0], 0, out=part, mode="clip")
+                for k in range(1, q):
+                    part += steps[k][mine].take(which[:, k], 0)
+                if times is not None:
+                    times[at : at + part.size] = np.tile(mult[some], len(which))
+                at += part.size
+        if space <= 4 * keys:
+            count = np.bincount(got, times, space)
+        elif times is None:
+            got.sort()
+            count = np.diff(np.flatnonzero(np.concatenate([[True], got[1:] != got[:-1], [True]])))
+        else:
+            bits = int(mult.max()).bit_length()
+            if space.bit_length() + bits < 63:  # one number holds both
+                got = got.astype(np.int64) << bits | times
+                got.sort()
+                got, times = got >> bits, got & (1 << bits) - 1
+            else:
+                order = np.argsort(got)
+                got, times = got[order], times[order]
+            count = np.add.reduceat(times, np.flatnonzero(np.concatenate([[True], got[1:] != got[:-1]])))
+        weighed(held, count[count >= need].astype(np.int64), None)
 
-    def dense(self, matrix: np.ndarray, w: np.ndarray, names: np.ndarray, need: int, weight: int, share: tuple[int, int] | None = None) -> None:
-        """The same below a state whose candidates fit a matrix of ones; the last two members come from its products."""
-        first = slice(None) if share is None else slice(share[0], None, share[1])
-        rows, size, m = np.arange(len(matrix))[first], (matrix @ w).astype(np.int64), self.mult[names]
+    def dense(self, matrix: np.ndarray, w: np.ndarray, m: np.ndarray, need: int, weight: int, share: tuple[int, int] | None = None, lead: int | None = None) -> None:
+        """The same for a state whose candidates fit a matrix of ones; the last two members come from its products.
+
+        Sets begin with one of the first ``lead`` candidates, if given.
+        """
+        first = slice(None, lead) if share is None else slice(share[0], lead, share[1])
+        rows, size = np.arange(len(matrix))[first], (matrix @ w).astype(np.int64)
         if need == 1:
             return weighed(self.sizes, size[rows], None if self.alone else m[rows], weight)
         heavy = matrix if self.plain else matrix * w
-        step = max(1, STEP // len(matrix))
+        step = max(1, min(STEP // len(matrix), 256 if share is None else STEP))
         if need == 2 and not self.alone:
             twice = rows[m[rows] > 1]
             weighed(self.sizes, size[twice], (m * (m - 1) // 2)[twice], weight)
@@ -441,9 +597,10 @@ class Search:
             own = rows[at : at + step]
             low = int(own[0])
             part = (heavy[low : low + len(own)] if share is None else heavy[own]) @ matrix[low:].T
-            part[np.arange(low, len(matrix)) <= own[:, None]] = 0
+            end = int(own[-1]) + 1
+            part[:, : end - low][np.arange(low, end) <= own[:, None]] = 0
             if need == 2:
-                r, c = np.nonzero(part >= self.q)
+                r, c = np.divmod(np.flatnonzero(part >= self.q), part.shape[1])
                 weighed(self.sizes, part[r, c].astype(np.int64), None if self.alone else m[own[r]] * m[low + c], weight)
                 continue
             for i, j in enumerate(own.tolist()):
@@ -454,46 +611,54 @@ class Search:
                     more = weight * math.comb(int(m[j]), k)
                     if k == need:
                         self.add(int(size[j]), more)
+                    elif rest is not None and need - k > 1 and len(rest) >= MANY:
+                        self.grow(*np.nonzero(rest), w[cols].astype(np.int64), m[after], need - k, more)
                     elif rest is not None:
-                        self.dense(rest, w[cols], names[after], need - k, more)
-
-    def most_later(self) -> np.ndarray:
-        """For each class a number that its later candidates don't exceed: each takes q wedges of different middles, or weights of q."""
-        order = np.argsort(self.at, kind="stable")
-        place = np.empty(len(order), np.int64)
-        place[order] = np.arange(len(order))
-        wedges = self.begin[self.at + 1] - 1 - place  # rows of a middle are in order
-        before = lambda x: np.diff(np.append(0, np.cumsum(x))[self.ends])
-        bound = before(wedges * self.w[self.at]) // self.q
-        bound = np.minimum(bound, before(wedges) // (self.q if self.plain else 1))
-        return np.minimum(bound, len(self.k) - 1 - np.arange(len(self.k)))
-
-    def wide(self, heavy: float) -> np.ndarray:
-        """Which classes have more than ``heavy`` later candidates."""
-        wide = self.most_later() > heavy
+                        self.dense(rest, w[cols], m[after], need - k, more)
+
+    def wide(self, heavy: float, tasks: int) -> np.ndarray:
+        """Which classes have more than ``heavy`` later candidates and more than their part of the work, or any if ``heavy`` is 0.
+
+        A candidate takes wedges of weights of q.
+        """
+        near = (self.begin[1:] - self.begin[:-1]) * self.w
+        bound = np.zeros(len(self.k), np.int64)
+        for low, high in pieces(self.ends):
+            sums = np.append(0, np.cumsum(near[self.at[self.ends[low] : self.ends[high]]]))
+            bound[low:high] = np.diff(sums[self.ends[low : high + 1] - self.ends[low]]) // self.q
+        bound = np.minimum(bound, len(self.k) - 1 - np.arange(len(self.k)))
+        work = bound.astype(float) ** 2
+        wide = (bound > heavy) & (work * 8 * tasks > work.sum() if heavy else True)
         for i in np.flatnonzero(wide).tolist():
-            cols = self.at[self.ends[i] : self.ends[i + 1]]
-            weights = None if self.plain else np.repeat(self.w[cols], self.begin[cols + 1] - self.begin[cols])
-            wide[i] = np.count_nonzero(np.bincount(self.rows[gathered(self.begin, cols)], weights)[i + 1 :] >= self.q) > heavy
+            wide[i] = len(self.later(self.at[self.ends[i] : self.ends[i + 1]], i)[0]) > heavy
         return wide
 
     def probe(self, p: int, at: int, step: int) -> float:
-        """Foretold operations of the whole search, the mean over paths that start at every ``step``-th class from ``at``.
+        """Foretold time of the whole search, the mean over paths that start at every ``step``-th class from ``at``.
 
-        A path takes one candidate at random at every step, and stands for as many as there were to take.
+        A path takes one candidate at random of those that have states of their own at every step, and stands for as many as there were to take.
         """
         n, told, paths, draw = len(self.k), 0.0, 0, np.random.default_rng(at)
         for i in range(at, n, step):
-            cols, last, many = self.at[self.ends[i] : self.ends[i + 1]], i, float(n)
+            cols, many = self.at[self.ends[i] : self.ends[i + 1]], float(n)
+            names, row, col = self.later(cols, i)
+            w = self.w[cols]
             paths += 1
             for need in range(p - 1, 0, -1):
-                names, row, col = self.later(cols, last)
-                told += many * (STATE + len(names) * len(cols) * (len(names) if need == 2 else 1))
-                if need <= 2 or not len(names):
+                told += many * (OWN + len(row) * FIND)
+                if need == 1 or not len(names):
+                    break
+                light, cost = self.plan(np.bincount(row, w[col], len(names)), len(w), need)
+                told += many * cost
+                left = np.flatnonzero(~light)
+                if need == 2 or not len(left):
                     break
-                many *= len(names)
-                j = int(draw.integers(len(names)))
-                last, cols = int(names[j]), cols[col[row == j]]
+                many *= len(left)
+                j = int(left[draw.integers(len(left))])
+                own = np.sort(col[row == j])
+                later = (row > j) | light[row]
+                names, row, col = self.below(row[later], col[later], own, w, len(names))
+                w = w[own]
         return told / max(paths, 1)
 
 
@@ -506,11 +671,13 @@ def search_costs(classes: dict[str, tuple[DataFrame, int, int]]) -> dict[str, fl
     ship_package(every.sparkSession)
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = whole(batches)
-        if table is not None:
-            side, p, q, task = (table.column(c)[0].as_py() for c in ("side", "p", "q", "task"))
-            step = max(PROBE_TASKS, table.num_rows // PROBES)
-            yield from pa.table({"side": [side], "cost": [Search(table, q).probe(p, task * step // PROBE_TASKS, step)]}).to_batches()
+        batches = whole(batches)
+        if batches is not None:
+            first = next(batches)
+            side, p, q, task = (first.column(c)[0].as_py() for c in ("side", "p", "q", "task"))
+            search = Search(itertools.chain([first], batches), q, subsets=True)
+            step = max(PROBE_TASKS, len(search.k) // PROBES)
+            yield from pa.table({"side": [side], "cost": [search.probe(p, task * step // PROBE_TASKS, step)]}).to_batches()
 
     told: dict[str, list[float]] = {side: [] for side in classes}
     for r in every.mapInArrow(of, "side string, cost double").collect():
@@ -518,30 +685,32 @@ def search_costs(classes: dict[str, tuple[DataFrame, int, int]]) -> dict[str, fl
     return {side: math.fsum(x) / max(len(x), 1) for side, x in told.items()}
 
 
-def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
-    """All rows of a task; None if there are none."""
-    held = [b for b in batches if b.num_rows]
-    return pa.Table.from_batches(held) if held else None
+def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch] | None:
+    """The batches of a task that have rows; None if there are none."""
+    held = (b for b in batches if b.num_rows)
+    first = next(held, None)
+    return None if first is None else itertools.chain([first], held)
 
 
 def set_sizes(classes: DataFrame, p: int, q: int, heavy: float) -> DataFrame:
-    """``size, n``: how many p-sets of a layer have ``size`` common neighbours, q at least.
+    """``size, n``: how many p-sets of a layer have ``size`` common neighbours, q at least; some of them once for each q they share, as ``q``.
 
-    ``classes`` are stored. A task reads them all and takes its share of the roots; a root with more than
-    ``heavy`` later neighbours is searched by all tasks, each with its share of the second members. For three members a
+    The sum of n * C(size, q) is that of all sets. ``classes`` are stored. A task reads them all and takes its share of the roots; a root with more than
+    ``heavy`` later neighbours and more than its part of the work is searched by all tasks, each with its share of the second members. For three members a
     root is one product of matrices and is left whole, unless ``heavy`` is 0.
     """
     ship_package(classes.sparkSession)
-    tasks = max(12, min(64, (1 << 25) // max(1, edges_of(classes))))  # each takes seconds to read a large graph
+    tasks = max(classes.sparkSession.sparkContext.defaultParallelism, min(64, (1 << 25) // max(1, edges_of(classes))))  # each takes seconds to read a large graph
     rows = for_every_task(classes.select(*(c for c in SEARCHED if c in classes.columns)), tasks)
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = whole(batches)
-        if table is None:
+        batches = whole(batches)
+        if batches is None:
             return
-        own, search = table.column("task")[0].as_py(), Search(table, q)
+        first = next(batches)
+        own, search = first.column("task")[0].as_py(), Search(itertools.chain([first], batches), q, subsets=True)
         n = len(search.k)
-        wide = search.wide(heavy if p > 3 or not heavy else math.inf)
+        wide = search.wide(heavy if p > 3 or not heavy else math.inf, tasks)
         for i in np.flatnonzero(wide | (np.arange(n) % tasks == own)).tolist():
             search.root(i, p, (own, tasks) if wide[i] else None)
         yield from sizes_table(search.sizes).to_batches()

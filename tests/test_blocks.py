@@ -271,3 +271,53 @@ def test_orders_of_one_graph_share_its_classes(spark, monkeypatch):
         assert one == two and one
     assert vertex.vertex_walk(g, 3, 3, order="core", reduce=False, common=both).first()[0] == want
     assert sorted(made) == ["u", "v"]
+
+
+@pytest.mark.parametrize("weights", [False, True])
+@pytest.mark.parametrize("cells, keys, key", [(1 << 24, 1 << 22, 12.0), (1 << 24, 20, 12.0), (1, 1, 12.0), (1 << 24, 1 << 22, 2e4)])
+def test_candidates_that_share_little_are_counted_by_subsets(monkeypatch, weights, cells, keys, key):
+    import pyarrow as pa
+
+    for name, x in (("CELLS", cells), ("KEYS", keys), ("KEY", key), ("PASS", 0.0), ("MANY", 2), ("FIND", 1e5)):
+        monkeypatch.setattr(blocks, name, x)
+    r = random.Random(6)
+    w = [r.choice([1, 1, 2, 3]) if weights else 1 for _ in range(14)]
+    lists = sorted({tuple(sorted(y for y in range(14) if r.random() < (0.9 if k % 5 == 0 else 0.4))) for k in range(22)})
+    m = [r.choice([1, 1, 2, 4]) if weights else 1 for _ in lists]
+    table = pa.table({"k": range(len(lists)), "m": m, "nbrs": pa.array(lists, pa.list_(pa.int32())), "w": [[w[y] for y in s] for s in lists]})
+    copies = [set(s) for s, n in zip(lists, m) for _ in range(n)]
+    used, was = [], blocks.Search.by_subsets
+    monkeypatch.setattr(blocks.Search, "by_subsets", lambda self, *a: used.append(a) or was(self, *a))
+    for p, q in ((2, 3), (3, 2), (3, 4), (4, 3)):
+        used.clear()
+        found = {}
+        for shares in (1, 3):
+            search = blocks.Search(table, q, subsets=True)
+            for i in range(table.num_rows):
+                for k in range(shares):
+                    search.root(i, p, (k, shares) if shares > 1 else None)
+            found[shares] = sum(n * math.comb(size, q) for size, n in search.sizes.items())
+        sums = (sum(w[y] for y in set.intersection(*c)) for c in itertools.combinations(copies, p))
+        want = sum(math.comb(size, q) for size in sums)
+        assert found == {1: want, 3: want} and want and (used or p == 2)
+
+
+def test_a_root_of_many_users_with_few_common_hours_takes_no_product_of_all_pairs(spark, monkeypatch):
+    # 600 users of 20 of 200 hours: two share 2 hours, and (3, 3) is counted by their subsets
+    sizes, was = [], blocks.Search.dense
+    monkeypatch.setattr(blocks.Search, "dense", lambda self, matrix, *a: sizes.append(a[-1]) or was(self, matrix, *a))
+    r = random.Random(8)
+    lists = [set(r.sample(range(200), 20)) for _ in range(600)]
+    g = BipartiteGraph(spark.createDataFrame([(u, v) for u, s in enumerate(lists) for v in s], "u int, v int"))
+    table = layer.searched(g, "degree", 3).toArrow()
+    search = blocks.Search(table, 1, subsets=True)
+    for i in range(100):
+        search.root(i, 3)
+    assert sum(n * size for size, n in search.sizes.items()) == sum(len(lists[a] & lists[b] & lists[c]) for a, b, c in first_roots(table, lists, 100))
+    assert not sizes
+
+
+def first_roots(table, lists, n):
+    """Triples that begin with one of the first n users of a search."""
+    at = table.sort_by([("r", "ascending"), ("at", "ascending")]).column("at").to_pylist()
+    return ((at[i], at[j], at[k]) for i in range(n) for j in range(i + 1, len(at)) for k in range(j + 1, len(at)) if lists[at[i]] & lists[at[j]] & lists[at[k]])
