@@ -321,3 +321,18 @@ def first_roots(table, lists, n):
     """Triples that begin with one of the first n users of a search."""
     at = table.sort_by([("r", "ascending"), ("at", "ascending")]).column("at").to_pylist()
     return ((at[i], at[j], at[k]) for i in range(n) for j in range(i + 1, len(at)) for k in range(j + 1, len(at)) if lists[at[i]] & lists[at[j]] & lists[at[k]])
+
+
+def test_a_graph_of_34_million_edges_is_searched_and_joins_no_wedges(spark, monkeypatch):
+    monkeypatch.setattr(layer, "edges_of", lambda classes: 34_000_000)
+    monkeypatch.setattr(layer, "two_hop_pairs", None)
+    g, near = graph(spark, 23, 16, 8)
+    want = sum(math.comb(len(set.intersection(*(near[u] for u in c))), 4) for c in itertools.combinations(near, 3))
+    assert layer.layer_walk(g, 3, 4).first()[0] == want
+
+
+def test_a_search_holds_32_bits_for_an_end_of_an_edge(spark):
+    table = layer.searched(graph(spark, 23)[0], "degree", 2).toArrow()
+    one, two = blocks.Search(table, 2), blocks.Search(iter(table.to_batches(max_chunksize=5)), 2)
+    assert one.at.dtype == one.rows.dtype == "int32" and len(one.at) == len(one.rows)
+    assert (one.at == two.at).all() and (one.rows == two.rows).all() and (one.ends == two.ends).all() and (one.mult == two.mult).all()
